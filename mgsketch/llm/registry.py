@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
-from . import minhash
+from . import minhash, mixing
 
 QUERIES = {
     "op2_minhash_near_dedup": minhash.op2_minhash_near_dedup,
+    "op10_mix_sources": mixing.op10_mix_sources,
+}
+ORACLES: dict[str, str] = {
+    "op10_mix_sources": mixing.OP10_SQL,
 }
-ORACLES: dict[str, str] = {}
