@@ -8,6 +8,7 @@ executor costs a re-read and never a result.
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterable, Iterator
@@ -43,6 +44,12 @@ def written(df: DataFrame, *partition_by: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession) -> None:
+    """Lets Spark delete the shuffle files of steps whose results are written."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 @atexit.register
 def _clean() -> None:
     for spark, path in _WRITTEN:
@@ -115,7 +122,7 @@ class Rolling:
         if n <= 0:
             return np.zeros(0, dtype=U64)
         raw = (self.prefix[q:] - self.prefix[:n]) * self.inverse[:n]
-        return mix(raw + U64(q) * U64(0xD6E8FEB86659FD93))
+        return mix(raw + U64(q * 0xD6E8FEB86659FD93 % (1 << 64)))
 
 
 #: The bytes that separate words.
