@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import minhash, mixing, packing, suffix
+from . import minhash, mixing, packing, suffix, vectors
 
 QUERIES = {
+    "op5_inverted_file_search": vectors.op5_inverted_file_search,
     "op8_suffix_array_dedup": suffix.op8_suffix_array_dedup,
     "op4_best_fit_packing": packing.op4_best_fit_packing,
     "op2_minhash_near_dedup": minhash.op2_minhash_near_dedup,
