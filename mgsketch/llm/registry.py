@@ -5,6 +5,7 @@ from __future__ import annotations
 from . import minhash, mixing, packing, suffix, vectors
 
 QUERIES = {
+    "op9_exact_top_k": vectors.op9_exact_top_k,
     "op5_inverted_file_search": vectors.op5_inverted_file_search,
     "op8_suffix_array_dedup": suffix.op8_suffix_array_dedup,
     "op4_best_fit_packing": packing.op4_best_fit_packing,
@@ -12,5 +13,6 @@ QUERIES = {
     "op10_mix_sources": mixing.op10_mix_sources,
 }
 ORACLES: dict[str, str] = {
+    "op9_exact_top_k": vectors.OP9_SQL,
     "op10_mix_sources": mixing.OP10_SQL,
 }
