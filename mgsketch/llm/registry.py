@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import langid, minhash, mixing, packing, scoring, suffix, vectors
+from . import langid, minhash, mixing, packing, scoring, suffix, urls, vectors
 
 QUERIES = {
+    "op6_url_filters": urls.op6_url_filters,
     "op3_lattice_scoring": scoring.op3_lattice_scoring,
     "op1_language_id": langid.op1_language_id,
     "op9_exact_top_k": vectors.op9_exact_top_k,
