@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import langid, minhash, mixing, packing, scoring, suffix, urls, vectors
+from . import html, langid, minhash, mixing, packing, scoring, suffix, urls, vectors
 
 QUERIES = {
+    "op7_html_extraction": html.op7_html_extraction,
     "op6_url_filters": urls.op6_url_filters,
     "op3_lattice_scoring": scoring.op3_lattice_scoring,
     "op1_language_id": langid.op1_language_id,
