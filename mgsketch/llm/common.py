@@ -136,12 +136,12 @@ def words_of(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").lower().split() if text else []
 
 
-def chunked(texts: Iterable[bytes], limit: int = CHUNK_BYTES) -> Iterator[tuple[int, list[bytes]]]:
-    """Consecutive runs of texts of about ``limit`` bytes, with the index of their first."""
+def chunked(texts: Iterable[bytes], limit: int = CHUNK_BYTES, most: int = 1 << 30) -> Iterator[tuple[int, list[bytes]]]:
+    """Consecutive runs of at most ``most`` texts of about ``limit`` bytes, with the index of their first."""
     run: list[bytes] = []
     first = size = 0
     for i, t in enumerate(texts):
-        if run and size + len(t) > limit:
+        if run and (size + len(t) > limit or len(run) >= most):
             yield first, run
             run, first, size = [], i, 0
         run.append(t)

@@ -4,10 +4,11 @@
    under ``bands * rows`` hash functions (of which ``bits`` low bits are kept, packed into 64-bit words)
    and one key per band of full minima.
 2. Documents with equal digests form a class; only its smallest id goes on (copies never meet in pairs).
-3. Representatives that share a band key are candidates. Each is first tried against the leader (smallest
-   id) with the highest collision-corrected estimate among its buckets; components contract; then every
-   bucket is swept for pairs that still lie in different components.
-4. An estimate far below the threshold drops a pair; all others are confirmed on full shingle sets.
+3. Representatives that share a band key are candidates. In each of a few rounds every one is tried against the
+   likeliest (by collision-corrected estimate) of some that precede it in its bands, in a random order; components
+   contract; then every band is swept for all pairs that still lie in different components.
+4. A pair goes if its sizes or the parities of its sets (bits that differ bound the symmetric difference from below, an exact
+   test) rule the threshold out, or if its estimate lies far below; all others are confirmed on full shingle sets.
 5. Components by alternating hooking to the smallest neighbour and pointer jumping.
 """
 
@@ -17,15 +18,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import U64, chunked, mix, table, word_hashes, written
+from .common import U64, chunked, mix, release, table, word_hashes, written
 
 BANDS, ROWS, BITS = 24, 5, 4
 PER_WORD = 64 // BITS
 #: A pair whose estimate lies this far below the threshold is not confirmed: six standard deviations.
 SLACK = 0.2
+#: Bits that hold the parities of a set's fingerprints; texts that are sketched at a time.
+PARITIES, AT_A_TIME = 2048, 512
+#: Rounds that try each member only against some before it, and against how many of each band.
+ROUNDS, LOOK_BACK = 2, 4
 
 
 def shingle_sets(texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -68,9 +73,12 @@ def sketch_batches(width: int, bands: int, rows: int) -> object:
         for b in batches:
             ids = b.column("doc_id")
             raw = [(t or "").encode("utf-8", "surrogatepass").lower() for t in b.column("text").to_pylist()]
-            for first, texts in chunked(raw):
+            for first, texts in chunked(raw, most=AT_A_TIME):
                 value, at = shingle_sets(texts, width)
                 size = np.diff(at)
+                slot = np.repeat(np.arange(len(texts)) * PARITIES, size) + (value & U64(PARITIES - 1)).astype(np.int64)
+                odd = (np.bincount(slot, minlength=len(texts) * PARITIES) & 1).astype(np.uint8)
+                odd = np.packbits(odd, bitorder="little").view(np.int64)
                 full = np.flatnonzero(size)
                 minima = np.zeros((k, len(texts)), dtype=np.uint32)
                 digest = np.zeros((2, len(texts)), dtype=U64)
@@ -104,9 +112,10 @@ def sketch_batches(width: int, bands: int, rows: int) -> object:
                         pa.array(digest[0].view(np.int64)),
                         pa.array(digest[1].view(np.int64)),
                         listed(np.ascontiguousarray(packed), words),
+                        pa.ListArray.from_arrays(pa.array(np.arange(0, len(odd) + 1, PARITIES // 64, dtype=np.int32)), pa.array(odd)),
                         listed(np.ascontiguousarray(mix(keys)), bands),
                     ],
-                    names=["doc_id", "n_shingles", "d1", "d2", "sig", "bands"],
+                    names=["doc_id", "n_shingles", "d1", "d2", "sig", "odd", "bands"],
                 )
 
     return run
@@ -147,6 +156,13 @@ def estimate(a: str, b: str, k: int):
     return ((F.lit(1.0) - differ / F.lit(float(k))) - chance) / (1 - chance)
 
 
+def unlike(a: str, b: str):
+    """Bits in which two arrays of parities differ. Each element of only one set flips one bit, so there are at least so many such elements."""
+    return F.aggregate(
+        F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x.cast("int")
+    )
+
+
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(node, component) for every node of edges (a, b); the component is its smallest node.
 
@@ -179,57 +195,71 @@ def near_duplicates(
     k = bands * rows
     threshold = num / den
     docs = docs.select("doc_id", "text")
-    schema = "doc_id long, n_shingles long, d1 long, d2 long, sig array<long>, bands array<long>"
+    schema = "doc_id long, n_shingles long, d1 long, d2 long, sig array<long>, odd array<long>, bands array<long>"
     base = written(docs.mapInArrow(sketch_batches(width, bands, rows), schema))
 
     known = base.where("n_shingles > 0 and doc_id is not null")
     classes = known.groupBy("n_shingles", "d1", "d2").agg(
-        F.min("doc_id").alias("rep"), F.min_by(F.struct("sig", "bands"), "doc_id").alias("s"), F.count("*").alias("copies")
+        F.min("doc_id").alias("rep"), F.min_by(F.struct("sig", "odd", "bands"), "doc_id").alias("s"), F.count("*").alias("copies")
     )
-    classes = written(classes.select("n_shingles", "d1", "d2", "rep", "s.sig", "s.bands", "copies"))
+    classes = written(classes.select("n_shingles", "d1", "d2", "rep", "s.sig", "s.odd", "s.bands", "copies"))
     entries = classes.select("rep", F.explode("bands").alias("key"))
-    crowded = entries.groupBy("key").agg(F.min("rep").alias("leader"), F.count("*").alias("n")).where("n > 1")
-    members = written(entries.join(crowded, "key").select("key", "rep", "leader"))
-    sigs = classes.select("rep", "sig", "n_shingles")
-
-    def estimated(pairs: DataFrame) -> DataFrame:
-        """pairs (a, b) that may reach the threshold, by set sizes and by packed signatures."""
-        one = sigs.select(F.col("rep").alias("a"), F.col("sig").alias("sa"), F.col("n_shingles").alias("na"))
-        two = sigs.select(F.col("rep").alias("b"), F.col("sig").alias("sb"), F.col("n_shingles").alias("nb"))
-        sized = (F.least("na", "nb") * den >= F.greatest("na", "nb") * num)
-        return (
-            pairs.join(one, "a").join(two, "b").where(sized)
-            .select("a", "b", estimate("sa", "sb", k).alias("est")).where(F.col("est") >= threshold - SLACK)
-        )
+    crowded = entries.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    members = written(entries.join(crowded, "key").select("key", "rep"))
+    sigs = classes.select("rep", "sig", "odd", "n_shingles")
+
+    facts = ("sig", "odd", "n_shingles")
+    side = lambda df, n: df.select(*[F.col(c).alias(f"{c}_{n}" if c in (*facts, "comp") else n if c == "rep" else c) for c in df.columns])
+    small, large = F.least("n_shingles_a", "n_shingles_b"), F.greatest("n_shingles_a", "n_shingles_b")
+    apart, est = unlike("odd_a", "odd_b"), estimate("sig_a", "sig_b", k)
+    #: May reach the threshold by set sizes, by parities (both exact bounds) and by packed signatures.
+    possible = (small * den >= large * num) & ((small + large - apart) * den >= (small + large + apart) * num) & (est >= threshold - SLACK)
+
+    # Sets are made again for representatives with company only, once for all rounds. The join's way is fixed: whether ids would
+    # fit a broadcast depends on the size of the table, and the plan shall not.
+    wanted = members.select(F.col("rep").alias("doc_id")).distinct().hint("shuffle_hash")
+    texts = docs.join(wanted, "doc_id", "left_semi")
+    sets = written(
+        texts.mapInArrow(set_batches(width), "rep long, grams array<long>").groupBy("rep").agg(F.first("grams").alias("grams"))
+    )
+    release(docs.sparkSession)
 
     def confirmed(pairs: DataFrame) -> DataFrame:
-        """Those of ``pairs`` (a, b) that hold on full sets; sets are made again for the texts in question only."""
-        pairs = written(pairs)
-        wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-        source = docs.join(wanted, "doc_id", "left_semi")
-        sets = source.mapInArrow(set_batches(width), "rep long, grams array<long>").groupBy("rep").agg(F.first("grams").alias("grams"))
-        sets = written(sets)
+        """Those of ``pairs`` (a, b) that hold on full sets."""
         one = sets.select(F.col("rep").alias("a"), F.col("grams").alias("ga"))
         two = sets.select(F.col("rep").alias("b"), F.col("grams").alias("gb"))
         both = F.size(F.array_intersect("ga", "gb"))
         either = F.size("ga") + F.size("gb") - both
-        return pairs.join(one, "a").join(two, "b").where(both * den >= either * num).select("a", "b")
-
-    star = members.where("rep != leader").select(F.col("rep").alias("a"), F.col("leader").alias("b")).distinct()
-    best = estimated(star).groupBy("a").agg(F.max_by("b", F.struct("est", -F.col("b"))).alias("b"))
-    links = written(confirmed(best))
-    label = components(links)
-
-    placed = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select(
-        "key", "rep", F.coalesce("component", "rep").alias("comp")
-    )
-    split = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-    open_ = written(placed.join(split, "key"))
-    left = open_.select("key", F.col("rep").alias("a"), F.col("comp").alias("ca"))
-    right = open_.select("key", F.col("rep").alias("b"), F.col("comp").alias("cb"))
-    cross = left.join(right, "key").where("ca != cb and a < b").select("a", "b").distinct()
-    more = confirmed(estimated(cross).select("a", "b"))
-    label = components(links.union(more))
+        return written(pairs.join(one, "a").join(two, "b").where(both * den >= either * num).select("a", "b"))
+
+    def opened(label: DataFrame | None) -> DataFrame:
+        """Members of the bands that hold several components."""
+        if label is None:
+            return members.withColumn("comp", F.col("rep"))
+        placed = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select(
+            "key", "rep", F.coalesce("component", "rep").alias("comp")
+        )
+        split = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
+        return written(placed.join(split, "key"))
+
+    links = label = None
+    for turn in range(ROUNDS):
+        line = Window.partitionBy("key").orderBy(F.xxhash64("rep", F.lit(turn)), "rep")
+        near = F.array(*[F.lag(F.struct("rep", "comp"), j).over(line) for j in range(1, LOOK_BACK + 1)])
+        tried = (
+            opened(label).select("rep", "comp", near.alias("near")).select("rep", "comp", F.explode("near").alias("o")).where("o.comp != comp")
+            .select(F.greatest("rep", "o.rep").alias("a"), F.least("rep", "o.rep").alias("b")).distinct()
+        )
+        likely = tried.join(side(sigs, "a"), "a").join(side(sigs, "b"), "b").where(possible).select("a", "b", est.alias("est"))
+        best = likely.groupBy("a").agg(F.max_by("b", F.struct("est", -F.col("b"))).alias("b"))
+        found = confirmed(best)
+        links = found if links is None else links.union(found)
+        label = components(links)
+
+    # The sweep tests inside the join, so pairs that cannot reach the threshold are never rows.
+    rest = written(opened(label).join(sigs, "rep"))
+    cross = side(rest, "a").join(side(rest, "b"), "key").where((F.col("comp_a") != F.col("comp_b")) & (F.col("a") > F.col("b")) & possible)
+    label = components(links.union(confirmed(cross.select("a", "b").distinct())))
 
     of_class = classes.join(label.withColumnRenamed("node", "rep"), "rep", "left").select(
         "n_shingles", "d1", "d2", F.coalesce("component", "rep").alias("component_id")
