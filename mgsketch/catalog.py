@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .queries import core
+from .queries import core, experiments, relational
 
-QUERIES = {**core.QUERIES}
-ORACLES = {**core.ORACLES}
+QUERIES = {**core.QUERIES, **relational.QUERIES, **experiments.QUERIES}
+ORACLES = {**core.ORACLES, **relational.ORACLES, **experiments.ORACLES}
