@@ -142,14 +142,14 @@ def _score_words(model):
 def _score_texts(frequent):
     """One row per text for what is settled here, and one per text and rarer word (whose own row has no figures).
 
-    A settled row's word is a space and its number: no word has a space, so it meets nothing in the join and lands anywhere.
+    A text's number is only used within this one evaluation of the plan. A settled row's word is a space and its number: no word has a space, so it meets nothing in the join and lands anywhere.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = frequent.value
         for b in batches:
-            cols: tuple[list, ...] = ([], [], [], [], [], [], [])
-            for uid, t in zip(b.column("uid").to_pylist(), b.column("text").to_pylist(), strict=True):
+            cols: tuple[list, ...] = ([], [], [], [], [], [], [], [], [])
+            for uid, t, doc, held in zip(*(b.column(c).to_pylist() for c in ("uid", "text", "doc_id", "held_out")), strict=True):
                 counts = Counter(words_of(t))
                 n = n_known = 0
                 base = score = 0.0
@@ -164,7 +164,8 @@ def _score_texts(frequent):
                         rare.append(w)
                         times.append(k)
                 m = len(rare)
-                for c, v in zip(cols, ([uid] * (m + 1), [b" %d" % uid, *rare], [0, *times], [n, *[0] * m], [n_known, *[0] * m], [base, *[0.0] * m], [score, *[0.0] * m]), strict=True):
+                own = ([uid] * (m + 1), [b" %d" % uid, *rare], [0, *times], [n, *[0] * m], [n_known, *[0] * m], [base, *[0.0] * m], [score, *[0.0] * m], [doc, *[None] * m], [held, *[None] * m])
+                for c, v in zip(cols, own, strict=True):
                     c += v
                 if len(cols[0]) > 200_000:
                     yield _rows(cols)
@@ -177,9 +178,9 @@ def _score_texts(frequent):
 
 
 def _rows(cols) -> pa.RecordBatch:
-    kinds = (pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
+    kinds = (pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64(), pa.bool_())
     return pa.RecordBatch.from_arrays(
-        [pa.array(c, type=k) for c, k in zip(cols, kinds, strict=True)], names=["uid", "word", "k", "n", "n_known", "base", "score"]
+        [pa.array(c, type=k) for c, k in zip(cols, kinds, strict=True)], names=["uid", "word", "k", "n", "n_known", "base", "score", "doc_id", "held_out"]
     )
 
 
@@ -211,21 +212,22 @@ def score(docs: DataFrame, name: str = "piece_bpe_32k.model", folds: int = 10) -
     )
 
     rows = rows.withColumn("uid", F.monotonically_increasing_id())
-    parts = written(rows.select("uid", "doc_id", "held_out"))
-    pieces_of = rows.select("uid", "text").mapInArrow(
-        _score_texts(frequent), "uid long, word binary, k long, n long, n_known long, base double, score double"
+    pieces_of = rows.select("uid", "doc_id", "held_out", "text").mapInArrow(
+        _score_texts(frequent), "uid long, word binary, k long, n long, n_known long, base double, score double, doc_id long, held_out boolean"
     )
     scored = words.select("word", "c").mapInArrow(_score_words(shared), "word binary, c long, logp double")
     met = pieces_of.join(scored.hint("merge"), "word", "left")
     c = F.coalesce("c", F.lit(0))
     sums = met.groupBy("uid").agg(
+        F.max("doc_id").alias("doc_id"),
+        F.max("held_out").alias("held_out"),
         F.sum("n").alias("n"),
         F.sum(F.col("n_known") + F.when(c > 0, F.col("k")).otherwise(0)).alias("n_known"),
         F.sum(F.col("base") + F.when(F.col("k") > 0, F.col("k") * (F.log10(c + ADD) - below)).otherwise(0.0)).alias("base"),
         F.sum(F.col("score") + F.when(F.col("k") > 0, F.col("k") * F.col("logp")).otherwise(0.0)).alias("score"),
     )
     end_base = math.log10(ends + ADD) - below
-    return parts.join(sums, "uid", "left").select(
+    return sums.select(
         "doc_id", "held_out",
         (F.col("n") + 1).alias("n_tokens"),
         (F.col("n_known") + (1 if ends else 0)).alias("n_known"),
