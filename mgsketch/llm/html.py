@@ -2,8 +2,8 @@
 
 A page becomes a sequence of tags and words. Each has a weight: the log odds, over labelled pages, of lying inside the
 article. Words start from a positive and tags from a negative prior, which labelled pages move but never turn
-round for tags. One scan finds the contiguous stretch of largest sum, and its words, less those in elements that
-hold no article text, are the main text. Labelled pages are those that mark their article themselves (``article`` or ``main``);
+round for tags. One scan finds the contiguous stretch of largest sum; where the page marks its article, the stretch is
+moved to the article's ends. Its words, less those in elements that hold no article text, are the main text. Labelled pages are those that mark their article themselves (``article`` or ``main``);
 only their counts are used, and the scan reads pages without such marks alike.
 """
 
@@ -159,6 +159,29 @@ def region(scores: list[float]) -> tuple[int, int]:
     return lo, hi
 
 
+def snapped(tokens, lo: int, hi: int) -> tuple[int, int]:
+    """The marked article (or main part) that shares most tokens with a region, or the region if it meets none.
+
+    A page that marks its article says where it begins and ends; short paragraphs behind an advert then stay in.
+    """
+    for name in ("article", "main"):
+        spans, depth, start = [], 0, 0
+        for i, (k, _, _) in enumerate(tokens):
+            if k == "<" + name:
+                start = i if depth == 0 else start
+                depth += 1
+            elif k == "</" + name and depth:
+                depth -= 1
+                if depth == 0:
+                    spans.append((start, i + 1))
+        if depth:
+            spans.append((start, len(tokens)))
+        shared = [(min(hi, b) - max(lo, a), -a, a, b) for a, b in spans if min(hi, b) > max(lo, a)]
+        if shared:
+            return max(shared)[2:]
+    return lo, hi
+
+
 def main_text(page: str | None, weight: dict[str, float]) -> str:
     """Blocks of the best region, white space within each made one space, joined by an empty line."""
     tokens = sequence(page or "")
@@ -169,6 +192,8 @@ def main_text(page: str | None, weight: dict[str, float]) -> str:
         else:
             scores.append(weight.get(key, _ASIDE_PRIOR if aside else _WORD_PRIOR) * len(piece.split()))
     lo, hi = region(scores)
+    if lo < hi:
+        lo, hi = snapped(tokens, lo, hi)
     blocks, run = [], []
     for key, piece, aside in tokens[lo:hi]:
         if key[:1] != "<":
