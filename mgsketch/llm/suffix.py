@@ -84,7 +84,7 @@ def _slide(a: np.ndarray, width: int, best) -> np.ndarray:
 
 
 def anchors(data: np.ndarray, ends: np.ndarray, depth: int, q: int):
-    """Chosen suffixes of the documents that end at ``ends``: position, bucket, context identifier, bytes to its left and right."""
+    """Chosen suffixes of the documents that end at ``ends``: position, bucket, context identifier, bytes to its left and right; and each gram's value, of which the least is chosen."""
     n, width = len(data), depth - q + 1
     begins = np.concatenate(([0], ends[:-1]))
     if not len(data) or np.max(ends - begins) < depth:
@@ -106,7 +106,7 @@ def anchors(data: np.ndarray, ends: np.ndarray, depth: int, q: int):
     lo = np.minimum(depth - q, pos - begin_of)
     hi = np.minimum(depth, end_of[pos] - pos)
     ctx = mix(roll.slices(pos - lo, pos + hi) + lo.astype(U64) * U64(0x9FB21C651E98DF25))
-    return pos, gram[pos], ctx, lo, hi
+    return pos, gram[pos], ctx, lo, hi, value
 
 
 def _documents(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, list[int]]]:
@@ -155,7 +155,7 @@ def chosen(depth: int, q: int):
             for data, ends, ids, _ in _documents(b):
                 if (found := anchors(data, ends, depth, q)) is None:
                     continue
-                pos, gram, ctx, lo, hi = found
+                pos, gram, ctx, lo, hi, _ = found
                 owner = np.searchsorted(ends, pos, side="right")
                 held.append((gram, ctx, ids[owner], pos - np.concatenate(([0], ends[:-1]))[owner], lo, hi))
                 size += len(pos)
@@ -169,7 +169,11 @@ def chosen(depth: int, q: int):
 
 
 def strings(depth: int, q: int):
-    """Every string of ``depth`` bytes through the open suffixes of each document, named by the identifiers of its halves."""
+    """Strings of ``depth`` bytes that chose an open suffix, named by the identifiers of their halves.
+
+    Equal strings choose the suffix at the same place. Where a repeat is not known yet, both suffixes are the first of their contexts and their
+    bucket holds both contexts, so both are open; a string that chose a suffix that is not open has nothing left to find.
+    """
     half = depth // 2
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -178,11 +182,17 @@ def strings(depth: int, q: int):
             places = b.column("places").to_pylist()
             for data, ends, ids, rows in _documents(b):
                 begins = np.concatenate(([0], ends[:-1]))
+                if (found := anchors(data, ends, depth, q)) is None:
+                    continue
                 roll = Rolling(data)
+                is_open = np.zeros(len(data) + 1, dtype=bool)
+                is_open[np.concatenate([begins[k] + np.array(places[i], dtype=np.int64) for k, i in enumerate(rows)])] = True
+                least = _slide((found[5].astype(U64) << U64(32)) | np.arange(len(found[5]), dtype=U64), depth - q + 1, np.minimum)
+                chose_open = is_open[(least & U64(0xFFFFFFFF)).astype(np.int64)]
                 for k, i in enumerate(rows):
-                    p = np.array(places[i], dtype=np.int64)
-                    p = (p[:, None] - np.arange(depth - q + 1)[None, :]).ravel()
-                    p = np.unique(p[(p >= 0) & (p + depth <= ends[k] - begins[k])])
+                    p = np.flatnonzero(chose_open[begins[k] : max(begins[k], ends[k] - depth + 1)])
+                    if not len(p):
+                        continue
                     s = p + begins[k]
                     zero = np.zeros(len(p), dtype=np.int64)
                     held.append((roll.slices(s, s + half), roll.slices(s + half, s + depth), zero + ids[k], p, zero, zero + depth))
