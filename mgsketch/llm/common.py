@@ -8,6 +8,7 @@ executor costs a re-read and never a result.
 from __future__ import annotations
 
 import atexit
+import functools
 import gc
 import tempfile
 import time
@@ -70,10 +71,31 @@ def n_shuffle(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+def tidied(run):
+    """A batch function that hands its worker's free memory back when its task ends; workers live on through all stages."""
+
+    @functools.wraps(run)
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            import ctypes
+
+            import pyarrow
+
+            pyarrow.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):  # another C library keeps its own counsel
+                pass
+
+    return wrapped
+
+
 # ------------------------------------------------------------------ byte and word kernels
 
 #: Work is cut into pieces of about this many bytes, so temporaries stay within tens of MB.
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 18
 
 U64 = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
@@ -187,6 +209,7 @@ def running_sums(df: DataFrame, group: list[str], order: list[str], value: str,
     )
     schema = ranged.withColumn("__local", F.lit(0).cast("long")).withColumn("__run", F.lit(0).cast("long")).schema
 
+    @tidied
     def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, total, run = None, 0, 0
         for b in batches:

@@ -16,12 +16,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import table, tidied
 
 BUCKETS = 1 << 14
 #: Bounds of the fit: rows in all, languages (the most frequent ones).
 FIT_ROWS, LANGUAGES = 6000, 256
-CHARS = 1 << 19
+CHARS = 1 << 18
 
 
 @cache
@@ -71,6 +71,7 @@ def _runs(texts: list[str | None]) -> Iterator[tuple[list[int], list[str]]]:
         yield which, run
 
 
+@tidied
 def _document_frequency(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     df, rows = np.zeros(BUCKETS, dtype=np.int64), 0
     for b in batches:
@@ -92,6 +93,7 @@ def weighted(rows: np.ndarray, bucket: np.ndarray, count: np.ndarray, idf: np.nd
 
 
 def _features(idf: np.ndarray):
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             langs, out = b.column("lang").to_pylist(), ([], [], [])
@@ -209,6 +211,7 @@ def predictions(docs: DataFrame, model: Model, keep: list[str], lang_out: str, s
     columns = [*dict.fromkeys([*keep, "text"])]
     schema = StructType([*[docs.schema[c] for c in keep], StructField(lang_out, StringType()), StructField(score_out, DoubleType())])
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             lang, p = shared.value.predict(b.column("text").to_pylist())

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import U64, chunked, mix, release, table, word_hashes, written
+from .common import U64, chunked, mix, release, table, tidied, word_hashes, written
 
 BANDS, ROWS, BITS = 24, 5, 4
 PER_WORD = 64 // BITS
@@ -69,6 +69,7 @@ def sketch_batches(width: int, bands: int, rows: int) -> object:
     words = -(-k // PER_WORD)
     m = _multipliers(k)
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids = b.column("doc_id")
@@ -122,6 +123,7 @@ def sketch_batches(width: int, bands: int, rows: int) -> object:
 
 
 def set_batches(width: int) -> object:
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             raw = [(t or "").encode("utf-8", "surrogatepass").lower() for t in b.column("text").to_pylist()]

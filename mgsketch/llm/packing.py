@@ -19,11 +19,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import running_sums, table, written
+from .common import running_sums, table, tidied, written
 
 CAPACITY = 2048
 #: Encoded units that a worker remembers, of at most so many characters.
-REMEMBERED, REMEMBERED_CHARS = 250_000, 40
+REMEMBERED, REMEMBERED_CHARS = 80_000, 40
 
 #: White space as the tokenizer's pattern has it.
 WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
@@ -87,6 +87,7 @@ def tokens(name: str) -> TokenBytes:
 
 
 def piece_batches(name: str, capacity: int):
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode = tokens(name)
         tail = np.zeros(1, dtype="<u4").tobytes()

@@ -20,10 +20,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import n_shuffle, release, table, words_of, written
+from .common import n_shuffle, release, table, tidied, words_of, written
 
 #: Words that travel with the tasks; distinct words that a task counts before it hands them on.
-FREQUENT, HELD = 65_536, 500_000
+FREQUENT, HELD = 65_536, 300_000
 ADD = 0.1
 SMOOTH = 0.01
 
@@ -74,6 +74,7 @@ def _processor(name: str):
     return sentencepiece.SentencePieceProcessor(model_file=P.path(name))
 
 
+@tidied
 def _count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     learnt, other = Counter(), Counter()
 
@@ -96,6 +97,7 @@ def _count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _count_pieces(name: str):
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sp = _processor(name)
         total = np.zeros(sp.vocab_size(), dtype=np.float64)
@@ -128,6 +130,7 @@ def lattice(name: str, counts: dict[int, int], ends: int) -> Lattice:
 
 
 def _score_words(model):
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         log10 = model.value.log10
         for b in batches:
@@ -145,6 +148,7 @@ def _score_texts(frequent):
     A text's number is only used within this one evaluation of the plan. A settled row's word is a space and its number: no word has a space, so it meets nothing in the join and lands anywhere.
     """
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = frequent.value
         for b in batches:

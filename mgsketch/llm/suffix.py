@@ -27,11 +27,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import CHUNK_BYTES, U64, Rolling, mix, n_shuffle, release, table, written
+from .common import CHUNK_BYTES, U64, Rolling, mix, n_shuffle, release, table, tidied, written
 
 DEPTH, Q = 100, 50
 #: Suffixes that a task gathers before it resolves equal ones among them.
-BLOCK = 1 << 19
+BLOCK = 1 << 17
 _ROWS = "h long, ctx long, doc long, at long, ext int"
 _MARKS = "doc long, code long, open boolean"
 
@@ -149,6 +149,7 @@ def _resolved(rows: list[tuple[np.ndarray, ...]]) -> pa.RecordBatch:
 
 
 def chosen(depth: int, q: int):
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
         for b in batches:
@@ -176,6 +177,7 @@ def strings(depth: int, q: int):
     """
     half = depth // 2
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
         for b in batches:
@@ -212,6 +214,7 @@ def refined(with_open: bool):
     Streams in constant space: of the current bucket only its first context's first row is held.
     """
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last = None  # h, ctx, doc, at: of the current context, its first row
         pending = None  # doc, at of the first context of a bucket with no second context so far
@@ -293,6 +296,7 @@ def _cut(text: str | None, spans) -> tuple[bytes, int, int, int]:
     return b"".join(kept), len(raw), int((hi - lo).sum()), len(lo)
 
 
+@tidied
 def _digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         texts, spans = b.column("text"), b.column("spans")
@@ -327,6 +331,7 @@ def without_repeats(docs: DataFrame, depth: int = DEPTH, q: int = Q) -> DataFram
     spans = repeated_spans(docs, depth, q).withColumnRenamed("spans", "__spans")
     names, schema = docs.columns, docs.schema
 
+    @tidied
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             texts, marks = b.column("text").to_pylist(), b.column("__spans")
