@@ -24,6 +24,12 @@ def edge_count(edges: DataFrame, counter: BitPattern | None = None) -> DataFrame
     return c.build(edges.select("src", "dst"), [], ["src", "dst"]).select(c.size().alias("m"))
 
 
+def edge_count_hll(edges: DataFrame, lgk: int = 12) -> DataFrame:
+    """One row (m), by register maxima: an error of 1.6 % in 4 KB and one hash per record. The error of m enters every moment estimate in full."""
+    pair = edges.select(F.xxhash64("src", "dst").alias("e"))
+    return pair.agg(F.hll_sketch_estimate(F.hll_sketch_agg("e", lgk)).cast("double").alias("m"))
+
+
 def sample(edges: DataFrame, places: int, groups: int = 1, sampler: str = "bins", family: str = "md5") -> DataFrame:
     """(grp, place, h, seq, src, dst): near-uniform picks among distinct edges, each at its first record.
 
@@ -101,10 +107,16 @@ def moment(
     edges: DataFrame, k: int = 2, places: int = 64, groups: int = 5, sampler: str = "bins", rank: str = "full",
     cap: int | None = None, reps: int = 20, m: str = "sketch", family: str = "md5",
 ) -> DataFrame:
-    """One row (estimate): the kth moment by min-wise sampling. ``cap=0`` counts every neighbour approximately."""
+    """One row (estimate): the kth moment by min-wise sampling. ``cap=0`` counts every neighbour approximately.
+
+    ``m`` is how the number of edges is had: ``sketch`` (bitmaps), ``hll`` or ``exact``.
+    """
     picks = sample(edges, places, groups, sampler, family)
     d = sampled_degrees(edges, picks, rank, cap, BitPattern(reps, family=family))
-    count = edge_count(edges, BitPattern(reps, family=family)) if m == "sketch" else edges.select("src", "dst").distinct().agg(F.count("*").cast("double").alias("m"))
+    if m == "exact":
+        count = edges.select("src", "dst").distinct().agg(F.count("*").cast("double").alias("m"))
+    else:
+        count = edge_count_hll(edges) if m == "hll" else edge_count(edges, BitPattern(reps, family=family))
     return median_of_means(d.crossJoin(F.broadcast(count)).select("grp", (F.col("m") * estimator(rank, k)).alias("x")))
 
 

@@ -43,12 +43,12 @@ def zipf_sql(z: float) -> str:
 
 def moment_methods(kb: float, reps: int = 20, groups: int = 5) -> dict:
     """The compared estimators of M_2 at equal space."""
-    k = budgets.fit_moment(kb, reps, groups)
+    k = budgets.fit_moment(kb - 4, reps, groups)  # 4 KB count the edges
     b = budgets.fit_tugofwar(kb, reps, groups)
     return {
-        "min-wise": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", reps=reps, family="xx"),
-        "min-wise, no exact list": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", rank="suffix", cap=0, reps=reps, family="xx"),
-        "min-wise, list": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", rank="suffix", cap=100, reps=reps, family="xx"),
+        "min-wise": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", reps=reps, m="hll", family="xx"),
+        "min-wise, no exact list": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", rank="suffix", cap=0, reps=reps, m="hll", family="xx"),
+        "min-wise, list": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", rank="suffix", cap=100, reps=reps, m="hll", family="xx"),
         "tug-of-war": lambda e: moments.tug_of_war(e, b, groups, reps, family="xx"),
     }
 
