@@ -5,8 +5,8 @@
    and one key per band of full minima.
 2. Documents with equal digests form a class; only its smallest id goes on (copies never meet in pairs).
 3. Representatives that share a band key are candidates. In each of a few rounds every one is tried against the
-   likeliest (by collision-corrected estimate) of some that precede it in its bands, in a random order; components
-   contract; then every band is swept for all pairs that still lie in different components.
+   likeliest (by collision-corrected estimate) of some that precede it in its bands, in a random order (large bands in
+   several lines); components contract; then every band is swept for all pairs that still lie in different components.
 4. A pair goes if its sizes or the parities of its sets (bits that differ bound the symmetric difference from below, an exact
    test) rule the threshold out, or if its estimate lies far below; all others are confirmed on full shingle sets.
 5. Components by alternating hooking to the smallest neighbour and pointer jumping.
@@ -29,8 +29,8 @@ PER_WORD = 64 // BITS
 SLACK = 0.2
 #: Bits that hold the parities of a set's fingerprints; texts that are sketched at a time.
 PARITIES, AT_A_TIME = 2048, 512
-#: Rounds that try each member only against some before it, and against how many of each band.
-ROUNDS, LOOK_BACK = 2, 4
+#: Rounds that try each member only against some before it, against how many of each band, and how many members of a band stand in one line on average.
+ROUNDS, LOOK_BACK, LINE = 2, 4, 256
 
 
 def shingle_sets(texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -207,7 +207,7 @@ def near_duplicates(
     classes = written(classes.select("n_shingles", "d1", "d2", "rep", "s.sig", "s.odd", "s.bands", "copies"))
     entries = classes.select("rep", F.explode("bands").alias("key"))
     crowded = entries.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
-    members = written(entries.join(crowded, "key").select("key", "rep"))
+    members = written(entries.join(crowded, "key").select("key", "rep", "n"))
     sigs = classes.select("rep", "sig", "odd", "n_shingles")
 
     facts = ("sig", "odd", "n_shingles")
@@ -239,17 +239,19 @@ def near_duplicates(
         if label is None:
             return members.withColumn("comp", F.col("rep"))
         placed = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select(
-            "key", "rep", F.coalesce("component", "rep").alias("comp")
+            "key", "rep", "n", F.coalesce("component", "rep").alias("comp")
         )
         split = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
         return written(placed.join(split, "key"))
 
     links = label = None
     for turn in range(ROUNDS):
-        line = Window.partitionBy("key").orderBy(F.xxhash64("rep", F.lit(turn)), "rep")
+        # A large band stands in many lines, others in each round, so that none is one task's work; the sweep meets all pairs in any case.
+        lines = F.pmod(F.xxhash64("key", "rep", F.lit(turn)), F.ceil(F.col("n") / LINE))
+        line = Window.partitionBy("key", "line").orderBy(F.xxhash64("rep", F.lit(turn)), "rep")
         near = F.array(*[F.lag(F.struct("rep", "comp"), j).over(line) for j in range(1, LOOK_BACK + 1)])
         tried = (
-            opened(label).select("rep", "comp", near.alias("near")).select("rep", "comp", F.explode("near").alias("o")).where("o.comp != comp")
+            opened(label).withColumn("line", lines).select("rep", "comp", near.alias("near")).select("rep", "comp", F.explode("near").alias("o")).where("o.comp != comp")
             .select(F.greatest("rep", "o.rep").alias("a"), F.least("rep", "o.rep").alias("b")).distinct()
         )
         likely = tried.join(side(sigs, "a"), "a").join(side(sigs, "b"), "b").where(possible).select("a", "b", est.alias("est"))
@@ -259,7 +261,7 @@ def near_duplicates(
         label = components(links)
 
     # The sweep tests inside the join, so pairs that cannot reach the threshold are never rows.
-    rest = written(opened(label).join(sigs, "rep"))
+    rest = written(opened(label).drop("n").join(sigs, "rep"))
     cross = side(rest, "a").join(side(rest, "b"), "key").where((F.col("comp_a") != F.col("comp_b")) & (F.col("a") > F.col("b")) & possible)
     label = components(links.union(confirmed(cross.select("a", "b").distinct())))
 
