@@ -173,7 +173,7 @@ class Model:
 
 
 def fit(train: DataFrame) -> Model:
-    """A model from ``train`` (text, lang); rows without a language or a letter are passed over."""
+    """A model from ``train`` (doc_id, text, lang); rows without a language or a letter are passed over."""
     train = train.where(F.col("lang").isNotNull() & F.col("text").isNotNull())
     langs = train.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(LANGUAGES).collect()
     size = {r["lang"]: r["count"] for r in langs}
@@ -189,7 +189,7 @@ def fit(train: DataFrame) -> Model:
     each = FIT_ROWS / max(1, len(names))
     grain = 1 << 20
     share = F.coalesce(*[F.when(F.col("lang") == k, int(min(1.0, each / n) * grain)) for k, n in size.items()], F.lit(0)) if size else F.lit(0)
-    mark = F.pmod(F.xxhash64("text", F.lit(11)), F.lit(grain))
+    mark = F.pmod(F.xxhash64("doc_id", "text", F.lit(11)), F.lit(grain))  # by row: copies of one text are drawn apart
     picked = train.where(mark < share).mapInArrow(_features(idf), "lang string, at binary, x binary").limit(2 * FIT_ROWS).collect()
     data = [
         (np.append(np.frombuffer(r["at"], "<i4"), BUCKETS), np.append(np.frombuffer(r["x"], "<f4"), 1.0).astype(float), names.index(r["lang"]))
@@ -223,7 +223,7 @@ def predictions(docs: DataFrame, model: Model, keep: list[str], lang_out: str, s
 
 
 def training_rows(docs: DataFrame) -> DataFrame:
-    return docs.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 != 2).select("text", "lang")
+    return docs.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 != 2).select("doc_id", "text", "lang")
 
 
 def identify(docs: DataFrame) -> DataFrame:
