@@ -131,7 +131,7 @@ def weights(pages: DataFrame, fit_pages: int = FIT_PAGES) -> dict[str, float]:
     """Weight of each key seen in labelled pages; keys are element names, so they are few."""
     grain = 1 << 20
     share = min(grain, int(fit_pages * grain / max(1, pages.count())) + 1)
-    sample = pages.select("html").where(F.pmod(F.xxhash64(F.col("html")), F.lit(grain)) < share)
+    sample = pages.where(F.pmod(F.xxhash64("page_id", "html"), F.lit(grain)) < share).select("html")  # by row: copies are drawn apart
     seen = sample.mapInArrow(_evidence, "key string, inside long, outside long").groupBy("key").agg(
         F.sum("inside").alias("inside"), F.sum("outside").alias("outside")
     )
