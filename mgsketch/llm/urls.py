@@ -164,7 +164,7 @@ def judge(pages: DataFrame, rules: Sequence[tuple[str, str, str]] = RULES, fit_r
     decided = rows.where("ruled is not null")
     grain = 1 << 20
     share = min(grain, int(fit_rows * grain / max(1, decided.count())) + 1)
-    sample = decided.where(F.pmod(F.xxhash64("url", F.lit(5)), F.lit(grain)) < share).limit(2 * fit_rows).toArrow()
+    sample = decided.where(F.pmod(F.xxhash64("page_id", "url", F.lit(5)), F.lit(grain)) < share).limit(2 * fit_rows).toArrow()
     sample = sample.sort_by([("url", "ascending"), ("page_id", "ascending")])
     model = Boosted()
     if sample.num_rows:
