@@ -115,7 +115,9 @@ def test_near_duplicates(odd):
     assert minhash.near_duplicates(empty(odd)).count() == 0
 
 
-def test_chain_of_near_copies(spark):
+@pytest.mark.parametrize("line", [minhash.LINE, 3])
+def test_chain_of_near_copies(spark, monkeypatch, line):
+    monkeypatch.setattr(minhash, "LINE", line)
     rng = random.Random(3)
     words = [f"w{i}" for i in range(120)]
     docs = []
