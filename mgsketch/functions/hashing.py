@@ -33,6 +33,11 @@ def h60_sql(seed: str | int, *cols: str) -> str:
     return f"('0x' || substr(md5(concat_ws('|', '{seed}', {', '.join(cols)})), 1, 15))::BIGINT"
 
 
+def h60_local(seed: str | int, *values) -> int:
+    """The portable hash of plain values."""
+    return int(hashlib.md5("|".join(map(str, (seed, *values))).encode()).hexdigest()[:15], 16)
+
+
 def rho(h: Column) -> Column:
     """Trailing zeros, at most TOP; 0 counts as having them all."""
     return F.least(F.bit_count(h.bitwiseAND(-h) - 1), F.lit(TOP))

@@ -11,7 +11,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import TOP, bit_of, bit_of_sql, h60, h60_sql, rho, rho_sql
+from ..functions.hashing import TOP, bit_of, bit_of_sql, h60, h60_local, h60_sql, rho, rho_sql
 
 #: Fixed value: the correction factor of bit-pattern counting.
 PHI = 0.77351
@@ -110,6 +110,18 @@ class BitPattern:
         )
 
 
+def local_bits(reps: int, *value) -> list[int]:
+    """The bitmaps of one value, as ``BitPattern(reps)`` sets them."""
+    return [1 << min(((h & -h) - 1).bit_count() if h else TOP, TOP) for h in (h60_local(f"r{r}", *value) for r in range(reps))]
+
+
+def local_size(bits: Sequence[int]) -> float:
+    """The size that ``BitPattern`` reads from bitmaps."""
+    if not any(bits):
+        return 0.0
+    return 2.0 ** (sum(min((~b & (b + 1)).bit_length() - 1, TOP) for b in bits) / len(bits)) / PHI
+
+
 class Hll:
     """Register maxima, by Spark's own sketch."""
 
@@ -215,4 +227,4 @@ class Stamped:
         return Linear(self.reps).sizes(df.where(F.col("last") > after), keys)
 
 
-__all__ = ["PHI", "TOP", "BitPattern", "Exact", "Hll", "Kmv", "Linear", "Stamped", "Theta", "native"]
+__all__ = ["PHI", "TOP", "BitPattern", "Exact", "Hll", "Kmv", "Linear", "Stamped", "Theta", "local_bits", "local_size", "native"]

@@ -12,7 +12,7 @@ from ..plans import metrics, workloads
 from ..sources.edges import edge_view
 from ..sources.edges import sql as view
 from ..streaming import streams
-from .core import bins_sql, grid_sql
+from .core import M_SQL, STEP, bins_sql, grid_sql, median_sql, r6, rank_sql
 
 QUERIES: dict[str, Callable] = {}
 ORACLES: dict[str, str] = {}
@@ -36,7 +36,8 @@ add("stream_sessions", lambda s, d: streams.run(streams.sessions(streams.events_
 add("stream_dedup", lambda s, d: streams.run(streams.deduplicated(streams.events_stream(s, d))).select("src", "dst").distinct(), f"SELECT DISTINCT src, dst FROM {UP}")
 add("stream_static_join", lambda s, d: streams.run(streams.with_static(streams.events_stream(s, d), s.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("src"), F.col("c_nationkey").cast("long").alias("nation"))))
     .groupBy("nation").agg(F.count("*").alias("n")), f"SELECT c_nationkey::BIGINT AS nation, count(*) AS n FROM {UP} LEFT JOIN customer ON src = c_custkey GROUP BY 1")
-add("stream_moment", lambda s, d: streams.run(streams.moment_stream(streams.events_stream(s, d), 32), "update"))
+add("stream_moment", lambda s, d: r6(streams.moment_estimate(streams.run(streams.moment_stream(streams.events_stream(s, d), 32), "update")), "estimate"),
+    median_sql(rank_sql(UP, bins_sql(UP, 32, 1), "suffix", 1000), STEP[2], M_SQL(UP)))
 
 
 def _heavy_stream(s, d):

@@ -8,14 +8,15 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.hashing import h60
-from ..operators import degrees
-from ..operators.counters import BitPattern
+from ..operators import degrees, moments
+from ..operators.counters import BitPattern, local_bits, local_size
 from ..sources.edges import EVENTS
 
 
@@ -80,31 +81,61 @@ def with_static(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     return edges.join(nodes, "src", "left")
 
 
-def moment_stream(edges: DataFrame, places: int, blocks: int = 4, cap: int = 1000) -> DataFrame:
-    """(block, places, estimates of the sampled degrees) by explicit state: each block of places keeps its minima and the neighbours
-    that its sampled nodes had since, in order of arrival within a batch; the suffix form, of which ``cap`` bounds each list."""
+def moment_stream(edges: DataFrame, places: int, blocks: int = 4, cap: int = 1000, reps: int = 20) -> DataFrame:
+    """(block, turn, place, src, d, pairs): sampled nodes and their degrees by explicit state, which ``moment_estimate`` makes into M_2.
+
+    Every block of places gets all edges of a batch, for a sampled node's edges hash to any place. It keeps its minima and the neighbours that its nodes had
+    since, in order of arrival within a batch (the suffix form): the first ``cap`` as a list, the others in a bitmap counter. ``pairs`` counts the edges
+    whose places are the block's own. A block holds one batch in memory; ``maxFilesPerTrigger`` of the source bounds it.
+    """
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        kept = {int(p): [int(h), int(v), set(s)] for p, h, v, s in zip(*state.get, strict=True)} if state.exists else {}
-        rows = pd.concat(list(frames)).sort_values("seq")
-        for place, h, src, dst in zip(rows["place"], rows["h"], rows["src"], rows["dst"], strict=True):
-            own = kept.get(place)
-            if own is None or h < own[0]:
-                own = kept[place] = [h, src, set()]
-            for other in (own,) if own[1] == src else ():
-                if len(other[2]) < cap:
-                    other[2].add(int(dst))
-        state.update(([int(p) for p in kept], [int(e[0]) for e in kept.values()], [int(e[1]) for e in kept.values()], [sorted(e[2]) for e in kept.values()]))
-        yield pd.DataFrame({"block": [key[0]] * len(kept), "place": list(kept), "src": [e[1] for e in kept.values()], "d": [len(e[2]) for e in kept.values()]})
+        block = int(key[0])
+        turn, pairs, kept = 0, [0] * reps, {}
+        if state.exists:
+            turn, pairs, *columns = state.get
+            kept = {int(p): [int(h), int(v), set(s), list(c)] for p, h, v, s, c in zip(*columns, strict=True)}
+        rows = pd.concat(list(frames)).sort_values("seq", kind="stable", ignore_index=True)
+        own = rows[rows["place"] % blocks == block]
+        pairs = [int(x) | int(np.bitwise_or.reduce(b)) for x, b in zip(pairs, np.stack(own["pairs"].to_list()).T, strict=True)] if len(own) else list(map(int, pairs))
+        since = dict.fromkeys(kept, 0)
+        least = own.sort_values("h", kind="stable").drop_duplicates("place")  # of equal hashes the first to arrive
+        for at, place, h, src in zip(least.index, least["place"], least["h"], least["src"], strict=True):
+            if place not in kept or h < kept[place][0]:
+                kept[int(place)], since[int(place)] = [int(h), int(src), set(), [0] * reps], at
+        met = rows[rows["src"].isin({e[1] for e in kept.values()})]
+        of = {v: g["dst"] for v, g in met.groupby("src")}
+        for place, (_, v, few, many) in kept.items():
+            for dst in of[v].loc[since[place] :].unique().tolist() if v in of else ():
+                if dst in few:
+                    continue
+                if len(few) < cap:
+                    few.add(dst)
+                else:
+                    many[:] = [x | b for x, b in zip(many, local_bits(reps, dst), strict=True)]
+        e = list(kept.values())
+        state.update((turn + 1, pairs, list(kept), [x[0] for x in e], [x[1] for x in e], [sorted(x[2]) for x in e], [x[3] for x in e]))
+        yield pd.DataFrame({
+            "block": [block] * len(e), "turn": [turn + 1] * len(e), "place": list(kept), "src": [x[1] for x in e], "d": [len(x[2]) + local_size(x[3]) for x in e], "pairs": [pairs] * len(e),
+        })
 
     h = h60("b0", "src", "dst")
-    place = (h % places).cast("int")
-    own = edges.select("seq", "src", "dst", h.alias("h"), place.alias("place"), (place % blocks).alias("block"))
-    return own.groupBy("block").applyInPandasWithState(
-        step, "block int, place int, src long, d long", "p array<long>, h array<long>, v array<long>, s array<array<long>>", "update", GroupStateTimeout.NoTimeout
+    own = edges.select("seq", "src", "dst", h.alias("h"), (h % places).cast("int").alias("place"), F.array(*BitPattern(reps).bits(["src", "dst"])).alias("pairs"))
+    all_ = own.select("*", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block")).withColumn("pairs", F.when(F.col("place") % blocks == F.col("block"), F.col("pairs")))
+    return all_.groupBy("block").applyInPandasWithState(
+        step, "block int, turn long, place int, src long, d double, pairs array<long>",
+        "turn long, pairs array<long>, p array<long>, h array<long>, v array<long>, s array<array<long>>, c array<array<long>>", "update", GroupStateTimeout.NoTimeout,
     )
 
 
+def moment_estimate(rows: DataFrame, reps: int = 20) -> DataFrame:
+    """One row (estimate): M_2 from the last rows that each block of ``moment_stream`` gave."""
+    c = BitPattern(reps)
+    last = rows.withColumn("last", F.max("turn").over(Window.partitionBy("block"))).where("turn = last")
+    m = c.merge(last.select(*[F.col("pairs")[r].alias(b) for r, b in enumerate(c.columns)]), []).select(c.size().alias("m"))
+    return moments.median_of_means(last.crossJoin(m).select(F.lit(0).alias("grp"), (F.col("m") * moments.estimator("suffix", 2)).alias("x")))
+
+
 def track_heavy(edges: DataFrame, phi: float, rows: int, buckets: int, counter: BitPattern, done: Callable[[DataFrame], None]) -> None:
     """Heavy nodes over a stream by foreachBatch: each batch's grid is united with the grid so far, and the batch's sources are scored again.
     ``done`` gets (src, d) after the last batch. Replayed batches change nothing."""
