@@ -250,31 +250,42 @@ def range_sql(v: str, lo: int, hi: int, value, combine: str = "merge", bits: int
     return f"SELECT 0 AS range, round(coalesce(sum(size), 0), 6) AS estimate FROM (SELECT piece, min(size) AS size FROM (SELECT q.piece, {c.size_sql()} AS size FROM {met}) GROUP BY piece)"
 
 
-tree = lambda e, value, rows=2: ranges.tree_build(e, BITS, rows, 64, C8, value)
+
+
+def treed(value: str, f: Callable, rows: int = 2) -> Callable:
+    """f(tree, bits) on a tree over all keys there are: BITS, as the oracles have it, or more where a key needs them."""
+
+    def run(e):
+        bits = ranges.key_bits(e, BITS)
+        return f(ranges.tree_build(e, bits, rows, 64, C8, value), bits)
+
+    return run
+
+
 add("dyadic_cover", lambda s, d: s.createDataFrame(ranges.dyadic_cover(100, 499, 11), "level int, block long"),
     """WITH RECURSIVE c(lo, level, block) AS (SELECT 100::BIGINT, -1, -1::BIGINT UNION ALL
       SELECT lo + (1::BIGINT << lv), lv, lo >> lv FROM (SELECT lo, least(CASE WHEN lo = 0 THEN 11 ELSE bit_count(((lo & -lo) - 1)::BIGINT) END, floor(log2(499 - lo + 1))::INT)::INT AS lv FROM c WHERE lo <= 499))
     SELECT level, block FROM c WHERE level >= 0""")
-add("tree_build", on("part_supp", lambda e: ranges.tree_build(e, BITS, 1, 64, C8, "pair")), tree_sql(PS, BITS, 1, 64, C8, ("src", "dst")))
-add("range_sum_merge", on("part_supp", lambda e: r6(ranges.range_sum(tree(e, "pair"), 100, 499, BITS, rows=2, buckets=64, counter=C8), "estimate")), range_sql(PS, 100, 499, ("src", "dst")))
-add("range_sum_add", on("part_supp", lambda e: r6(ranges.range_sum(tree(e, "pair"), 100, 499, BITS, "add", rows=2, buckets=64, counter=C8), "estimate")), range_sql(PS, 100, 499, ("src", "dst"), "add"))
-add("range_union", on("part_supp", lambda e: r6(ranges.range_union(tree(e, "dst"), 100, 499, BITS, rows=2, buckets=64, counter=C8), "estimate")), range_sql(PS, 100, 499, ("dst",)))
-add("range_point", on("part_supp", lambda e: r6(ranges.range_sum(tree(e, "pair"), 777, 777, BITS, rows=2, buckets=64, counter=C8), "estimate")), range_sql(PS, 777, 777, ("src", "dst")))
-add("range_many", on("part_supp", lambda e: r6(ranges.range_query(tree(e, "pair"), [(0, 255), (256, 511)], BITS, 2, 64, C8), "estimate")),
+add("tree_build", on("part_supp", treed("pair", lambda t, bits: t, 1)), tree_sql(PS, BITS, 1, 64, C8, ("src", "dst")))
+add("range_sum_merge", on("part_supp", treed("pair", lambda t, bits: r6(ranges.range_sum(t, 100, 499, bits, rows=2, buckets=64, counter=C8), "estimate"))), range_sql(PS, 100, 499, ("src", "dst")))
+add("range_sum_add", on("part_supp", treed("pair", lambda t, bits: r6(ranges.range_sum(t, 100, 499, bits, "add", rows=2, buckets=64, counter=C8), "estimate"))), range_sql(PS, 100, 499, ("src", "dst"), "add"))
+add("range_union", on("part_supp", treed("dst", lambda t, bits: r6(ranges.range_union(t, 100, 499, bits, rows=2, buckets=64, counter=C8), "estimate"))), range_sql(PS, 100, 499, ("dst",)))
+add("range_point", on("part_supp", treed("pair", lambda t, bits: r6(ranges.range_sum(t, 777, 777, bits, rows=2, buckets=64, counter=C8), "estimate"))), range_sql(PS, 777, 777, ("src", "dst")))
+add("range_many", on("part_supp", treed("pair", lambda t, bits: r6(ranges.range_query(t, [(0, 255), (256, 511)], bits, 2, 64, C8), "estimate"))),
     range_sql(PS, 0, 255, ("src", "dst")) + " UNION ALL " + range_sql(PS, 256, 511, ("src", "dst")).replace("SELECT 0 AS range", "SELECT 1 AS range", 1))
 add("range_sample", on("part_supp", lambda e: r6(ranges.range_sample(e, 100, 499), "estimate")),
     f"SELECT round((count(*) FILTER (src BETWEEN 100 AND 499))::DOUBLE / count(*) * any_value(m), 6) AS estimate FROM {bins_sql(PS, 512, 1, '0')}, {M_SQL(PS)}")
 add("range_lossy", on("part_supp", lambda e: ranges.range_lossy(e, 100, 499, BITS, 0.01)))
 
 
-def descent(e):
-    t = tree(e, "pair").cache()
-    m = quantiles.LocalTree(t, BITS, 2, 64, 8).size([(BITS, 0)])
-    return r6(ranges.heavy_descent(t, 0.042, m, BITS, 2, 64, C8), "d")
+def descent(t, bits):
+    t = t.cache()
+    m = quantiles.LocalTree(t, bits, 2, 64, 8).size([(bits, 0)])
+    return r6(ranges.heavy_descent(t, 0.042, m, bits, 2, 64, C8), "d")
 
 
 NPT = tree_sql(NP, BITS, 2, 64, C8, ("src", "dst"))
-add("heavy_descent", on("nation_part", descent),
+add("heavy_descent", on("nation_part", treed("pair", descent)),
     f"""WITH t AS (SELECT level, "row", bucket, {C8.size_sql()} AS size FROM ({NPT})), m AS (SELECT min(size) AS m FROM t WHERE level = {BITS}),
     x AS (SELECT level, block, min(size) AS d FROM (
       {" UNION ALL ".join(f'SELECT n.level, n.block, t.size FROM (SELECT DISTINCT {lv} AS level, src::BIGINT >> {lv} AS block FROM {NP}) n JOIN t ON t.level = {lv} AND t."row" = {r} AND t.bucket = ({ranges.bucket_sql("n.block", lv, BITS, 64, r)})' for lv in range(BITS + 1) for r in range(2))}) GROUP BY level, block)
@@ -309,21 +320,23 @@ def _renamed(text: str, c, prefix: str) -> str:
     return re.sub(r"\bb(\d+)\b", lambda x: f"{prefix}b{x[1]}", text)
 
 
-add("quantile_sum", on("part_supp", lambda e: quantiles.quantile_sum(tree(e, "pair"), PHIS, BITS, rows=2, buckets=64, reps=8)), prefix_sql(PS, ("src", "dst"), 3, PHIS, 0))
-add("quantile_union", on("part_supp", lambda e: quantiles.quantile_union(tree(e, "dst"), PHIS, BITS, rows=2, buckets=64, reps=8)), prefix_sql(PS, ("dst",), 3, PHIS, 0))
+add("quantile_sum", on("part_supp", treed("pair", lambda t, bits: quantiles.quantile_sum(t, PHIS, bits, rows=2, buckets=64, reps=8))), prefix_sql(PS, ("src", "dst"), 3, PHIS, 0))
+add("quantile_union", on("part_supp", treed("dst", lambda t, bits: quantiles.quantile_union(t, PHIS, bits, rows=2, buckets=64, reps=8))), prefix_sql(PS, ("dst",), 3, PHIS, 0))
 QS = [i / 5 for i in range(1, 5)]
-add("hist_equidepth", on("part_supp", lambda e: quantiles.histogram(tree(e, "pair"), 5, BITS, rows=2, buckets=64, reps=8)), prefix_sql(PS, ("src", "dst"), 4, QS, 0))
-add("hist_union", on("part_supp", lambda e: quantiles.histogram(tree(e, "dst"), 5, BITS, rows=2, buckets=64, reps=8)), prefix_sql(PS, ("dst",), 4, QS, 0))
+add("hist_equidepth", on("part_supp", treed("pair", lambda t, bits: quantiles.histogram(t, 5, bits, rows=2, buckets=64, reps=8))), prefix_sql(PS, ("src", "dst"), 4, QS, 0))
+add("hist_union", on("part_supp", treed("dst", lambda t, bits: quantiles.histogram(t, 5, bits, rows=2, buckets=64, reps=8))), prefix_sql(PS, ("dst",), 4, QS, 0))
 add("degree_value_quantiles", on("part_supp", lambda e: quantiles.degree_value_quantiles(e, PHIS)))
 VU = view("user_value").replace("AS src", "AS zz").replace("AS dst", "AS src").replace("AS zz", "AS dst")
 
 
 def sensors(e):
     e = e.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "site")
-    sites = [tree(e.where(F.col("site") == t), "pair") for t in ("click", "view", "purchase", "signup", "scroll")]
-    rest = tree(e.where(~F.col("site").isin("click", "view", "purchase", "signup", "scroll")), "pair")
+    bits = ranges.key_bits(e, BITS)
+    tree = lambda own: ranges.tree_build(own, bits, 2, 64, C8, "pair")
+    sites = [tree(e.where(F.col("site") == t)) for t in ("click", "view", "purchase", "signup", "scroll")]
+    rest = tree(e.where(~F.col("site").isin("click", "view", "purchase", "signup", "scroll")))
     merged = quantiles.diffuse_merge([*sites, rest, sites[0]], ["level", "row", "bucket"], C8)
-    return quantiles.quantile_sum(merged, PHIS, BITS, rows=2, buckets=64, reps=8)
+    return quantiles.quantile_sum(merged, PHIS, bits, rows=2, buckets=64, reps=8)
 
 
 add("sensor_quantile", on("user_value", sensors), prefix_sql(VU, ("src", "dst"), 3, PHIS, 0))

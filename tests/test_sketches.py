@@ -205,3 +205,20 @@ def test_sql_surface_and_saved_summaries(spark, sf, tmp_path):
     summary_io.save(bits, str(tmp_path), {"rows": 3, "buckets": 8}, "three")
     with pytest.raises(ValueError):
         summary_io.load(spark, str(tmp_path))
+
+
+def test_trees_cover_keys_of_any_size(spark, tmp_path):
+    n = 2000  # part keys up to 199,900, each with a supplier of its own: sums and unions are alike
+    spark.range(n).selectExpr(
+        "id AS l_orderkey", "1L AS l_linenumber", "id * 100 AS l_partkey", "id AS l_suppkey", "1.0D AS l_extendedprice", "DATE '1994-01-01' AS l_shipdate", "'A' AS l_returnflag", "'F' AS l_linestatus",
+    ).write.parquet(str(tmp_path / "lineitem.parquet"))
+    truth = {r["phi"]: r["node"] for q in ("quantile_exact", "hist_equidepth_exact") for r in catalog.QUERIES[q](spark, str(tmp_path)).collect()}
+    for name in ("quantile_sum", "quantile_union", "hist_equidepth", "hist_union"):
+        for r in catalog.QUERIES[name](spark, str(tmp_path)).collect():
+            assert abs(r["node"] - truth[r["phi"]]) < 0.35 * 100 * n, (name, r)
+        assert r["node"] > 1 << 16
+    e = frame(spark, [(7, 1), (8, 1)])
+    assert ranges.key_bits(e) == 4 and ranges.tree_build(e, 4, 1, 4, BitPattern(2)).count()
+    for bad in (e, frame(spark, [(-1, 1)])):
+        with pytest.raises(Exception, match="does not fit"):
+            ranges.tree_build(bad, 3, 1, 4, BitPattern(2)).collect()
