@@ -32,9 +32,9 @@ both("filter_edges", "SELECT src, dst FROM {part_supp} WHERE src BETWEEN 100 AND
 both("join_sortmerge", "SELECT o_custkey AS src, l_suppkey AS dst, count(*) AS n FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey GROUP BY o_custkey, l_suppkey")
 both("join_semi", "SELECT doc_id, source FROM {documents} WHERE doc_id IN (SELECT doc_id FROM {labels} WHERE toxic = 0)")
 both("join_anti", "SELECT d.doc_id, d.source FROM {documents} d WHERE NOT EXISTS (SELECT 1 FROM {labels} l WHERE l.doc_id = d.doc_id)")
-both("join_outer", "SELECT coalesce(a.src, b.src) AS src, a.n AS n_a, b.n AS n_b FROM (SELECT src, count(*) AS n FROM {cust_supp} WHERE site = 'AF' GROUP BY src) a FULL OUTER JOIN (SELECT src, count(*) AS n FROM {cust_supp} WHERE site = 'NO' AND dst < 5 GROUP BY src) b ON a.src = b.src")
+both("join_outer", "SELECT coalesce(a.src, b.src) AS src, a.n AS n_a, b.n AS n_b FROM (SELECT src, count(*) AS n FROM {cust_supp} WHERE site = 'AF' GROUP BY src) a FULL OUTER JOIN (SELECT src, count(*) AS n FROM {cust_supp} WHERE site = 'NO' GROUP BY src) b ON a.src = b.src")
 both("join_left", "SELECT c_custkey AS src, count(DISTINCT o_orderkey) AS n FROM {customer} LEFT JOIN {orders} ON c_custkey = o_custkey GROUP BY c_custkey")
-both("join_theta", "SELECT count(*) AS pairs FROM (SELECT DISTINCT src, dst FROM {nation_part} WHERE dst < 50) a JOIN (SELECT DISTINCT src, dst FROM {nation_part} WHERE dst < 50) b ON a.dst = b.dst AND a.src < b.src")
+both("join_theta", "SELECT count(*) AS pairs FROM (SELECT DISTINCT src, dst FROM {nation_part}) a JOIN (SELECT DISTINCT src, dst FROM {nation_part}) b ON a.dst = b.dst AND a.src < b.src")
 both("join_range", "SELECT r.lo, count(DISTINCT (e.src, e.dst)) AS range_sum FROM {part_supp} e JOIN (SELECT 0 AS lo, 255 AS hi UNION ALL SELECT 100, 499 UNION ALL SELECT 777, 777) r ON e.src BETWEEN r.lo AND r.hi GROUP BY r.lo")
 both("join_cross", "SELECT n.n_nationkey AS src, k.k AS turn FROM {nation} n CROSS JOIN (SELECT 0 AS k UNION ALL SELECT 1 UNION ALL SELECT 2) k")
 both("join_interval", "SELECT a.user_id AS src, count(*) AS n FROM {events} a JOIN {events} b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR GROUP BY a.user_id")

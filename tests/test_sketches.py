@@ -222,3 +222,15 @@ def test_trees_cover_keys_of_any_size(spark, tmp_path):
     for bad in (e, frame(spark, [(-1, 1)])):
         with pytest.raises(Exception, match="does not fit"):
             ranges.tree_build(bad, 3, 1, 4, BitPattern(2)).collect()
+
+
+def test_theta_and_outer_join_take_all_parts(spark, sf):
+    seen = {}
+    for r in edge_view(spark, sf, "nation_part").select("src", "dst").distinct().collect():
+        seen.setdefault(r["dst"], set()).add(r["src"])
+    assert catalog.QUERIES["join_theta"](spark, sf).first()["pairs"] == sum(len(s) * (len(s) - 1) // 2 for s in seen.values())
+    n = {"AF": {}, "NO": {}}
+    for r in edge_view(spark, sf, "cust_supp").where("site in ('AF', 'NO')").collect():
+        n[r["site"]][r["src"]] = n[r["site"]].get(r["src"], 0) + 1
+    want = {s: (n["AF"].get(s), n["NO"].get(s)) for s in n["AF"].keys() | n["NO"].keys()}
+    assert {r["src"]: (r["n_a"], r["n_b"]) for r in catalog.QUERIES["join_outer"](spark, sf).collect()} == want
