@@ -56,16 +56,26 @@ def _is_aside(name: str, attributes: str) -> bool:
 
 
 def sequence(page: str) -> list[tuple[str, str, bool]]:
-    """(key, text, aside) in page order: a tag has the key ``<name`` or ``</name``, text has that of its nearest block."""
+    """(key, text, aside) in page order: a tag has the key ``<name`` or ``</name``, text has that of its nearest block.
+
+    An element whose class, id or role marks it as boilerplate is none if an article or main part stands in it: a layout wrapper, whatever its name.
+    """
+    out, wrappers = _scan(page, frozenset())
+    return _scan(page, wrappers)[0] if wrappers else out
+
+
+def _scan(page: str, shown: frozenset[int]) -> tuple[list[tuple[str, str, bool]], frozenset[int]]:
+    """The sequence with the elements that begin at ``shown`` not hidden, and where those marked ones begin that hold an article or main part."""
     out: list[tuple[str, str, bool]] = []
-    stack: list[tuple[str, bool]] = []
+    stack: list[tuple[str, bool, int]] = []
+    wrappers: set[int] = set()
     hidden = 0
     at = 0
 
     def text(piece: str) -> None:
         if piece:
-            block = next((n for n, _ in reversed(stack) if n in BLOCKS), "")
-            out.append((f"aside:{next(n for n, h in stack if h)}" if hidden else block, piece, hidden > 0))
+            block = next((n for n, _, _ in reversed(stack) if n in BLOCKS), "")
+            out.append((f"aside:{next(n for n, h, _ in stack if h)}" if hidden else block, piece, hidden > 0))
 
     for m in _TOKEN.finditer(page):
         text(page[at : m.start()])
@@ -74,29 +84,31 @@ def sequence(page: str) -> list[tuple[str, str, bool]]:
         if not name:
             continue
         if m[2]:
-            if any(n == name for n, _ in stack):
+            if any(n == name for n, _, _ in stack):
                 while stack:
-                    n, h = stack.pop()
+                    n, h, _ = stack.pop()
                     hidden -= h
                     if n == name:
                         break
             out.append(("</" + name, "", hidden > 0))
             continue
         if name == "p" or name in BLOCKS:  # a paragraph ends where a block begins
-            while stack and any(n == "p" for n, _ in stack) and not any(n in BLOCKS and n != "p" for n, _ in stack[max(i for i, (n, _) in enumerate(stack) if n == "p") :]):
-                n, h = stack.pop()
+            while stack and any(n == "p" for n, _, _ in stack) and not any(n in BLOCKS and n != "p" for n, _, _ in stack[max(i for i, (n, _, _) in enumerate(stack) if n == "p") :]):
+                n, h, _ = stack.pop()
                 hidden -= h
                 if n == "p":
                     break
         if name in ("li", "dt", "dd", "tr", "td", "th", "option") and stack and stack[-1][0] == name:
             hidden -= stack.pop()[1]
-        aside = _is_aside(name, m[4] or "")
+        if name in ("article", "main") and not any(n in ASIDE for n, _, _ in stack):
+            wrappers.update(i for _, h, i in stack if h)
+        aside = m.start() not in shown and _is_aside(name, m[4] or "")
         if name not in VOID and not (m[4] or "").endswith("/"):
-            stack.append((name, aside))
+            stack.append((name, aside, m.start()))
             hidden += aside
         out.append(("<" + name, "", hidden > 0))
     text(page[at:])
-    return out
+    return out, frozenset(wrappers)
 
 
 def _labels(tokens) -> list[bool] | None:

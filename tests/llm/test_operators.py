@@ -316,6 +316,12 @@ def test_main_text(spark):
     assert got[1]["n_chars"] == len(got[1]["text"]) and got[4]["text"] == "Only this"
     assert all(got[i]["text"] == "" for i in (2, 3, 5))
     assert html.extract(empty(df)).count() == 0
+    inner = "<div class='sidebar'><p>Menu of things</p></div><article><h1>Title</h1><p>All of the text of this page stands here</p><div class='share'>Send it on</div></article><p>After</p>"
+    for wrap in ('<div class="page has-sidebar">', '<div id="main-menu-wrap"><div class="search-page">', '<section role="search">'):
+        page = f"<html><body><nav>Go</nav>{wrap}{inner}</div></section></body></html>"
+        assert html.main_text(page, {}) == "Title\n\nAll of the text of this page stands here", wrap
+        assert html.main_text(page.replace("article", "main"), {}).startswith("Title"), wrap
+    assert not [t for k, t, aside in html.sequence("<div class='side'><aside><article>Teaser</article></aside>Ad</div>") if t and not aside]
     assert html.region([1.0, -3.0, 2.0, -1.0, 2.0, -5.0, 3.0]) == (2, 5) and html.region([-1.0]) == (0, 0)
 
 
