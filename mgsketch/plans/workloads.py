@@ -110,7 +110,7 @@ def degree_by_skew(spark, sf_dir, zs=(0.5, 1.0, 1.5, 2.0), kb: float = 175) -> D
 
 def degree_by_space(spark, sf_dir, view: str = "nation_part", kbs=(25, 100, 400)) -> DataFrame:
     e = edge_view(spark, sf_dir, view)
-    return _each(kbs, lambda kb: degree_errors(e, kb, kb, methods=("sample", "grid")))
+    return _each(kbs, lambda kb: degree_errors(e, kb, kb))
 
 
 def degree_by_size(spark, sf_dir, z: float = 1.2, kb: float = 175, shares=(0.1, 1.0)) -> DataFrame:

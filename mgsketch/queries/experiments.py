@@ -1,4 +1,4 @@
-"""Streams and experiments. Sweeps are kept short here; ``bench.py`` and ``mgsketch.plans.workloads`` run them at length."""
+"""Streams and experiments. Sweeps run over all the settings that ``mgsketch.plans.workloads`` has; ``bench.py`` runs none of them."""
 
 from __future__ import annotations
 
@@ -51,11 +51,11 @@ add("stream_heavy_track", _heavy_stream)
 for z in (0.5, 1.5):
     add(f"zipf_edges_{str(z).replace('.', '_')}", lambda s, d, z=z: workloads.zipf_edges(s, d, z).groupBy("src").agg(F.count("*").alias("d")), f"SELECT src, count(*) AS d FROM {workloads.zipf_sql(z)} GROUP BY src")
 add("zipf_copies_m2", lambda s, d: exact.moment(workloads.zipf_edges(s, d, 1.0, 3).select("src", "dst"), 2), f"SELECT sum(d * d)::BIGINT AS m2 FROM (SELECT count(*) AS d FROM {workloads.zipf_sql(1.0)} GROUP BY src)")
-add("exp_moment_by_skew", lambda s, d: workloads.moment_by_skew(s, d, (0.0, 1.5)))
-add("exp_moment_by_space", lambda s, d: workloads.moment_by_space(s, d, kbs=(25, 400)))
-add("exp_moment_by_size", lambda s, d: workloads.moment_by_size(s, d, shares=(0.1, 1.0)))
-add("exp_degree_by_skew", lambda s, d: workloads.degree_by_skew(s, d, (0.5, 1.5)))
-add("exp_degree_by_space", lambda s, d: workloads.degree_by_space(s, d, kbs=(25, 400)))
+add("exp_moment_by_skew", lambda s, d: workloads.moment_by_skew(s, d))
+add("exp_moment_by_space", lambda s, d: workloads.moment_by_space(s, d))
+add("exp_moment_by_size", lambda s, d: workloads.moment_by_size(s, d))
+add("exp_degree_by_skew", lambda s, d: workloads.degree_by_skew(s, d))
+add("exp_degree_by_space", lambda s, d: workloads.degree_by_space(s, d))
 add("exp_degree_by_size", lambda s, d: workloads.degree_by_size(s, d))
 HALVES = "(SELECT c_custkey AS k, row_number() OVER (ORDER BY md5(c_custkey::VARCHAR), c_custkey) - 1 AS i, count(*) OVER () // 2 AS h FROM customer)"
 for kind, shift in (("fresh", "(x.i + 1) % x.h"), ("repeat", "x.i")):

@@ -234,3 +234,8 @@ def test_theta_and_outer_join_take_all_parts(spark, sf):
         n[r["site"]][r["src"]] = n[r["site"]].get(r["src"], 0) + 1
     want = {s: (n["AF"].get(s), n["NO"].get(s)) for s in n["AF"].keys() | n["NO"].keys()}
     assert {r["src"]: (r["n_a"], r["n_b"]) for r in catalog.QUERIES["join_outer"](spark, sf).collect()} == want
+
+
+def test_sweeps_are_registered_whole(spark, sf):
+    got = {(r["label"], r["method"]) for r in catalog.QUERIES["exp_degree_by_space"](spark, sf).select("label", "method").collect()}
+    assert got == {(float(kb), m) for kb in (25, 100, 400) for m in ("sample", "grid", "lossy")}
