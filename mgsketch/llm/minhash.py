@@ -25,7 +25,7 @@ from .common import U64, chunked, mix, release, table, tidied, word_hashes, writ
 
 BANDS, ROWS, BITS = 24, 5, 4
 PER_WORD = 64 // BITS
-#: A pair whose estimate lies this far below the threshold is not confirmed: six standard deviations.
+#: A pair whose estimate lies this far below the threshold is not confirmed: 5.9 standard deviations at 0.85, 5.3 at 0.80.
 SLACK = 0.2
 #: Bits that hold the parities of a set's fingerprints; texts that are sketched at a time.
 PARITIES, AT_A_TIME = 2048, 512
