@@ -1,9 +1,9 @@
 """Removal of repeated byte strings by bucket-pointer refinement of suffixes.
 
 Suffixes that share their first q bytes form a bucket. A bucket is refined by sorting it on the bucket
-identifiers found at later offsets, and what a refinement yields serves as identifier in the next. Identifiers
-here are fingerprints, so an identifier at a later offset is read from the same document and no suffix has to
-fetch another machine's rank; only equality within a bucket matters for removal.
+identifiers found at later offsets, and what a refinement yields serves as identifier in the next: ``suffix_array``
+does so for one text. Removal does not. Its identifiers are fingerprints made afresh for each step, so an identifier at a later offset
+is read from the same document and no suffix has to fetch another machine's rank; only equality within a bucket matters for removal.
 
 Not every suffix has to be sorted. In each string of ``depth`` bytes the q-gram of least fingerprint is chosen, which depends
 on the string alone: equal strings choose it at the same place. Chosen suffixes (about one in 26 for depth 100, q 50) are the
