@@ -427,3 +427,79 @@ def test_pipeline(spark, odd, sf):
                 assert 1 in ids and not {2, 3, 13} & {*ids} and ids.count(8) == 1
             docs = out
     assert set(registry.ORACLES) <= set(registry.QUERIES)
+
+
+def brute_kept(docs, depth=100):
+    """Texts without the strings that start earlier, by id; a character of which a byte goes, goes."""
+    seen, out = set(), {}
+    for i, t in sorted(docs):
+        b = t.encode()
+        gone = set()
+        for p in range(len(b) - depth + 1):
+            if b[p : p + depth] in seen:
+                gone.update(range(p, p + depth))
+            seen.add(b[p : p + depth])
+        out[i] = bytes(x for p, x in enumerate(b) if p not in gone).decode("utf-8", "ignore")
+    return out
+
+
+def brute_bins(lengths, capacity=2048):
+    gaps = []
+    for n in sorted(lengths, reverse=True):
+        fit = min((g, k) for k, g in enumerate([*gaps, capacity]) if g >= n)[1]
+        gaps = [*gaps, capacity] if fit == len(gaps) else gaps
+        gaps[fit] -= n
+    return len(gaps)
+
+
+def test_pipeline_stages_match_brute_force(spark, odd):
+    from mgsketch import _tokenizer_assets as P
+    from tokenizers import Tokenizer
+
+    stage = dict(pytest.importorskip("corpus_pipeline").STAGES)
+    rows = lambda df: Counter(map(tuple, df.collect()))
+    model = langid.fit(langid.training_rows(odd))
+    given = odd.collect()
+    judged = zip(given, *model.predict([r["text"] for r in given]), strict=True)
+    a = common.written(stage["language_id"](spark, odd, ""))
+    assert rows(a) == Counter(tuple(r) for r, lang, p in judged if lang != "und" and p >= 0.4) and a.count() < odd.count()
+
+    b = common.written(stage["minhash_near_dedup"](spark, a, ""))
+    parts = brute_components(pairs(a), 80)
+    want = Counter(tuple(r) for r in a.collect() if r["doc_id"] is None or parts[r["doc_id"]][2])
+    assert rows(b) == Counter({r: n if r[0] is None else 1 for r, n in want.items()}) and b.count() < a.count()
+
+    c = common.written(stage["suffix_array_dedup"](spark, b, ""))
+    kept = brute_kept([p for p in pairs(b) if p[0] is not None])
+    want = Counter()
+    for r in b.collect():
+        text = r["text"] if r["doc_id"] is None else kept[r["doc_id"]]
+        if text:
+            want[tuple({**r.asDict(), "text": text, "n_chars": len(text)}.values())] += 1
+    assert rows(c) == want and sum(map(len, kept.values())) < sum(len(t) for i, t in pairs(b) if i is not None)
+
+    d = common.written(stage["mix_sources"](spark, c, ""))
+    con = duckdb.connect()
+    documents = c.toArrow()
+    con.register("documents", documents)
+    taken = {i: round(n / size) for i, size, n in con.sql(f"SELECT doc_id, size, taken FROM ({mixing.OP10_SQL}) WHERE size > 0").fetchall()}
+    copies = Counter({tuple(r): taken.get(r["doc_id"], 0) for r in c.collect()})
+    assert rows(d) == +copies and len(taken) == c.count() and {*copies.values()} - {1}
+
+    tok = Tokenizer.from_file(P.path("byte_bpe_50k.json"))
+    tok.encode_special_tokens = True
+    pieces = Counter()
+    for i, t in pairs(d):
+        ids = np.array([*tok.encode(t, add_special_tokens=False).ids, 0], dtype="<u4")
+        ends = range((len(ids) - 1) % 2048 + 1, len(ids) + 1, 2048)  # the first piece is the short one
+        for k, end in enumerate(ends):
+            own = ids[max(0, end - 2048) if k else 0 : end]
+            pieces[i, k, end - len(own), len(own), zlib.crc32(own.tobytes())] += 1
+    packed = stage["best_fit_packing"](spark, d, "").collect()
+    assert Counter((r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"]) for r in packed) == pieces and any(k[1] for k in pieces)
+    bins = {}
+    for r in packed:
+        bins.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    for own in map(sorted, bins.values()):
+        assert [o for o, _ in own] == [sum(n for _, n in own[:k]) for k in range(len(own))] and sum(n for _, n in own) <= 2048
+    assert len(bins) == brute_bins([r["length"] for r in packed])
