@@ -19,8 +19,8 @@ from pyspark.sql import functions as F
 from .common import table, tidied
 
 BUCKETS = 1 << 14
-#: Bounds of the fit: rows in all, languages (the most frequent ones).
-FIT_ROWS, LANGUAGES = 6000, 256
+#: Bounds of the fit: rows in all, shared evenly by the languages, but so many of each language at least.
+FIT_ROWS, LEAST_EACH = 6000, 20
 CHARS = 1 << 18
 
 
@@ -172,11 +172,22 @@ class Model:
         return lang, score
 
 
+#: Bits of the hash that draws the sample: a share of any table is far from rounding to nothing.
+GRAIN_BITS = 60
+
+
+def share_of(each: float, n: int) -> int:
+    """The hashes, of 2^GRAIN_BITS, that pick about ``each`` of ``n`` rows; one at least."""
+    return max(1, int(min(1.0, each / n) * (1 << GRAIN_BITS)))
+
+
 def fit(train: DataFrame) -> Model:
-    """A model from ``train`` (doc_id, text, lang); rows without a language or a letter are passed over."""
+    """A model from ``train`` (doc_id, text, lang) of every language there; rows without a language or a letter are passed over.
+
+    The fit holds 16 bytes per bucket and language, so its memory grows with the number of languages and not with that of rows.
+    """
     train = train.where(F.col("lang").isNotNull() & F.col("text").isNotNull())
-    langs = train.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(LANGUAGES).collect()
-    size = {r["lang"]: r["count"] for r in langs}
+    size = {r["lang"]: r["count"] for r in train.groupBy("lang").count().collect()}  # one row per language
     freq = train.select("text").mapInArrow(_document_frequency, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n"))
     df, rows = np.zeros(BUCKETS), 0
     for r in freq.collect():  # one row per bucket
@@ -186,11 +197,11 @@ def fit(train: DataFrame) -> Model:
             df[r["bucket"]] = r["n"]
     idf = np.log((1 + rows) / (1 + df)) + 1.0
     names = sorted(size)
-    each = FIT_ROWS / max(1, len(names))
-    grain = 1 << 20
-    share = F.coalesce(*[F.when(F.col("lang") == k, int(min(1.0, each / n) * grain)) for k, n in size.items()], F.lit(0)) if size else F.lit(0)
-    mark = F.pmod(F.xxhash64("doc_id", "text", F.lit(11)), F.lit(grain))  # by row: copies of one text are drawn apart
-    picked = train.where(mark < share).mapInArrow(_features(idf), "lang string, at binary, x binary").limit(2 * FIT_ROWS).collect()
+    each = max(LEAST_EACH, FIT_ROWS / max(1, len(names)))
+    shares = train.sparkSession.createDataFrame([(k, share_of(each, n)) for k, n in size.items()], "lang string, __share long")
+    mark = F.shiftrightunsigned(F.xxhash64("doc_id", "text", F.lit(11)), 64 - GRAIN_BITS)  # by row: copies of one text are drawn apart
+    picked = train.join(shares, "lang").where(mark < F.col("__share")).select("text", "lang")  # Spark broadcasts a table of this size by its own check
+    picked = picked.mapInArrow(_features(idf), "lang string, at binary, x binary").collect()  # about FIT_ROWS rows
     data = [
         (np.append(np.frombuffer(r["at"], "<i4"), BUCKETS), np.append(np.frombuffer(r["x"], "<f4"), 1.0).astype(float), names.index(r["lang"]))
         for r in sorted(picked, key=lambda r: (r["lang"], bytes(r["at"]), bytes(r["x"])))
