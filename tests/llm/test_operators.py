@@ -67,6 +67,29 @@ def test_language(spark, odd, sf):
     assert held.where("lang = lang_pred").count() >= 0.95 * held.count()
 
 
+def test_every_language_is_learnt_however_large_or_many(spark, monkeypatch):
+    assert all(langid.share_of(20, n) / 2**langid.GRAIN_BITS == pytest.approx(20 / n, rel=1e-6) for n in (10**9, 10**12, 10**15)) and langid.share_of(20, 5) == 2**langid.GRAIN_BITS
+    alphabet = "abcdefghijklmnopqrstuvwxyz"
+    rng = random.Random(2)
+    docs = []
+    for k in range(300):  # more languages than any fixed number of classes would hold; each has letters of its own
+        own = [chr(0x4E00 + 8 * k + j) for j in range(8)]
+        docs += [(1000 * k + i, " ".join("".join(rng.choice(own) for _ in range(3)) for _ in range(6)), f"l{k}") for i in range(8)]
+    docs += [(10**6 + i, " ".join("".join(rng.choice(alphabet) for _ in range(4)) for _ in range(6)), "big") for i in range(3000)]
+    monkeypatch.setattr(langid, "FIT_ROWS", 100)
+    monkeypatch.setattr(langid, "BUCKETS", 1 << 14)
+    df = spark.createDataFrame(docs, "doc_id long, text string, lang string")
+    model = langid.fit(langid.training_rows(df))
+    assert len(model.langs) == 301
+    lang, _ = model.predict([t for _, t, _ in docs])
+    assert sum(a == b for a, (_, _, b) in zip(lang, docs)) > 0.95 * len(docs)
+
+
+def test_long_texts_and_equal_scores():
+    m = langid.Model(["a", "b"], np.ones(langid.BUCKETS), np.zeros((langid.BUCKETS + 1, 2)), 1.0)
+    assert m.predict(["word " * 400_000, "x"]) == (["a", "a"], [0.5, 0.5])  # of equally likely languages the first by name
+
+
 def test_prediction_does_not_depend_on_neighbours():
     rng = np.random.default_rng(0)
     m = langid.Model(["a", "b"], np.ones(langid.BUCKETS), rng.normal(size=(langid.BUCKETS + 1, 2)), 1.0)
@@ -325,6 +348,68 @@ def test_main_text(spark):
     assert html.region([1.0, -3.0, 2.0, -1.0, 2.0, -5.0, 3.0]) == (2, 5) and html.region([-1.0]) == (0, 0)
 
 
+def evidence(pages):
+    """Weights as ``html.weights`` gives them, of pages in memory."""
+    import pyarrow as pa
+
+    out = {}
+    for b in html._evidence(iter([pa.RecordBatch.from_pydict({"html": pages})])):
+        for r in b.to_pylist():
+            odds = max(-4.0, min(4.0, float(np.log((r["inside"] + 1) / (r["outside"] + 1)))))
+            out[r["key"]] = min(-0.1, -1 + odds / 4) if r["key"][0] == "<" else odds if r["key"].startswith("mark:") else odds / 2
+    return out
+
+
+def test_articles_without_marks_are_found_by_the_scores(sf):
+    import pyarrow.parquet as pq
+
+    pages = [p for p in pq.read_table(f"{sf}/pages.parquet").column("html").to_pylist() if p and "<article" in p]
+    w = evidence(pages[: len(pages) // 2])
+    same = hits = said = true = 0
+    held = pages[len(pages) // 2 :]
+    for p in held:
+        want, got = html.main_text(p, w), html.main_text(p.replace("<article", "<div").replace("</article", "</div"), w)
+        a, b = Counter(want.split()), Counter(got.split())
+        same, hits, said, true = same + (want == got), hits + (a & b).total(), said + b.total(), true + a.total()
+    assert held and 2 * hits / (said + true) > 0.98 and same > 0.9 * len(held)
+
+
+@pytest.mark.parametrize("pattern", ["<script ", "<a ", "<div>", "<p>", '<a "', "<b title='", "<!--", "</x", '<a href="x>', "<article>", "<table><tr><td>", "</div><div>", '<div class="ad">', "<a '\">", "&", "x<y "])
+def test_a_long_broken_page_is_read_in_linear_time(pattern):
+    import time
+
+    took = []
+    for n in (250_000, 1_000_000):
+        t = time.process_time()
+        html.main_text((pattern * (n // len(pattern) + 1))[:n], {})
+        took.append(time.process_time() - t)
+    assert took[1] < 10 and took[1] < 10 * took[0] + 1
+
+
+def test_no_single_class_hides_what_outweighs_it():
+    assert html.main_text('<div class="article side">one two three four five</div>', {}) == "one two three four five"
+    assert html.main_text('<div class="social">one two three four five</div>', {}) == "one two three four five"
+    assert html.main_text("<article><p>Some words and <math><mi>x</mi> = 2</math> here</p></article>", {"<math": -0.1, "</math": -0.1, "<mi": -0.1, "</mi": -0.1}) == "Some words and x = 2 here"
+    comments = '<section id="comments"><article class="comment"><p>I like this very much</p></article></section>'
+    assert html.main_text(f"<article><p>{'The text. ' * 30}</p></article>{comments}", {}) == ("The text. " * 30).strip()
+
+
+def test_region_is_the_best_of_all_stretches():
+    rng = random.Random(11)
+    for _ in range(200):
+        s = [float(rng.randint(-4, 4)) for _ in range(rng.randint(0, 14))]
+        lo, hi = html.region(s)
+        assert sum(s[lo:hi]) == max([0.0, *(sum(s[i:j]) for i in range(len(s)) for j in range(i + 1, len(s) + 1))])
+
+
+def test_pages_that_repeat_or_lack_ids(spark):
+    ship(spark)
+    rows = [(1, "u", PAGE, "a", 5), (1, "u", PAGE, "a", 5), (None, None, PAGE, None, None), (2, "u", "<p>" + "word " * 60_000, "b", 1)]
+    got = html.extract(spark.createDataFrame(rows, "page_id long, url string, html string, text string, n_chars int")).collect()
+    assert len(got) == 4 and len({r["text"] for r in got if r["page_id"] != 2}) == 1
+    assert [r["n_chars"] for r in got if r["page_id"] == 2] == [5 * 60_000 - 1]
+
+
 # 8
 
 def brute_removal(docs, depth=100):
