@@ -9,9 +9,7 @@ from __future__ import annotations
 
 import atexit
 import functools
-import gc
 import tempfile
-import time
 import uuid
 from collections.abc import Iterable, Iterator
 
@@ -32,37 +30,55 @@ def shared_dir(spark: SparkSession) -> str:
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _OWN_DIR:
         _OWN_DIR.append(tempfile.mkdtemp(prefix="mgsketch_"))
     return "file://" + _OWN_DIR[0]
 
 
+#: A step's shuffle files go as soon as its result is written.
+_CLEAN_UP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def written(df: DataFrame, *partition_by: str) -> DataFrame:
-    """``df`` written to the shared folder and read again; the files go when the process ends."""
+    """``df`` written to the shared folder and read again; its shuffle files go at once, the table by ``discard`` or when the process ends."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/mgsketch-{uuid.uuid4().hex}"
     _WRITTEN.append((spark, path))
-    df.write.parquet(path, partitionBy=list(partition_by) or None)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def release(spark: SparkSession) -> None:
-    """Lets Spark delete the shuffle files of steps whose results are written.
-
-    The first collection frees the plans, the second what only they referred to; deletion then runs beside the next step.
-    """
-    for _ in range(2):
-        gc.collect()
-        spark._jvm.System.gc()
-        time.sleep(0.4)
+    before = spark.conf.get(_CLEAN_UP, None)
+    spark.conf.set(_CLEAN_UP, "true")
+    try:
+        df.write.parquet(path, partitionBy=list(partition_by) or None)
+    finally:
+        if before is None:
+            spark.conf.unset(_CLEAN_UP)
+        else:
+            spark.conf.set(_CLEAN_UP, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._mgsketch_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes tables of ``written`` that no plan will read again."""
+    for t in tables:
+        entry = (t.sparkSession, t._mgsketch_path)
+        if entry in _WRITTEN:
+            _WRITTEN.remove(entry)
+            _delete(*entry)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
 @atexit.register
 def _clean() -> None:
     for spark, path in _WRITTEN:
         try:
-            target = spark._jvm.org.apache.hadoop.fs.Path(path)
-            target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+            _delete(spark, path)
         except Exception:  # noqa: BLE001  the session has ended; the folder belongs to it
             return
 

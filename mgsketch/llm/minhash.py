@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import U64, chunked, mix, release, table, tidied, word_hashes, written
+from .common import U64, chunked, discard, mix, table, tidied, word_hashes, written
 
 BANDS, ROWS, BITS = 24, 5, 4
 PER_WORD = 64 // BITS
@@ -224,7 +224,6 @@ def near_duplicates(
     sets = written(
         texts.mapInArrow(set_batches(width), "rep long, grams array<long>").groupBy("rep").agg(F.first("grams").alias("grams"))
     )
-    release(docs.sparkSession)
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         """Those of ``pairs`` (a, b) that hold on full sets."""

@@ -1,20 +1,23 @@
 """Removal of repeated byte strings by bucket-pointer refinement of suffixes.
 
-Suffixes that share their first q bytes form a bucket. A bucket is refined by sorting it on the bucket
-identifiers found at later offsets, and what a refinement yields serves as identifier in the next: ``suffix_array``
-does so for one text. Removal does not. Its identifiers are fingerprints made afresh for each step, so an identifier at a later offset
-is read from the same document and no suffix has to fetch another machine's rank; only equality within a bucket matters for removal.
+Suffixes that share their first q bytes form a bucket, numbered by its first suffix. A bucket is refined by sorting it on identifiers
+found at later offsets, and the number that one step leaves is the pointer that the next step reads at an offset: ``suffix_array`` does
+so until all suffixes of one text are in order, removal until strings of ``depth`` bytes are told apart.
 
 Not every suffix has to be sorted. In each string of ``depth`` bytes the q-gram of least fingerprint is chosen, which depends
 on the string alone: equal strings choose it at the same place. Chosen suffixes (about one in 26 for depth 100, q 50) are the
-initial buckets. They are refined by the identifier of everything that a string of ``depth`` bytes through the q-gram can touch:
-
-* equal context as an earlier suffix: all of it is repeated;
-* a bucket that holds several contexts is open: each context's first suffix lists its strings, and these are refined
-  from (identifier of the first half, identifier at the offset of the second half), smallest position first.
-
-A string's earliest place is always the first suffix of its context, so both steps together are exact. Within a task,
-equal contexts are resolved before the shuffle, so a passage in a third of all documents costs one row per block of suffixes.
+initial buckets. Two steps refine them:
+
+1. Suffixes are sorted on (q-gram, everything that a string of ``depth`` bytes through the q-gram can touch). Equal context as an
+   earlier suffix: all of it is repeated, and the suffix is done. A bucket in which several contexts are left stays open; it gets the number of its
+   first suffix, which goes back to the documents.
+2. Each string that chose an open suffix is sorted on (bucket number at the offset of that suffix, offset, the string's bytes before and behind the q-gram). Of equal
+   ones the first stays.
+
+A string's earliest place is always the first suffix of its context, so both steps together are exact. Identifiers of bytes are fingerprints, so that
+those at later offsets are read from the same document. Rows are dealt by all that they are sorted on, never by a bucket
+alone: a line that stands in a third of all documents, each time in another context, spreads over all tasks, and a bucket is opened by a count that is
+aggregated before it is shuffled. Within a task, equal contexts are resolved before the shuffle, so a repeated passage costs one row per block of suffixes.
 """
 
 from __future__ import annotations
@@ -27,13 +30,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import CHUNK_BYTES, U64, Rolling, mix, n_shuffle, release, table, tidied, written
+from .common import CHUNK_BYTES, U64, Rolling, discard, mix, n_shuffle, table, tidied, written
 
 DEPTH, Q = 100, 50
 #: Suffixes that a task gathers before it resolves equal ones among them.
 BLOCK = 1 << 17
 _ROWS = "h long, ctx long, doc long, at long, ext int"
-_MARKS = "doc long, code long, open boolean"
+_MARKS = "doc long, code long, h long, first boolean"
 
 
 def suffix_array(data: bytes, q: int = 2) -> np.ndarray:
@@ -170,34 +173,40 @@ def chosen(depth: int, q: int):
 
 
 def strings(depth: int, q: int):
-    """Strings of ``depth`` bytes that chose an open suffix, named by the identifiers of their halves.
+    """Strings of ``depth`` bytes that chose an open suffix, named by that suffix's bucket number and offset and by their other bytes.
 
     Equal strings choose the suffix at the same place. Where a repeat is not known yet, both suffixes are the first of their contexts and their
     bucket holds both contexts, so both are open; a string that chose a suffix that is not open has nothing left to find.
     """
-    half = depth // 2
 
     @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
         for b in batches:
-            places = b.column("places").to_pylist()
+            places = b.column("places")
+            cut = places.offsets.to_numpy() - places.offsets[0].as_py()
+            flat = places.flatten()
+            at, number = (flat.field(i).to_numpy(zero_copy_only=False) for i in (0, 1))
             for data, ends, ids, rows in _documents(b):
                 begins = np.concatenate(([0], ends[:-1]))
                 if (found := anchors(data, ends, depth, q)) is None:
                     continue
                 roll = Rolling(data)
-                is_open = np.zeros(len(data) + 1, dtype=bool)
-                is_open[np.concatenate([begins[k] + np.array(places[i], dtype=np.int64) for k, i in enumerate(rows)])] = True
+                pointer = np.full(len(data) + 1, -1, dtype=np.int64)  # into the bucket numbers
+                for k, i in enumerate(rows):
+                    pointer[begins[k] + at[cut[i] : cut[i + 1]]] = np.arange(cut[i], cut[i + 1])
                 least = _slide((found[5].astype(U64) << U64(32)) | np.arange(len(found[5]), dtype=U64), depth - q + 1, np.minimum)
-                chose_open = is_open[(least & U64(0xFFFFFFFF)).astype(np.int64)]
+                chose = (least & U64(0xFFFFFFFF)).astype(np.int64)
                 for k, i in enumerate(rows):
-                    p = np.flatnonzero(chose_open[begins[k] : max(begins[k], ends[k] - depth + 1)])
+                    p = np.flatnonzero(pointer[chose[begins[k] : max(begins[k], ends[k] - depth + 1)]] >= 0)
                     if not len(p):
                         continue
                     s = p + begins[k]
+                    a = chose[s]
+                    bucket = mix(number[pointer[a]].astype(U64) + (a - s).astype(U64) * U64(0x9FB21C651E98DF25))
+                    rest = mix(roll.slices(s, a) * U64(0xC2B2AE3D27D4EB4F) + roll.slices(a + q, s + depth))
                     zero = np.zeros(len(p), dtype=np.int64)
-                    held.append((roll.slices(s, s + half), roll.slices(s + half, s + depth), zero + ids[k], p, zero, zero + depth))
+                    held.append((bucket, rest, zero + ids[k], p, zero, zero + depth))
                     size += len(p)
                     if size >= BLOCK:
                         yield _resolved(held)
@@ -208,72 +217,58 @@ def strings(depth: int, q: int):
     return run
 
 
-def refined(with_open: bool):
-    """Rows sorted by (h, ctx, doc, at) to marks: spans that repeat an earlier one and, if asked, open suffixes.
+@tidied
+def refined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by (h, ctx, doc, at) to marks: spans that repeat an earlier one, and the place of each context's first suffix.
 
-    Streams in constant space: of the current bucket only its first context's first row is held.
+    Streams in constant space: only the current context's first row is held.
     """
-
-    @tidied
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last = None  # h, ctx, doc, at: of the current context, its first row
-        pending = None  # doc, at of the first context of a bucket with no second context so far
-        for b in batches:
-            h, ctx, doc, at, ext = (b.column(c).to_numpy(zero_copy_only=False) for c in ("h", "ctx", "doc", "at", "ext"))
-            known = ext < 0
-            wide = np.abs(ext.astype(np.int64))
-            span = lambda m: ((at[m] - wide[m] // 256) << 9) | (wide[m] // 256 + wide[m] % 256)
-            out_doc, out_code, out_open = [doc[known]], [span(known)], [np.zeros(int(known.sum()), dtype=bool)]
-            rest = np.flatnonzero(~known)
-            if len(rest):
-                hh, cc, dd, aa = h[rest], ctx[rest], doc[rest], at[rest]
-                new_h, new_c = np.ones(len(rest), dtype=bool), np.ones(len(rest), dtype=bool)
-                new_h[1:] = hh[1:] != hh[:-1]
-                new_c[1:] = new_h[1:] | (cc[1:] != cc[:-1])
-                new_h[0] = last is None or hh[0] != last[0]
-                new_c[0] = new_h[0] or cc[0] != last[1]
-                starts = np.flatnonzero(new_c)
-                cls = np.cumsum(new_c)
-                first_doc = np.concatenate(([last[2] if last else 0], dd[starts]))[cls]
-                first_at = np.concatenate(([last[3] if last else 0], aa[starts]))[cls]
-                m = rest[(dd != first_doc) | (aa != first_at)]
-                out_doc.append(doc[m]); out_code.append(span(m)); out_open.append(np.zeros(len(m), dtype=bool))  # noqa: E702
-                if with_open:
-                    group = np.cumsum(new_h)
-                    per = np.bincount(group[starts], minlength=group[-1] + 1)
-                    opened = starts[(per[group[starts]] > 1) | (group[starts] == 0)]
-                    o_doc, o_at = dd[opened], aa[opened]
-                    if pending is not None and per[0] > 0:
-                        o_doc, o_at = np.append(o_doc, pending[0]), np.append(o_at, pending[1])
-                        pending = None
-                    if group[-1] > 0:
-                        s = starts[group[starts] == group[-1]]
-                        pending = (dd[s[0]], aa[s[0]]) if len(s) == 1 else None
-                    out_doc.append(o_doc); out_code.append(o_at); out_open.append(np.ones(len(o_doc), dtype=bool))  # noqa: E702
-                last = (hh[-1], cc[-1], first_doc[-1], first_at[-1])
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(np.concatenate(c)) for c in (out_doc, out_code, out_open)], names=["doc", "code", "open"]
-            )
-
-    return run
+    last = None  # h, ctx, doc, at: of the current context, its first row
+    for b in batches:
+        h, ctx, doc, at, ext = (b.column(c).to_numpy(zero_copy_only=False) for c in ("h", "ctx", "doc", "at", "ext"))
+        known = ext < 0
+        wide = np.abs(ext.astype(np.int64))
+        rest = np.flatnonzero(~known)
+        first = np.zeros(len(h), dtype=bool)
+        repeat = known.copy()
+        if len(rest):
+            hh, cc, dd, aa = h[rest], ctx[rest], doc[rest], at[rest]
+            fresh = np.ones(len(rest), dtype=bool)
+            fresh[1:] = (hh[1:] != hh[:-1]) | (cc[1:] != cc[:-1])
+            fresh[0] = last is None or (hh[0], cc[0]) != last[:2]
+            starts = np.flatnonzero(fresh)
+            of = np.cumsum(fresh)
+            first_doc = np.concatenate(([last[2] if last else 0], dd[starts]))[of]
+            first_at = np.concatenate(([last[3] if last else 0], aa[starts]))[of]
+            first[rest[starts]] = True
+            repeat[rest] = (dd != first_doc) | (aa != first_at)
+            last = (hh[-1], cc[-1], first_doc[-1], first_at[-1])
+        keep = first | repeat  # the rest repeats a row of the same place
+        span = ((at - wide // 256) << 9) | (wide // 256 + wide % 256)
+        yield pa.RecordBatch.from_arrays(
+            [pa.array(doc[keep]), pa.array(np.where(first, at, span)[keep]), pa.array(np.where(first, h, 0)[keep]), pa.array(first[keep])], names=["doc", "code", "h", "first"]
+        )
 
 
 def repeated_spans(docs: DataFrame, depth: int = DEPTH, q: int = Q) -> DataFrame:
     """(doc_id, spans) for documents with repeats; a span is start * 512 + length, spans may overlap."""
     parts = n_shuffle(docs.sparkSession)
 
-    def refine(rows: DataFrame, with_open: bool) -> DataFrame:
-        dealt = rows.repartition(parts, "h").sortWithinPartitions("h", "ctx", "doc", "at")
-        return written(dealt.mapInArrow(refined(with_open), _MARKS))
+    def refine(rows: DataFrame) -> DataFrame:
+        dealt = rows.repartition(parts, "h", "ctx").sortWithinPartitions("h", "ctx", "doc", "at")
+        return dealt.mapInArrow(refined, _MARKS)
 
     docs = docs.select("doc_id", "text")
-    marks = refine(docs.mapInArrow(chosen(depth, q), _ROWS), True)
-    release(docs.sparkSession)
-    places = marks.where("open").groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list("code").alias("places"))
-    opened = docs.join(places.hint("shuffle_hash"), "doc_id")
-    more = refine(opened.mapInArrow(strings(depth, q), _ROWS), False)
-    release(docs.sparkSession)
-    spans = marks.where("not open").select("doc", "code").union(more.select("doc", "code"))
+    marks = written(refine(docs.mapInArrow(chosen(depth, q), _ROWS)))
+    firsts = marks.where("first")
+    slot = F.min(F.struct("doc", "code")).alias("slot")
+    buckets = firsts.groupBy("h").agg(F.count("*").alias("n"), slot).where("n > 1").select("h", F.xxhash64("slot.doc", "slot.code").alias("bucket"))
+    # a bucket with very many contexts is one key of this join; Spark splits it where it is large (skew join)
+    opened = firsts.join(buckets, "h").groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list(F.struct("code", "bucket")).alias("places"))
+    opened = written(opened)
+    more = written(refine(docs.join(opened.hint("shuffle_hash"), "doc_id").mapInArrow(strings(depth, q), _ROWS)).where("not first").select("doc", "code"))
+    discard(opened)
+    spans = marks.where("not first").select("doc", "code").union(more)
     return spans.groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list("code").alias("spans"))
 
 

@@ -440,6 +440,21 @@ def test_repeated_strings(odd, spark):
     assert {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in got} == brute_removal(made)
 
 
+def test_a_line_in_many_documents_spreads_over_tasks(spark, tmp_path):
+    ship(spark)
+    rng = random.Random(12)
+    noise = lambda n: "".join(rng.choice("abcdefghijklmnop ") for _ in range(n))
+    line = "this line of sixty-two bytes stands in every document we have."
+    docs = [(i, f"{noise(150)}{line}{noise(150)}") for i in range(600)]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(4)
+    rows = df.mapInArrow(suffix.chosen(100, 50), suffix._ROWS)
+    assert rows.groupBy("h").count().agg(F.max("count")).first()[0] > 100  # one bucket, all its contexts unlike
+    per_task = [r["count"] for r in rows.repartition(8, "h", "ctx").groupBy(F.spark_partition_id()).count().collect()]
+    assert max(per_task) < 2 * sum(per_task) / 8
+    got = suffix.removal_digests(df).collect()
+    assert {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in got} == brute_removal(docs)
+
+
 def test_refinement_across_batches():
     """The streamed refinement gives the same marks however its rows are cut into batches."""
     import pyarrow as pa
@@ -452,7 +467,7 @@ def test_refinement_across_batches():
         for i in range(0, len(rows), size):
             h, c, d, a = zip(*rows[i : i + size])
             batches.append(pa.RecordBatch.from_arrays([*(pa.array(x, type=pa.int64()) for x in (h, c, d, a)), pa.array([100] * len(h), type=pa.int32())], names=["h", "ctx", "doc", "at", "ext"]))
-        return sorted((r["doc"], r["code"], r["open"]) for b in suffix.refined(True)(iter(batches)) for r in b.to_pylist())
+        return sorted((r["doc"], r["code"], r["h"], r["first"]) for b in suffix.refined(iter(batches)) for r in b.to_pylist())
 
     assert marks(1) == marks(7) == marks(1000)
 
