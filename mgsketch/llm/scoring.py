@@ -20,10 +20,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import n_shuffle, release, table, tidied, words_of, written
+from .common import n_shuffle, table, tidied, words_of, written
 
-#: Words that travel with the tasks; distinct words that a task counts before it hands them on.
-FREQUENT, HELD = 65_536, 300_000
+#: Words that travel with the tasks, the bytes of the longest of them, distinct words that a task counts before it hands them on.
+FREQUENT, FREQUENT_BYTES, HELD = 65_536, 64, 300_000
 ADD = 0.1
 SMOOTH = 0.01
 
@@ -145,7 +145,7 @@ def _score_words(model):
 def _score_texts(frequent):
     """One row per text for what is settled here, and one per text and rarer word (whose own row has no figures).
 
-    A text's number is only used within this one evaluation of the plan. A settled row's word is a space and its number: no word has a space, so it meets nothing in the join and lands anywhere.
+    A row is named by its id and a hash of its text. A settled row's word is a space and that name: no word has a space, so it meets nothing in the join and lands anywhere.
     """
 
     @tidied
@@ -153,7 +153,7 @@ def _score_texts(frequent):
         known = frequent.value
         for b in batches:
             cols: tuple[list, ...] = ([], [], [], [], [], [], [], [], [])
-            for uid, t, doc, held in zip(*(b.column(c).to_pylist() for c in ("uid", "text", "doc_id", "held_out")), strict=True):
+            for uid, t, doc, held in zip(*(b.column(c).to_pylist() for c in ("mark", "text", "doc_id", "held_out")), strict=True):
                 counts = Counter(words_of(t))
                 n = n_known = 0
                 base = score = 0.0
@@ -168,7 +168,7 @@ def _score_texts(frequent):
                         rare.append(w)
                         times.append(k)
                 m = len(rare)
-                own = ([uid] * (m + 1), [b" %d" % uid, *rare], [0, *times], [n, *[0] * m], [n_known, *[0] * m], [base, *[0.0] * m], [score, *[0.0] * m], [doc, *[None] * m], [held, *[None] * m])
+                own = ([uid] * (m + 1), [f" {doc} {uid}".encode(), *rare], [0, *times], [n, *[0] * m], [n_known, *[0] * m], [base, *[0.0] * m], [score, *[0.0] * m], [doc] * (m + 1), [held, *[None] * m])
                 for c, v in zip(cols, own, strict=True):
                     c += v
                 if len(cols[0]) > 200_000:
@@ -184,7 +184,7 @@ def _score_texts(frequent):
 def _rows(cols) -> pa.RecordBatch:
     kinds = (pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64(), pa.bool_())
     return pa.RecordBatch.from_arrays(
-        [pa.array(c, type=k) for c, k in zip(cols, kinds, strict=True)], names=["uid", "word", "k", "n", "n_known", "base", "score", "doc_id", "held_out"]
+        [pa.array(c, type=k) for c, k in zip(cols, kinds, strict=True)], names=["mark", "word", "k", "n", "n_known", "base", "score", "doc_id", "held_out"]
     )
 
 
@@ -201,7 +201,6 @@ def score(docs: DataFrame, name: str = "piece_bpe_32k.model", folds: int = 10) -
 
     words = rows.select("text", "learn").mapInArrow(_count_words, "word binary, c long, other long")
     words = written(words.groupBy("word").agg(F.sum("c").alias("c"), F.sum("other").alias("other")))
-    release(spark)
     ends = rows.where("learn").count()
     total = words.agg(F.sum("c").alias("n"), F.count_if(F.col("c") > 0).alias("v")).first()
     n, v = (total["n"] or 0) + ends, (total["v"] or 0) + (1 if ends else 0)
@@ -210,20 +209,20 @@ def score(docs: DataFrame, name: str = "piece_bpe_32k.model", folds: int = 10) -
     model = lattice(name, counts, ends)
     shared = spark.sparkContext.broadcast(model)
     below = math.log10(n + ADD * (v + 1))
-    top = words.withColumn("all", F.col("c") + F.col("other")).orderBy(F.desc("all"), "word").limit(FREQUENT).select("word", "c").collect()
+    top = words.withColumn("all", F.col("c") + F.col("other")).where(F.octet_length("word") <= FREQUENT_BYTES).orderBy(F.desc("all"), "word").limit(FREQUENT).select("word", "c").collect()
     frequent = spark.sparkContext.broadcast(
         {bytes(r["word"]): (math.log10(r["c"] + ADD) - below, model.log10(bytes(r["word"])), r["c"] > 0) for r in top}
     )
 
-    rows = rows.withColumn("uid", F.monotonically_increasing_id())
-    pieces_of = rows.select("uid", "doc_id", "held_out", "text").mapInArrow(
-        _score_texts(frequent), "uid long, word binary, k long, n long, n_known long, base double, score double, doc_id long, held_out boolean"
+    rows = rows.withColumn("mark", F.xxhash64("text"))
+    pieces_of = rows.select("mark", "doc_id", "held_out", "text").mapInArrow(
+        _score_texts(frequent), "mark long, word binary, k long, n long, n_known long, base double, score double, doc_id long, held_out boolean"
     )
     scored = words.select("word", "c").mapInArrow(_score_words(shared), "word binary, c long, logp double")
     met = pieces_of.join(scored.hint("merge"), "word", "left")
     c = F.coalesce("c", F.lit(0))
-    sums = met.groupBy("uid").agg(
-        F.max("doc_id").alias("doc_id"),
+    sums = met.groupBy("doc_id", "mark").agg(
+        F.count("held_out").alias("copies"),  # rows that repeat an id and its text
         F.max("held_out").alias("held_out"),
         F.sum("n").alias("n"),
         F.sum(F.col("n_known") + F.when(c > 0, F.col("k")).otherwise(0)).alias("n_known"),
@@ -231,14 +230,16 @@ def score(docs: DataFrame, name: str = "piece_bpe_32k.model", folds: int = 10) -
         F.sum(F.col("score") + F.when(F.col("k") > 0, F.col("k") * F.col("logp")).otherwise(0.0)).alias("score"),
     )
     end_base = math.log10(ends + ADD) - below
-    return sums.select(
-        "doc_id", "held_out",
-        (F.col("n") + 1).alias("n_tokens"),
-        (F.col("n_known") + (1 if ends else 0)).alias("n_known"),
+    each = lambda x: F.col(x) / F.col("copies")
+    one = sums.select(
+        "doc_id", "held_out", "copies",
+        (each("n").cast("long") + 1).alias("n_tokens"),
+        (each("n_known").cast("long") + (1 if ends else 0)).alias("n_known"),
         F.lit(n).cast("long").alias("train_tokens"),
-        (F.col("base") + end_base).alias("base_score"),
-        (F.col("score") + model.end).alias("score"),
+        (each("base") + end_base).alias("base_score"),
+        (each("score") + model.end).alias("score"),
     )
+    return one.select("*", F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("copy")).drop("copies", "copy")
 
 
 def op3_lattice_scoring(spark, sf_dir: str) -> DataFrame:

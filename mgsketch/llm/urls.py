@@ -11,12 +11,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import table, tidied, written
 
 #: The rules of the query, as (host, path prefix, verdict).
 RULES = (("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow"))
-#: Labelled URLs that the trees are fitted on, at most about so many.
+#: Labelled URLs that the trees are fitted on, at most about so many; suffixes that are a group of their own, groups that share the others; cuts of a suffix with very many pages.
 FIT_ROWS = 20_000
+OWN_GROUPS, OTHER_GROUPS, SALTS = 8, 2, 16
 FEATURES = (
     "length", "host length", "host labels", "depth", "path length", "digit ratio", "host digits", "entropy", "host entropy",
     "parameters", "hyphens", "longest label", "suffix share", "suffix mean length",
@@ -136,10 +137,14 @@ class Boosted:
 
 
 def _verdicts(shared, keep):
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             x = features(*[b.column(c).to_pylist() for c in ("url", "host", "path")], b.column("share").to_numpy(), b.column("mean_length").to_numpy())
-            p = shared.value.probability(x) if b.num_rows else np.zeros(0)
+            group = b.column("fold").to_numpy()
+            p = np.zeros(b.num_rows)
+            for g in np.unique(group):
+                p[group == g] = shared.value[int(g)].probability(x[group == g])
             yield pa.RecordBatch.from_arrays([*[b.column(c) for c in keep], pa.array(p)], names=[*keep, "p_block"])
 
     return run
@@ -148,31 +153,47 @@ def _verdicts(shared, keep):
 def judge(pages: DataFrame, rules: Sequence[tuple[str, str, str]] = RULES, fit_rows: int = FIT_ROWS) -> DataFrame:
     """page_id, host, path, rule, verdict, p_block for each row of ``pages`` (page_id, url).
 
-    URLs that a rule decides are the labelled ones: their features and verdicts train the trees (on a bounded sample), which judge the others. Suffix
-    statistics (share of all pages, mean length of URL) are taken over all rows. Without labelled URLs everything else is allowed; with
-    labels of one kind the trees give that kind's rate. A null url, or one without ``://``, has empty host and path. Ties of rules cannot arise: two that fit a
-    URL and are equally long are the same rule. Extra columns of ``pages`` are not read.
+    URLs that a rule decides are the labelled ones: their features and verdicts train the trees (on a bounded sample), which judge the others. A rule names
+    hosts, so a suffix's own labels would only teach its name: the trees that judge a URL are fitted on the labels of other suffixes. The OWN_GROUPS suffixes
+    with most labels are a group each, all others are dealt into OTHER_GROUPS groups, and a group is judged by what the others teach. Suffix
+    statistics (share of all pages, mean length of URL) are taken over all rows. Without labelled URLs in other groups everything else is allowed; with
+    labels of one kind the trees give that kind's rate. ``p_block`` of a labelled URL is a held-out prediction, too.
+
+    A null url, or one without ``://``, has empty host and path; rows that repeat and null ids are judged like any other. Of rules that fit a URL and are equally long, the one
+    whose (host, path) comes last by code points holds. Extra columns of ``pages`` are not read.
     """
+    spark = pages.sparkSession
     host, path = host_of(F.col("url")), path_of(F.col("url"))
-    rows = pages.select("page_id", "url", host.alias("host"), path.alias("path")).withColumn("suffix", F.substring_index("host", ".", -1))
-    stats = rows.groupBy("suffix").agg(F.count("*").alias("n"), F.avg(F.length(F.coalesce("url", F.lit("")))).alias("mean_length"))
-    total = pages.count()
     rule, verdict = rule_of(F.col("host"), F.col("path"), rules)
-    rows = rows.join(stats, "suffix").select(
-        "page_id", "url", "host", "path", rule.alias("rule"), verdict.alias("ruled"), (F.col("n") / max(1, total)).alias("share"), "mean_length"
-    )
-    decided = rows.where("ruled is not null")
-    grain = 1 << 20
-    share = min(grain, int(fit_rows * grain / max(1, decided.count())) + 1)
-    sample = decided.where(F.pmod(F.xxhash64("page_id", "url", F.lit(5)), F.lit(grain)) < share).limit(2 * fit_rows).toArrow()
+    rows = pages.select("page_id", "url", host.alias("host"), path.alias("path")).withColumn("suffix", F.substring_index("host", ".", -1))
+    rows = rows.select("*", rule.alias("rule"), verdict.alias("ruled"))
+    stats = written(rows.groupBy("suffix").agg(
+        F.count("*").alias("n"), F.count("ruled").alias("labelled"), F.avg(F.length(F.coalesce("url", F.lit("")))).alias("mean_length")
+    ))
+    total = stats.agg(F.sum("n").alias("n"), F.sum("labelled").alias("labelled")).first()
+    first = [r["suffix"] for r in stats.where("labelled > 0").orderBy(F.desc("labelled"), "suffix").limit(OWN_GROUPS).collect()]
+    fold = F.lit(OWN_GROUPS) + F.pmod(F.xxhash64("suffix"), F.lit(OTHER_GROUPS))
+    for i, s in enumerate(first):
+        fold = F.when(F.col("suffix") == s, i).otherwise(fold)
+    # a written table's size is known, so Spark sends it along where it is small; beyond that the cuts spread a suffix with most of the pages
+    facts = stats.select("suffix", (F.col("n") / max(1, total["n"] or 0)).alias("share"), "mean_length", fold.cast("int").alias("fold"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("cut"))
+    rows = rows.withColumn("cut", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(facts, ["suffix", "cut"]).drop("suffix", "cut")
+    share = max(1, int(min(1.0, fit_rows / max(1, total["labelled"] or 0)) * (1 << 60)))
+    sample = rows.where("ruled is not null").where(F.shiftrightunsigned(F.xxhash64("page_id", "url", F.lit(5)), 4) < share).toArrow()  # about fit_rows rows
     sample = sample.sort_by([("url", "ascending"), ("page_id", "ascending")])
-    model = Boosted()
-    if sample.num_rows:
-        x = features(*[sample.column(c).to_pylist() for c in ("url", "host", "path")], sample.column("share").to_numpy(), sample.column("mean_length").to_numpy())
-        model.fit(x, np.array([v == "block" for v in sample.column("ruled").to_pylist()], dtype=float))
-    else:
-        model.start = -20.0
-    shared = pages.sparkSession.sparkContext.broadcast(model)
+    x = features(*[sample.column(c).to_pylist() for c in ("url", "host", "path")], sample.column("share").to_numpy(), sample.column("mean_length").to_numpy())
+    y, group = np.array([v == "block" for v in sample.column("ruled").to_pylist()], dtype=float), sample.column("fold").to_numpy()
+    models = []
+    for g in range(OWN_GROUPS + OTHER_GROUPS):
+        taught = group != g
+        model = Boosted()
+        if taught.any():
+            same = next((i for i in range(g) if (taught == (group != i)).all()), None)
+            model = models[same] if same is not None else model.fit(x[taught], y[taught])
+        else:
+            model.start = -20.0
+        models.append(model)
+    shared = spark.sparkContext.broadcast(models)
     judged = rows.mapInArrow(_verdicts(shared, ["page_id", "host", "path", "rule", "ruled"]), "page_id long, host string, path string, rule string, ruled string, p_block double")
     own = F.when(F.col("p_block") > 0.5, "block").otherwise("allow")
     return judged.select("page_id", "host", "path", "rule", F.coalesce("ruled", own).alias("verdict"), "p_block")

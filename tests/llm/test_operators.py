@@ -177,6 +177,35 @@ def test_lattice_scores(odd):
     assert scoring.score(empty(odd)).count() == 0
 
 
+def test_scores_of_texts_by_brute_force(odd):
+    """The operator's score is the sum over the words of the log of the sum over all their segmentations, with the pieces' probabilities from their use in the training words."""
+    docs = pairs(odd)
+    learn = [t for i, t in docs if i is not None and zlib.crc32(str(i).encode()) % 10]
+    sp = scoring._processor("piece_bpe_32k.model")
+    used = Counter()
+    for w, k in Counter(w for t in learn for w in scoring.words_of(t)).items():
+        for p in sp.encode(w.decode("utf-8", "replace")):
+            used[p] += k
+    model = scoring.lattice("piece_bpe_32k.model", dict(used), len(learn))
+    byte = model.of_bytes
+
+    def total(s):
+        ways = [0.0] * len(s) + [1.0]
+        for i in reversed(range(len(s))):
+            ways[i] = sum(p * ways[i + n] for n in range(1, min(model.longest, len(s) - i) + 1) if (p := model.pieces.get(s[i : i + n])))
+            if s[i] not in model.pieces:
+                ways[i] += ways[i + 1] * float(np.prod([byte[b] for b in s[i].encode()]))
+        return ways[0]
+
+    texts = dict(docs)
+    rows = scoring.score(odd).collect()
+    assert len(rows) == len(docs) and sum(r["doc_id"] == 8 for r in rows) == 2
+    for r in rows:
+        if r["doc_id"] is not None and len(texts[r["doc_id"]] or "") < 2000 and not any(len(w) > 60 for w in scoring.words_of(texts[r["doc_id"]])):
+            want = sum(np.log10(total("▁" + w.decode())) for w in scoring.words_of(texts[r["doc_id"]])) + model.end
+            assert r["score"] == pytest.approx(want), r["doc_id"]
+
+
 def test_forward_recursion_sums_over_all_segmentations():
     model = scoring.Lattice({"▁": 0.1, "▁a": 0.2, "a": 0.3, "ab": 0.05, "b": 0.1, "▁ab": 0.02}, [1e-3] * 256, -1.0)
 
@@ -315,6 +344,29 @@ def test_rules_and_verdicts(spark):
     assert {r["verdict"] for r in urls.judge(df.where("page_id = 8")).collect()} == {"allow"}
 
 
+def test_repeated_rows_ties_and_other_suffixes(spark):
+    ship(spark)
+    rules = (("net", "/abcdef", "block"), ("x.net", "/abcd", "allow"))
+    df = spark.createDataFrame([(1, "http://x.net/abcdefg"), (1, "http://x.net/abcdefg"), (None, "http://x.net/abcdefg"), (2, None)], "page_id long, url string")
+    rows = urls.judge(df, rules).collect()
+    assert len(rows) == 4 and [r["rule"] for r in rows].count("x.net/abcd") == 3
+    # a feature that tells labels apart in two suffixes decides in a third one, whose own labels are of one kind
+    rng = random.Random(4)
+    tail = lambda bad: "".join(rng.choice("0123456789" if bad else "abcdefghi-") for _ in range(rng.randint(20, 45)))
+    made = []
+    for i in range(1200):
+        bad = rng.random() < 0.5
+        host = rng.choice(("a.net", "b.org"))
+        made.append((i, f"http://{host}/{'bad' if bad else 'fit'}/{tail(bad)}", bad))
+    made += [(2000 + i, f"http://c.com/bad/{tail(True)}", True) for i in range(100)]
+    made += [(3000 + i, f"http://c.com/new/{tail(i % 2)}", bool(i % 2)) for i in range(100)]
+    rules = tuple((h, f"/{p}/", v) for h in ("a.net", "b.org", "c.com") for p, v in (("bad", "block"), ("fit", "allow")))
+    got = {r["page_id"]: r for r in urls.judge(spark.createDataFrame([(i, u) for i, u, _ in made], "page_id long, url string"), rules).collect()}
+    assert all((got[i]["verdict"] == "block") == bad for i, _, bad in made)
+    held = [((got[i]["p_block"] > 0.5) == bad) for i, _, bad in made if i < 2000]
+    assert sum(held) > 0.95 * len(held)
+
+
 def test_boosted_trees_learn():
     rng = np.random.default_rng(0)
     x = rng.normal(size=(2000, 3))
