@@ -1,13 +1,15 @@
 """Hash families, as Spark columns and as the same expressions in DuckDB's SQL.
 
 ``md5`` gives the same 60-bit values in both engines, so a whole sketch can be rebuilt by an oracle; ``xx`` is the production family:
-one call of the 64-bit hash, no string. Linear polynomials serve where two- or four-wise independence is all that is needed.
+one call of the 64-bit hash, no string. A value is hashed once: where many hash functions are wanted, ``hashes`` derives them from the halves of that one
+hash by linear polynomials, which costs a few integer operations each. Polynomials also serve where two- or four-wise independence is all that is needed.
 """
 
 from __future__ import annotations
 
 import hashlib
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -38,6 +40,65 @@ def h60_local(seed: str | int, *values) -> int:
     return int(hashlib.md5("|".join(map(str, (seed, *values))).encode()).hexdigest()[:15], 16)
 
 
+_LOW = (1 << 30) - 1
+_TOP_BITS = (1 << 29) - 1
+
+
+def _sixes(seed: str | int, n: int) -> list[list[int]]:
+    """For each of n functions the coefficients of its low 31 bits and of its upper 29: of the halves of the value's hash, and a constant."""
+    return [coefficients(f"{seed}{i}/hash", 5) for i in range(n)]
+
+
+def hashes(seed: str | int, n: int, *cols: str | Column, family: str = "md5", base: Column | None = None) -> list[Column]:
+    """n hashes of the columns in [0, 2^60), all from one (``base``, if it is at hand); the first ones do not depend on n."""
+    h = h60(seed, *cols, family=family) if base is None else base
+    lo, hi = h.bitwiseAND(F.lit(_LOW).cast("long")), F.shiftright(h, 30)
+    k = lambda x: F.lit(x).cast("long")
+    out = []
+    for a, b, c, d, e, f in _sixes(seed, n):
+        upper = ((lo * k(d) + hi * k(e) + k(f)) % PRIME).bitwiseAND(k(_TOP_BITS))
+        out.append((lo * k(a) + hi * k(b) + k(c)) % PRIME + upper * k(1 << 31))
+    return out
+
+
+def hashes_sql(seed: str | int, n: int, *cols: str) -> list[str]:
+    h = h60_sql(seed, *cols)
+    lo, hi = f"({h} & {_LOW})", f"({h} >> 30)"
+    return [
+        f"(({lo} * {a} + {hi} * {b} + {c}) % {PRIME} + ((({lo} * {d} + {hi} * {e} + {f}) % {PRIME}) & {_TOP_BITS}) * {1 << 31})" for a, b, c, d, e, f in _sixes(seed, n)
+    ]
+
+
+def hashes_local(seed: str | int, n: int, *values) -> list[int]:
+    h = h60_local(seed, *values)
+    lo, hi = h & _LOW, h >> 30
+    return [(lo * a + hi * b + c) % PRIME + ((((lo * d + hi * e + f) % PRIME) & _TOP_BITS) << 31) for a, b, c, d, e, f in _sixes(seed, n)]
+
+
+def hashes_of(seed: str | int, n: int):
+    """A function from an array of base hashes to a matrix (values, n) of the same hashes."""
+    a, b, c, d, e, f = np.array(_sixes(seed, n), dtype=np.int64).T
+
+    def run(h: np.ndarray) -> np.ndarray:
+        lo, hi = (h & _LOW)[:, None], (h >> 30)[:, None]
+        return (lo * a + hi * b + c) % PRIME + ((((lo * d + hi * e + f) % PRIME) & _TOP_BITS) << 31)
+
+    return run
+
+
+def node_id(col: str | Column, family: str = "md5") -> Column:
+    """An ordinal in [0, 2^60) for a node of any type: whole numbers of that range stand for themselves, all else is hashed."""
+    text = _col(col).cast("string")
+    number = text.try_cast("long")
+    own = number.isNotNull() & (number >= 0) & (number < F.lit(1 << 60)) & (number.cast("string") == text)
+    return F.when(own, number).when(text.isNotNull(), h60("node", text, family=family))
+
+
+def node_id_sql(col: str) -> str:
+    n = f"TRY_CAST({col}::VARCHAR AS BIGINT)"
+    return f"CASE WHEN {n} >= 0 AND {n} < {1 << 60} AND {n}::VARCHAR = {col}::VARCHAR THEN {n} WHEN {col} IS NOT NULL THEN {h60_sql('node', f'{col}::VARCHAR')} END"
+
+
 def rho(h: Column) -> Column:
     """Trailing zeros, at most TOP; 0 counts as having them all."""
     return F.least(F.bit_count(h.bitwiseAND(-h) - 1), F.lit(TOP))

@@ -11,7 +11,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import TOP, bit_of, bit_of_sql, h60, h60_local, h60_sql, rho, rho_sql
+from ..functions.hashing import TOP, bit_of, bit_of_sql, h60, h60_sql, hashes, hashes_local, hashes_sql, rho, rho_sql
 
 #: Fixed value: the correction factor of bit-pattern counting.
 PHI = 0.77351
@@ -38,7 +38,7 @@ class Exact:
 class BitPattern:
     """R bitmaps, each of which has a bit set for the trailing zeros of each value's hash.
 
-    ``independent``: one hash per bitmap. ``stochastic``: one hash picks a bitmap and its bit; counts below about 10 R are then
+    ``independent``: a hash function per bitmap, all derived from one hash of the value. ``stochastic``: one hash picks a bitmap and its bit; counts below about 10 R are then
     read from the number of bitmaps still empty.
     """
 
@@ -46,25 +46,30 @@ class BitPattern:
         self.reps, self.mode, self.family, self.salt = reps, mode, family, salt
         self.columns = [f"b{r}" for r in range(reps)]
 
-    def bits(self, value: Sequence[str]) -> list[Column]:
+    def hash(self, value: Sequence[str]) -> Column:
+        """The one hash of a value that its bits come from."""
+        return h60(f"{self.salt}{'r' if self.mode == 'independent' else 's'}", *value, family=self.family)
+
+    def bits(self, value: Sequence[str], h: Column | None = None) -> list[Column]:
+        h = self.hash(value) if h is None else h
         if self.mode == "independent":
-            return [bit_of(h60(f"{self.salt}r{r}", *value, family=self.family)) for r in range(self.reps)]
-        h = h60(f"{self.salt}s", *value, family=self.family)
+            return [bit_of(x) for x in hashes(f"{self.salt}r", self.reps, base=h)]
         own = bit_of(F.shiftright(h, 8))
         return [F.when(h % self.reps == r, own).otherwise(F.lit(0).cast("long")) for r in range(self.reps)]
 
     def build(self, df: DataFrame, keys: Sequence[str], value: Sequence[str]) -> DataFrame:
-        return df.groupBy(*keys).agg(*[F.coalesce(F.bit_or(b), F.lit(0).cast("long")).alias(c) for b, c in zip(self.bits(value), self.columns, strict=True)])
+        hashed = df.select(*keys, self.hash(value).alias("__h"))
+        return hashed.groupBy(*keys).agg(*[F.coalesce(F.bit_or(b), F.lit(0).cast("long")).alias(c) for b, c in zip(self.bits(value, F.col("__h")), self.columns, strict=True)])
 
     def spread(self, df: DataFrame, cells: Column, keys: Sequence[str], value: Sequence[str]) -> DataFrame:
         """A summary for each of the cells (an array of structs of the keys) that a row belongs to; each row is hashed once.
 
-        A source's cells are the same for all its rows, so rows are folded per source before the cells multiply them.
+        One exchange: tasks fold their rows into cells first, so it carries at most as many summaries per task as there are cells.
         """
         own = [c for c in df.columns if c in keys]
-        hashed = df.select(*own, cells.alias("__cells"), *[b.alias(c) for b, c in zip(self.bits(value), self.columns, strict=True)])
-        folded = hashed.groupBy(*own, "__cells").agg(*[F.bit_or(c).alias(c) for c in self.columns])
-        at = folded.select(*own, F.explode("__cells").alias("__c"), *self.columns)
+        hashed = df.select(*own, cells.alias("__cells"), self.hash(value).alias("__h"))
+        marked = hashed.select(*own, "__cells", *[b.alias(c) for b, c in zip(self.bits(value, F.col("__h")), self.columns, strict=True)])
+        at = marked.select(*own, F.explode("__cells").alias("__c"), *self.columns)
         return self.merge(at.select("__c.*", *own, *self.columns), keys)
 
     def merge(self, df: DataFrame, keys: Sequence[str]) -> DataFrame:
@@ -88,7 +93,7 @@ class BitPattern:
     # the same in DuckDB
     def build_sql(self, value: Sequence[str]) -> str:
         if self.mode == "independent":
-            return ", ".join(f"bit_or({bit_of_sql(h60_sql(f'{self.salt}r{r}', *value))}) AS b{r}" for r in range(self.reps))
+            return ", ".join(f"bit_or({bit_of_sql(h)}) AS b{r}" for r, h in enumerate(hashes_sql(f"{self.salt}r", self.reps, *value)))
         h = h60_sql(f"{self.salt}s", *value)
         return ", ".join(f"bit_or(CASE WHEN {h} % {self.reps} = {r} THEN {bit_of_sql(f'({h} >> 8)')} ELSE 0::BIGINT END) AS b{r}" for r in range(self.reps))
 
@@ -112,7 +117,7 @@ class BitPattern:
 
 def local_bits(reps: int, *value) -> list[int]:
     """The bitmaps of one value, as ``BitPattern(reps)`` sets them."""
-    return [1 << min(((h & -h) - 1).bit_count() if h else TOP, TOP) for h in (h60_local(f"r{r}", *value) for r in range(reps))]
+    return [1 << min(((h & -h) - 1).bit_count() if h else TOP, TOP) for h in hashes_local("r", reps, *value)]
 
 
 def local_size(bits: Sequence[int]) -> float:
@@ -150,6 +155,14 @@ class Theta:
     def size(self) -> Column:
         return F.theta_sketch_estimate("sketch").cast("double")
 
+    def both(self, a: str, b: str) -> Column:
+        """The estimated number of values that two sketches share."""
+        return F.theta_sketch_estimate(F.theta_intersection(a, b)).cast("double")
+
+    def only(self, a: str, b: str) -> Column:
+        """The estimated number of values of the first sketch that the second lacks."""
+        return F.theta_sketch_estimate(F.theta_difference(a, b)).cast("double")
+
 
 def native(df: DataFrame, keys: Sequence[str], value: Sequence[str], rsd: float = 0.05) -> DataFrame:
     """Spark's closed counter, which leaves no summary to merge."""
@@ -193,7 +206,7 @@ class Linear:
 
     def build(self, df, keys, value, op: str = "op"):
         cells = F.explode(F.array(*[
-            F.struct(F.lit(r).alias("rep"), rho(h60(f"{self.salt}r{r}", *value, family=self.family)).cast("int").alias("bit")) for r in range(self.reps)
+            F.struct(F.lit(r).alias("rep"), rho(h).cast("int").alias("bit")) for r, h in enumerate(hashes(f"{self.salt}r", self.reps, *value, family=self.family))
         ]))
         rows = df.select(*keys, F.col(op).cast("long").alias("op"), (h60(f"{self.salt}fp", *value, family=self.family) % 1000003).alias("g"), cells.alias("c"))
         return rows.groupBy(*keys, "c.rep", "c.bit").agg(F.sum("op").alias("cnt"), F.sum(F.col("op") * F.col("g")).alias("fp")).where("cnt != 0 or fp != 0")
@@ -216,7 +229,7 @@ class Stamped:
 
     def build(self, df, keys, value, seq: str = "seq"):
         cells = F.explode(F.array(*[
-            F.struct(F.lit(r).alias("rep"), rho(h60(f"r{r}", *value, family=self.family)).cast("int").alias("bit")) for r in range(self.reps)
+            F.struct(F.lit(r).alias("rep"), rho(h).cast("int").alias("bit")) for r, h in enumerate(hashes("r", self.reps, *value, family=self.family))
         ]))
         return df.select(*keys, F.col(seq).alias("seq"), cells.alias("c")).groupBy(*keys, "c.rep", "c.bit").agg(F.max("seq").alias("last"))
 

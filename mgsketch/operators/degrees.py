@@ -11,39 +11,39 @@ from .counters import BitPattern, Exact
 from .moments import edge_count, sample
 
 
-def _cell_array(rows: int, buckets: int, src: str = "src"):
-    return F.array(*[F.struct(F.lit(r).alias("row"), poly_hash(src, f"f{r}", buckets).cast("int").alias("bucket")) for r in range(rows)])
+def _cell_array(rows: int, buckets: int, src: str = "src", seed: str = ""):
+    return F.array(*[F.struct(F.lit(r).alias("row"), poly_hash(src, f"{seed}f{r}", buckets).cast("int").alias("bucket")) for r in range(rows)])
 
 
-def _cells(rows: int, buckets: int, src: str = "src"):
-    return F.explode(_cell_array(rows, buckets, src))
+def _cells(rows: int, buckets: int, src: str = "src", seed: str = ""):
+    return F.explode(_cell_array(rows, buckets, src, seed))
 
 
-def grid_build(edges: DataFrame, rows: int = 5, buckets: int = 448, counter=None, value: str = "dst") -> DataFrame:
+def grid_build(edges: DataFrame, rows: int = 5, buckets: int = 448, counter=None, value: str = "dst", seed: str = "") -> DataFrame:
     """(row, bucket, summary): in each row every edge goes to its source's cell. ``value='pair'`` counts edges instead of destinations.
 
-    The shuffle has at most rows x buckets summaries per task; neither records nor heavy nodes make it larger.
+    One exchange with at most rows x buckets summaries per task (``Exact`` cells: their sets); neither records nor heavy nodes make it larger. Another ``seed`` gives another grid.
     """
     counter = counter or BitPattern(10)
-    return counter.spread(edges.select("src", "dst"), _cell_array(rows, buckets), ["row", "bucket"], ["dst"] if value == "dst" else ["src", "dst"])
+    return counter.spread(edges.select("src", "dst"), _cell_array(rows, buckets, seed=seed), ["row", "bucket"], ["dst"] if value == "dst" else ["src", "dst"])
 
 
-def grid_point(grid: DataFrame, nodes: DataFrame, rows: int = 5, buckets: int = 448, counter=None) -> DataFrame:
+def grid_point(grid: DataFrame, nodes: DataFrame, rows: int = 5, buckets: int = 448, counter=None, seed: str = "") -> DataFrame:
     """(src, d): the least size over a node's cells."""
     counter = counter or BitPattern(10)
     sizes = grid.select("row", "bucket", counter.size().alias("size"))
-    probes = nodes.select("src", _cells(rows, buckets).alias("c")).select("src", "c.*")
+    probes = nodes.select("src", _cells(rows, buckets, seed=seed).alias("c")).select("src", "c.*")
     return probes.join(F.broadcast(sizes), ["row", "bucket"]).groupBy("src").agg(F.min("size").alias("d"))  # rows x buckets rows
 
 
-def sample_point(edges: DataFrame, nodes: DataFrame | None, places: int, sampler: str = "bins", family: str = "md5", reps: int = 20) -> DataFrame:
+def sample_point(edges: DataFrame, nodes: DataFrame | None, places: int, sampler: str = "bins", family: str = "md5", reps: int = 20, seed: str = "") -> DataFrame:
     """(src, hits, d): a node's share of the sampled edges, times the number of edges."""
-    picks = sample(edges.select("src", "dst"), places, 1, sampler, family)
+    picks = sample(edges.select("src", "dst"), places, 1, sampler, family, seed)
     total = picks.agg(F.count("*").alias("n"))
     hits = picks.groupBy("src").agg(F.count("*").alias("hits"))
     if nodes is not None:
         hits = nodes.select("src").join(F.broadcast(hits), "src", "left").select("src", F.coalesce("hits", F.lit(0)).alias("hits"))
-    m = edge_count(edges, BitPattern(reps, family=family))
+    m = edge_count(edges, BitPattern(reps, family=family, salt=seed))
     return hits.crossJoin(F.broadcast(total)).crossJoin(F.broadcast(m)).select("src", "hits", (F.col("hits") * F.col("m") / F.col("n")).alias("d"))
 
 

@@ -14,9 +14,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import h60, poly_hash, poly_sign
+from ..functions.hashing import h60, hashes, hashes_of, poly_hash, poly_sign
 from .counters import BitPattern
 
+#: Records that a task hashes for all places at a time.
+CHUNK = 4096
+
 
 def edge_count(edges: DataFrame, counter: BitPattern | None = None) -> DataFrame:
     """One row (m): the estimated number of distinct edges."""
@@ -30,11 +33,12 @@ def edge_count_hll(edges: DataFrame, lgk: int = 12) -> DataFrame:
     return pair.agg(F.hll_sketch_estimate(F.hll_sketch_agg("e", lgk)).cast("double").alias("m"))
 
 
-def sample(edges: DataFrame, places: int, groups: int = 1, sampler: str = "bins", family: str = "md5") -> DataFrame:
+def sample(edges: DataFrame, places: int, groups: int = 1, sampler: str = "bins", family: str = "md5", seed: str = "") -> DataFrame:
     """(grp, place, h, seq, src, dst): near-uniform picks among distinct edges, each at its first record.
 
-    ``all``: an own hash per place, the form with independent picks. ``bins``: one hash per group deals edges over the places and the least of each is picked; places
-    that got no edge are missing. ``bottomk``: the edges of smallest hashes, without replacement.
+    ``all``: an own hash per place, the form with independent picks; tasks keep one edge per place. ``bins``: one hash per group deals edges over the places and the least of
+    each is picked; places that got no edge are missing. ``bottomk``: the edges of smallest hashes, without replacement; tasks keep their smallest ones.
+    Another ``seed`` gives other picks.
     """
     has_seq = "seq" in edges.columns
     seq = F.col("seq") if has_seq else F.lit(0).cast("long")
@@ -43,27 +47,90 @@ def sample(edges: DataFrame, places: int, groups: int = 1, sampler: str = "bins"
     if sampler == "bottomk":
         firsts = []
         for g in range(groups):
-            h = base.select(h60(f"k{g}", "src", "dst", family=family).alias("h"), "seq", "src", "dst")
-            least = h.groupBy("h", "src", "dst").agg(F.min("seq").alias("seq")).orderBy("h", "src", "dst").limit(places)
+            h = base.select(h60(f"{seed}k{g}", "src", "dst", family=family).alias("h"), "seq", "src", "dst")
+            kinds = ", ".join(f"{c} {base.schema[c].dataType.simpleString()}" for c in ("seq", "src", "dst"))
+            least = h.mapInArrow(_smallest(places), f"h long, {kinds}").groupBy("h", "src", "dst").agg(F.min("seq").alias("seq")).orderBy("h", "src", "dst").limit(places)
             firsts.append(least.withColumn("place", F.row_number().over(Window.orderBy("h", "src", "dst")) - 1).withColumn("grp", F.lit(g)))
         out = firsts[0]
         for f in firsts[1:]:
             out = out.unionByName(f)
         return out.select("grp", "place", "h", "seq", "src", "dst")
     if sampler == "bins":
-        per = F.explode(F.array(*[F.struct(F.lit(g).alias("grp"), h60(f"b{g}", "src", "dst", family=family).alias("h")) for g in range(groups)]))
-        rows = base.select("seq", "src", "dst", per.alias("c")).select(
+        hashed = base.select("seq", "src", "dst", h60(f"{seed}b", "src", "dst", family=family).alias("__h"))
+        per = F.explode(F.array(*[F.struct(F.lit(g).alias("grp"), h.alias("h")) for g, h in enumerate(hashes(f"{seed}b", groups, base=F.col("__h")))]))
+        rows = hashed.select("seq", "src", "dst", per.alias("c")).select(
             "c.grp", (F.col("c.h") % places).cast("int").alias("place"), F.col("c.h").alias("h"), "seq", "src", "dst"
         )
     else:
-        n = places * groups
-        per = F.explode(F.array(*[
-            F.struct(F.lit(i // places).alias("grp"), F.lit(i % places).alias("place"), h60(f"a{i}", "src", "dst", family=family).alias("h")) for i in range(n)
-        ]))
-        rows = base.select("seq", "src", "dst", per.alias("c")).select("c.*", "seq", "src", "dst")
+        hashed = base.select(h60(f"{seed}a", "src", "dst", family=family).alias("h"), "seq", "src", "dst")
+        kinds = ", ".join(f"{c} {base.schema[c].dataType.simpleString()}" for c in ("seq", "src", "dst"))
+        rows = hashed.mapInArrow(_least_of_each(f"{seed}a", places, groups), f"grp int, place int, h long, {kinds}")
     return rows.groupBy("grp", "place").agg(pick).select("grp", "place", "p.h", "p.seq", "p.src", "p.dst")
 
 
+def _first_records(b):
+    """Rows of a batch (h, seq, src, dst) with the first record of each h."""
+    import numpy as np
+    import pyarrow as pa
+
+    h, seq = b.column("h").to_numpy(zero_copy_only=False), b.column("seq").to_numpy(zero_copy_only=False)
+    order = np.lexsort((seq, h))
+    keep = np.ones(len(order), dtype=bool)
+    keep[1:] = h[order][1:] != h[order][:-1]
+    return b.take(pa.array(order[keep]))
+
+
+def _smallest(k: int):
+    """The k smallest hashes of a task, each with its first record."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        held = None
+        for b in batches:
+            t = _first_records(b)
+            if held is not None:
+                t = _first_records(pa.Table.from_batches([held, t]).combine_chunks().to_batches()[0]) if held.num_rows + t.num_rows else t
+            held = t.slice(0, k)
+        if held is not None:
+            yield held
+
+    return run
+
+
+def _least_of_each(seed: str, places: int, groups: int):
+    """The least hash of each place over a task's records, with its first record."""
+    all_hashes, n = hashes_of(seed, places * groups), places * groups
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        best = [None] * n
+        kinds = None
+        for b in batches:
+            kinds = b.schema
+            t = _first_records(b)
+            for at in range(0, t.num_rows, CHUNK):
+                part = t.slice(at, CHUNK)
+                h = all_hashes(part.column("h").to_numpy(zero_copy_only=False))
+                row = np.argmin(h, axis=0)
+                low = h[row, np.arange(n)]
+                better = [i for i in range(n) if best[i] is None or low[i] <= best[i][0]]
+                if better:
+                    picked = part.take(pa.array(row[better])).to_pylist()
+                    for i, r in zip(better, picked, strict=True):
+                        item = (int(low[i]), r["seq"], r["src"], r["dst"])
+                        best[i] = item if best[i] is None else min(best[i], item)
+        rows = [(i // places, i % places, *e) for i, e in enumerate(best) if e is not None]
+        if rows:
+            columns = list(zip(*rows, strict=True))
+            types = [pa.int32(), pa.int32(), pa.int64(), *(kinds.field(c).type for c in ("seq", "src", "dst"))]
+            yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(columns, types, strict=True)], names=["grp", "place", "h", "seq", "src", "dst"])
+
+    return run
+
+
 def sampled_degrees(edges: DataFrame, picks: DataFrame, rank: str = "full", cap: int | None = None, counter: BitPattern | None = None) -> DataFrame:
     """``picks`` with d, the degree by ``rank``. Neighbours beyond ``cap`` (by first position) are counted by ``counter``, not exactly.
 
@@ -105,18 +172,18 @@ def median_of_means(x: DataFrame, value: str = "x") -> DataFrame:
 
 def moment(
     edges: DataFrame, k: int = 2, places: int = 64, groups: int = 5, sampler: str = "bins", rank: str = "full",
-    cap: int | None = None, reps: int = 20, m: str = "sketch", family: str = "md5",
+    cap: int | None = None, reps: int = 20, m: str = "sketch", family: str = "md5", seed: str = "",
 ) -> DataFrame:
     """One row (estimate): the kth moment by min-wise sampling. ``cap=0`` counts every neighbour approximately.
 
     ``m`` is how the number of edges is had: ``sketch`` (bitmaps), ``hll`` or ``exact``.
     """
-    picks = sample(edges, places, groups, sampler, family)
-    d = sampled_degrees(edges, picks, rank, cap, BitPattern(reps, family=family))
+    picks = sample(edges, places, groups, sampler, family, seed)
+    d = sampled_degrees(edges, picks, rank, cap, BitPattern(reps, family=family, salt=seed))
     if m == "exact":
         count = edges.select("src", "dst").distinct().agg(F.count("*").cast("double").alias("m"))
     else:
-        count = edge_count_hll(edges) if m == "hll" else edge_count(edges, BitPattern(reps, family=family))
+        count = edge_count_hll(edges) if m == "hll" else edge_count(edges, BitPattern(reps, family=family, salt=seed))
     return median_of_means(d.crossJoin(F.broadcast(count)).select("grp", (F.col("m") * estimator(rank, k)).alias("x")))
 
 
@@ -131,18 +198,18 @@ def sample_sketch(edges: DataFrame, rows: int = 5, buckets: int = 256, reps: int
     return median_of_means(x.select("grp", (F.col("m") * F.col("d")).alias("x")))
 
 
-def tug_of_war(edges: DataFrame, buckets: int = 32, turns: int = 5, reps: int = 10, counter: str = "bits", family: str = "md5") -> DataFrame:
+def tug_of_war(edges: DataFrame, buckets: int = 32, turns: int = 5, reps: int = 10, counter: str = "bits", family: str = "md5", seed: str = "") -> DataFrame:
     """M_2 by pairs of counters: each node's edges go to one of a bucket's two counters; squared differences add up. Heuristic: errors of large counters drown small differences."""
-    per = F.explode(F.array(*[
-        F.struct(F.lit(t).alias("turn"), poly_hash("src", f"s{t}", buckets).alias("bucket"), poly_sign("src", f"p{t}").alias("side")) for t in range(turns)
-    ]))
-    rows = edges.select("src", "dst", per.alias("c")).select("c.*", "src", "dst")
+    cells = F.array(*[
+        F.struct(F.lit(t).alias("turn"), poly_hash("src", f"{seed}s{t}", buckets).alias("bucket"), poly_sign("src", f"{seed}p{t}").alias("side")) for t in range(turns)
+    ])
     keys = ["turn", "bucket", "side"]
     if counter == "exact":
-        size = rows.distinct().groupBy(*keys).agg(F.count("*").cast("double").alias("size"))
+        rows = edges.select("src", "dst").distinct().select(F.explode(cells).alias("c")).select("c.*")
+        size = rows.groupBy(*keys).agg(F.count("*").cast("double").alias("size"))
     else:
-        c = BitPattern(reps, family=family)
-        size = c.build(rows, keys, ["src", "dst"]).select(*keys, c.size().alias("size"))
+        c = BitPattern(reps, family=family, salt=seed)
+        size = c.spread(edges.select("src", "dst"), cells, keys, ["src", "dst"]).select(*keys, c.size().alias("size"))
     signed = size.groupBy("turn", "bucket").agg(F.sum(F.when(F.col("side") == 1, F.col("size")).otherwise(-F.col("size"))).alias("diff"))
     return signed.groupBy("turn").agg(F.sum(F.col("diff") * F.col("diff")).alias("x")).agg(F.percentile("x", 0.5).alias("estimate"))
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import h60
+from ..functions.hashing import h60, hashes, hashes_of
 from .counters import BitPattern, Stamped
 from .degrees import _cell_array, _cells
 from .moments import edge_count, median_of_means
@@ -25,7 +25,7 @@ def pane_query(panes: DataFrame, last: int, counter: BitPattern) -> DataFrame:
 
 def pane_sample(edges: DataFrame, width: int, last: int, places: int, family: str = "md5") -> DataFrame:
     """(place, h, src, dst) of the most recent panes' samples: across panes the lower minimum wins a place."""
-    h = h60("b0", "src", "dst", family=family)
+    (h,) = hashes("b", 1, "src", "dst", family=family)
     rows = edges.select(F.floor(F.col("seq") / width).cast("long").alias("pane"), (h % places).cast("int").alias("place"), h.alias("h"), "src", "dst")
     panes = rows.groupBy("pane", "place").agg(F.min(F.struct("h", "src", "dst")).alias("p"))
     recent = panes.select("pane").distinct().orderBy(F.desc("pane")).limit(last)
@@ -35,18 +35,59 @@ def pane_sample(edges: DataFrame, width: int, last: int, places: int, family: st
 def queue_build(edges: DataFrame, hashes: int, most: int | None = None, family: str = "md5") -> DataFrame:
     """(place, seq, h, src, dst): for each hash the records that no later record undercuts or equals; about ln w of a window of w.
 
-    A first pass drops what a later record of the same block undercuts (blocks of positions run side by side), a second what later blocks do: the
-    sorted part is small and no window has to hold the stream.
+    Ranges of the arrival order are swept side by side from their ends, and each leaves about ln of its length per hash; only those few meet in
+    one window per place. Of records that share a position the one of least hash stands for it.
     """
     rows = edges if most is None else edges.join(F.broadcast(edges.agg(F.max("seq").alias("now"))), F.col("seq") > F.col("now") - most)
-    per = F.explode(F.array(*[F.struct(F.lit(i).alias("place"), h60(f"q{i}", "src", "dst", family=family).alias("h")) for i in range(hashes)]))
-    rows = rows.select("seq", "src", "dst", per.alias("c")).select("c.place", "c.h", "seq", "src", "dst").withColumn("block", F.shiftright("seq", 12))
-
-    def survivors(df: DataFrame, by: list[str]) -> DataFrame:
-        later = Window.partitionBy(*by).orderBy("seq").rowsBetween(1, Window.unboundedFollowing)
-        return df.withColumn("low", F.min("h").over(later)).where("low is null or h < low").drop("low")
-
-    return survivors(survivors(rows, ["place", "block"]), ["place"]).drop("block")
+    kinds = {c: rows.schema[c].dataType.simpleString() for c in ("seq", "src", "dst")}
+    ordered = rows.select(h60("q", "src", "dst", family=family).alias("h"), "seq", "src", "dst").repartitionByRange("seq").sortWithinPartitions("seq")
+    left = ordered.mapInArrow(_queue_sweep(hashes), f"place int, seq {kinds['seq']}, h long, src {kinds['src']}, dst {kinds['dst']}")
+    later = Window.partitionBy("place").orderBy("seq").rangeBetween(1, Window.unboundedFollowing)
+    same = Window.partitionBy("place", "seq").orderBy("h", "src", "dst")
+    stand = left.withColumn("n", F.row_number().over(same)).where("n = 1").withColumn("low", F.min("h").over(later))
+    return stand.where("low is null or h < low").select("place", "seq", "h", "src", "dst")
+
+
+def _queue_sweep(n: int):
+    """Of a range of records by position, for each hash those below the least of all later ones."""
+    all_hashes = hashes_of("q", n)
+
+    def swept(t):
+        import numpy as np
+        import pyarrow as pa
+
+        h, seq = all_hashes(t.column("h").to_numpy(zero_copy_only=False)), t.column("seq").to_numpy(zero_copy_only=False)
+        keep = []
+        for j in range(n):
+            low = np.minimum.accumulate(h[::-1, j])[::-1]
+            last = np.searchsorted(seq, seq, side="right")  # behind all of the same position
+            after = np.append(low, np.iinfo(np.int64).max)[last]
+            keep.append(np.flatnonzero(h[:, j] < after))
+        return keep, h, pa
+
+    def run(batches):
+        import numpy as np
+
+        held = None
+        for b in batches:
+            pa_batch = b if held is None else _joined(held, b)
+            keep, _, pa = swept(pa_batch)
+            held = pa_batch.take(pa.array(np.unique(np.concatenate(keep))))
+        if held is not None and held.num_rows:
+            keep, h, pa = swept(held)
+            for j, rows in enumerate(keep):
+                t = held.take(pa.array(rows))
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.full(len(rows), j, dtype=np.int32)), t.column("seq"), pa.array(h[rows, j]), t.column("src"), t.column("dst")], names=["place", "seq", "h", "src", "dst"]
+                )
+
+    return run
+
+
+def _joined(a, b):
+    import pyarrow as pa
+
+    return pa.Table.from_batches([a, b]).combine_chunks().to_batches()[0] if a.num_rows + b.num_rows else b
 
 
 def queue_sample(queue: DataFrame, now: int, w: int) -> DataFrame:

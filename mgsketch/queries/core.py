@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import functions as F
 
-from ..functions.hashing import h60_sql, poly_hash_sql, poly_sign_sql, rho_sql
+from ..functions.hashing import h60_sql, hashes_sql, poly_hash_sql, poly_sign_sql, rho_sql
 from ..operators import cascade, counters, degrees, deletions, exact, lossy, merge, moments, quantiles, ranges, windows
 from ..sources.edges import edge_view
 from ..sources.edges import sql as view
@@ -92,11 +92,11 @@ add("dc_kmv", on("supp_part", lambda e: r6(KMV.build(e, ["src"], ["dst"]).select
     f"""SELECT src, count(*) AS n, max(h) AS kth, round(CASE WHEN count(*) < 64 THEN count(*)::DOUBLE ELSE 63 / (max(h) / pow(2.0::DOUBLE, 60)) END, 6) AS size
     FROM (SELECT src, h, row_number() OVER (PARTITION BY src ORDER BY h) AS n FROM (SELECT DISTINCT src, {h60_sql('kmv', 'dst')} AS h FROM {view('supp_part')})) WHERE n <= 64 GROUP BY src""")
 LIN = counters.Linear(4)
-LIN_ROWS = " UNION ALL ".join(f"SELECT src, {r} AS rep, {rho_sql(h60_sql(f'r{r}', 'dst'))}::INT AS bit, op, {h60_sql('fp', 'dst')} % 1000003 AS g FROM {SIGNED}" for r in range(4))
+LIN_ROWS = " UNION ALL ".join(f"SELECT src, {r} AS rep, {rho_sql(hashes_sql('r', 4, 'dst')[r])}::INT AS bit, op, {h60_sql('fp', 'dst')} % 1000003 AS g FROM {SIGNED}" for r in range(4))
 add("dc_linear", on("cust_supp", lambda e: LIN.build(signed(e), ["src"], ["dst"])), f"SELECT src, rep, bit, sum(op)::BIGINT AS cnt, sum(op * g)::BIGINT AS fp FROM ({LIN_ROWS}) GROUP BY src, rep, bit HAVING sum(op) <> 0 OR sum(op * g) <> 0")
 ST = counters.Stamped(4)
 add("dc_stamped", on("user_prop", lambda e: ST.build(e, ["src"], ["dst"])),
-    "SELECT src, rep, bit, max(seq) AS last FROM (" + " UNION ALL ".join(f"SELECT src, {r} AS rep, {rho_sql(h60_sql(f'r{r}', 'dst'))}::INT AS bit, seq FROM {UP}" for r in range(4)) + ") GROUP BY src, rep, bit")
+    "SELECT src, rep, bit, max(seq) AS last FROM (" + " UNION ALL ".join(f"SELECT src, {r} AS rep, {rho_sql(hashes_sql('r', 4, 'dst')[r])}::INT AS bit, seq FROM {UP}" for r in range(4)) + ") GROUP BY src, rep, bit")
 
 # --------------------------------------------------------------------------- moments
 
@@ -105,13 +105,13 @@ add("m1_bits", on("cust_supp", lambda e: r6(moments.edge_count(e), "m")), f"SELE
 
 
 def bins_sql(v: str, places: int, groups: int, seq: str = "seq") -> str:
-    rows = " UNION ALL ".join(f"SELECT {g} AS grp, {h60_sql(f'b{g}', 'src', 'dst')} AS h, {seq} AS seq, src, dst FROM {v}" for g in range(groups))
+    rows = " UNION ALL ".join(f"SELECT {g} AS grp, {hashes_sql('b', groups, 'src', 'dst')[g]} AS h, {seq} AS seq, src, dst FROM {v}" for g in range(groups))
     return f"""(SELECT grp, place, p.h AS h, p.seq AS seq, p.src AS src, p.dst AS dst FROM (
       SELECT grp, (h % {places})::INT AS place, min(struct_pack(h := h, seq := seq, src := src, dst := dst)) AS p FROM ({rows}) GROUP BY grp, (h % {places})::INT))"""
 
 
 def all_sql(v: str, places: int, groups: int) -> str:
-    rows = " UNION ALL ".join(f"SELECT {i // places} AS grp, {i % places} AS place, {h60_sql(f'a{i}', 'src', 'dst')} AS h, seq, src, dst FROM {v}" for i in range(places * groups))
+    rows = " UNION ALL ".join(f"SELECT {i // places} AS grp, {i % places} AS place, {hashes_sql('a', places * groups, 'src', 'dst')[i]} AS h, seq, src, dst FROM {v}" for i in range(places * groups))
     return f"(SELECT grp, place, p.h AS h, p.seq AS seq, p.src AS src, p.dst AS dst FROM (SELECT grp, place, min(struct_pack(h := h, seq := seq, src := src, dst := dst)) AS p FROM ({rows}) GROUP BY grp, place))"
 
 
@@ -358,7 +358,7 @@ add("pane_day_grid", on("user_prop", lambda e: windows.pane_build(e, "1 day", 1,
     f"""SELECT pane, "row", bucket, {C8.build_sql(["dst"])} FROM ({cells_sql(f"(SELECT *, ts::DATE::VARCHAR AS pane FROM {UP})", 1, 16, "pane, src, dst")}) GROUP BY pane, "row", bucket""")
 add("pane_sample", on("user_prop", lambda e: windows.pane_sample(e, 1000, 3, 32)),
     f"""SELECT place, p.h AS h, p.src AS src, p.dst AS dst FROM (SELECT (h % 32)::INT AS place, min(struct_pack(h := h, src := src, dst := dst)) AS p
-    FROM (SELECT {h60_sql('b0', 'src', 'dst')} AS h, src, dst FROM {PANE} WHERE pane IN (SELECT DISTINCT pane FROM {PANE} ORDER BY pane DESC LIMIT 3)) GROUP BY 1)""")
+    FROM (SELECT {hashes_sql('b', 1, 'src', 'dst')[0]} AS h, src, dst FROM {PANE} WHERE pane IN (SELECT DISTINCT pane FROM {PANE} ORDER BY pane DESC LIMIT 3)) GROUP BY 1)""")
 
 
 def newest(f):
@@ -369,7 +369,7 @@ WIN = f"(SELECT src, dst, seq FROM {UP} WHERE seq > (SELECT max(seq) FROM {UP})
 
 
 def queue_sql(hashes: int) -> str:
-    rows = " UNION ALL ".join(f"SELECT {i} AS place, {h60_sql(f'q{i}', 'src', 'dst')} AS h, seq, src, dst FROM {WIN}" for i in range(hashes))
+    rows = " UNION ALL ".join(f"SELECT {i} AS place, {hashes_sql('q', hashes, 'src', 'dst')[i]} AS h, seq, src, dst FROM {WIN}" for i in range(hashes))
     return f"""(SELECT place, p.seq AS seq, p.h AS h, p.src AS src, p.dst AS dst FROM (SELECT place, arg_max(struct_pack(seq := seq, h := h, src := src, dst := dst), seq) AS p
       FROM (SELECT *, min(h) OVER (PARTITION BY place) AS low FROM ({rows})) WHERE h = low GROUP BY place))"""
 
@@ -380,7 +380,7 @@ add("queue_stats", on("user_prop", lambda e: windows.queue_stats(windows.queue_b
 add("m2_window", on("user_prop", newest(lambda e, now: r6(windows.window_moment(e, now, 2000, 16, 4, reps=8), "estimate"))),
     median_sql(f"(SELECT place % 4 AS grp, d::DOUBLE AS d FROM {queue_sql(16)} p JOIN {WDEG} x ON p.src = x.src)", "d", M_SQL(WIN, C8)))
 add("heavy_window", on("user_prop", newest(lambda e, now: windows.heavy_window(e, now, 2000, 0.05, 24))), f"SELECT src, count(*) AS hits FROM {queue_sql(24)} GROUP BY src HAVING count(*) >= 0.05 * 24")
-ST_CELLS = " UNION ALL ".join(f'SELECT "row", bucket, {r} AS rep, {rho_sql(h60_sql(f"r{r}", "dst"))}::INT AS bit, seq FROM ({cells_sql(UP, 2, 64, "src, dst, seq")})' for r in range(4))
+ST_CELLS = " UNION ALL ".join(f'SELECT "row", bucket, {r} AS rep, {rho_sql(hashes_sql("r", 4, "dst")[r])}::INT AS bit, seq FROM ({cells_sql(UP, 2, 64, "src, dst, seq")})' for r in range(4))
 
 
 def bits_point_sql(v: str, on_bits: str, rows: int, buckets: int, reps: int) -> str:
@@ -393,7 +393,7 @@ def bits_point_sql(v: str, on_bits: str, rows: int, buckets: int, reps: int) ->
 
 add("grid_window", on("user_prop", newest(lambda e, now: r6(windows.stamped_point(windows.stamped_grid(e, 2, 64, 4), e.select("src").distinct(), now - 2000, 2, 64, 4), "d"))),
     bits_point_sql(UP, f'SELECT "row", bucket, rep, bit FROM ({ST_CELLS}) GROUP BY ALL HAVING max(seq) > (SELECT max(seq) FROM {UP}) - 2000', 2, 64, 4))
-SG_CELLS = " UNION ALL ".join(f'SELECT "row", bucket, {r} AS rep, {rho_sql(h60_sql(f"r{r}", "dst"))}::INT AS bit, op, {h60_sql("fp", "dst")} % 1000003 AS g FROM ({cells_sql(SIGNED, 2, 64, "src, dst, op")})' for r in range(4))
+SG_CELLS = " UNION ALL ".join(f'SELECT "row", bucket, {r} AS rep, {rho_sql(hashes_sql("r", 4, "dst")[r])}::INT AS bit, op, {h60_sql("fp", "dst")} % 1000003 AS g FROM ({cells_sql(SIGNED, 2, 64, "src, dst, op")})' for r in range(4))
 add("grid_signed_point", on("cust_supp", lambda e: r6(deletions.grid_signed_point(deletions.grid_signed(signed(e), 2, 64, 4), e.select("src").distinct(), 2, 64, 4), "d")),
     bits_point_sql(CS, f'SELECT "row", bucket, rep, bit FROM ({SG_CELLS}) GROUP BY ALL HAVING sum(op) <> 0 OR sum(op * g) <> 0', 2, 64, 4).replace("GROUP BY ALL", 'GROUP BY "row", bucket, rep, bit'))
 

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from ..functions.hashing import h60
+from ..functions.hashing import hashes
 from ..operators import degrees, moments
 from ..operators.counters import BitPattern, local_bits, local_size
 from ..sources.edges import EVENTS
@@ -54,7 +54,7 @@ def grid_stream(edges: DataFrame, rows: int, buckets: int, counter: BitPattern)
 
 def sample_stream(edges: DataFrame, places: int, family: str = "md5") -> DataFrame:
     """(place, h, seq, src, dst): the min-wise sample as a streaming aggregate."""
-    h = h60("b0", "src", "dst", family=family)
+    (h,) = hashes("b", 1, "src", "dst", family=family)
     rows = edges.select((h % places).cast("int").alias("place"), h.alias("h"), "seq", "src", "dst")
     return rows.groupBy("place").agg(F.min(F.struct("h", "seq", "src", "dst")).alias("p")).select("place", "p.*")
 
@@ -119,7 +119,7 @@ def moment_stream(edges: DataFrame, places: int, blocks: int = 4, cap: int = 100
             "block": [block] * len(e), "turn": [turn + 1] * len(e), "place": list(kept), "src": [x[1] for x in e], "d": [len(x[2]) + local_size(x[3]) for x in e], "pairs": [pairs] * len(e),
         })
 
-    h = h60("b0", "src", "dst")
+    (h,) = hashes("b", 1, "src", "dst")
     own = edges.select("seq", "src", "dst", h.alias("h"), (h % places).cast("int").alias("place"), F.array(*BitPattern(reps).bits(["src", "dst"])).alias("pairs"))
     all_ = own.select("*", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block")).withColumn("pairs", F.when(F.col("place") % blocks == F.col("block"), F.col("pairs")))
     return all_.groupBy("block").applyInPandasWithState(
