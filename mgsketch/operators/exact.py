@@ -6,9 +6,10 @@ spread over all tasks; degrees are then counts of small rows.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.prefix import running_sums
 from ..sources.edges import sql as view_sql
 
 
@@ -58,13 +59,12 @@ def range_many(edges: DataFrame, width: int) -> DataFrame:
 def quantiles(edges: DataFrame, phis: list[float]) -> DataFrame:
     """(phi, node): the smallest node up to which the share phi of all distinct edges starts.
 
-    The running sum goes over one row per node in range-partitioned blocks: only block totals meet in one place.
+    Degrees are summed in blocks of nodes side by side; only block totals meet in one place.
     """
     spark = edges.sparkSession
-    d = degrees(edges)
-    cum = d.select("src", F.sum("d").over(Window.orderBy("src")).alias("upto"), F.sum("d").over(Window.partitionBy()).alias("m"))
-    want = spark.createDataFrame([(float(p),) for p in phis], "phi double")
-    return cum.join(F.broadcast(want), F.col("upto") >= F.col("phi") * F.col("m")).groupBy("phi").agg(F.min("src").alias("node"))
+    cum, m = running_sums(degrees(edges), "src", "d", "upto")
+    want = spark.createDataFrame([(float(p),) for p in phis], "phi double").crossJoin(m)
+    return cum.join(F.broadcast(want), F.col("upto") >= F.col("phi") * F.col("total")).groupBy("phi").agg(F.min("src").alias("node"))  # one row per phi
 
 
 def degree_percentiles(edges: DataFrame, phis: list[float]) -> DataFrame:

@@ -4,25 +4,24 @@ An entry is (src, counter, allowance). Records are read in buckets of ceil(1/eps
 buckets so far as allowance, and at each bucket's end entries whose size and allowance do not exceed the bucket's number go. A source that
 returns is counted from nothing, so the error has no bound.
 
-Streams are read in ranges of ``seq``: one summary per range, by the same rules, and one merge. Within a range the order is exact.
+Streams are read in ranges of ``seq``: one summary per range, by the same rules, and one merge. Within a range the order is exact. Entries only go at a
+bucket's end, so the order within a bucket does not matter and a bucket is folded as a whole.
 """
 
 from __future__ import annotations
 
-import hashlib
 import math
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .counters import PHI
+from .counters import PHI, BitPattern, local_bits
 
-
-def _bit(rep: int, value) -> int:
-    h = int(hashlib.md5(f"r{rep}|{value}".encode()).hexdigest()[:15], 16)
-    return min((h & -h).bit_length() - 1, 59) if h else 59
+#: Records that one range of the arrival order holds, about.
+PART_RECORDS = 1 << 18
 
 
 class BitSet:
@@ -32,8 +31,7 @@ class BitSet:
         self.bits = [0] * reps
 
     def add(self, value) -> None:
-        for r in range(len(self.bits)):
-            self.bits[r] |= 1 << _bit(r, value)
+        self.bits = [a | b for a, b in zip(self.bits, local_bits(len(self.bits), value), strict=True)]
 
     def size(self) -> float:
         if not any(self.bits):
@@ -83,33 +81,113 @@ def reference(records, eps: float, counter: str = "bits", reps: int = 10) -> dic
     return kept
 
 
-def build(edges: DataFrame, eps: float, counter: str = "bits", reps: int = 10, parts: int = 8) -> DataFrame:
-    """(part, src, items, allowance, buckets): the entries of each range of the arrival order."""
+class _Fold:
+    """Entries of one range as arrays, folded bucket by bucket."""
+
+    def __init__(self, width: int, counter: str, reps: int):
+        self.width, self.counter, self.bucket = width, counter, 0
+        self.at: dict[str, int] = {}
+        self.src: list[str] = []
+        self.allowance = np.zeros(0, dtype=np.int64)
+        self.state = [] if counter == "exact" else np.zeros((0, reps if counter == "bits" else 1), dtype=np.int64)
+
+    def add(self, src: np.ndarray, items: np.ndarray, full: bool) -> None:
+        self.bucket += 1
+        code, names = pd.factorize(src)
+        fresh = [n for n in names if n not in self.at]
+        for n in fresh:
+            self.at[n] = len(self.src)
+            self.src.append(n)
+        self.allowance = np.append(self.allowance, np.full(len(fresh), self.bucket - 1))
+        row = np.array([self.at[n] for n in names], dtype=np.int64)[code]
+        if self.counter == "exact":
+            self.state += [set() for _ in fresh]
+            for r, i in zip(row.tolist(), items.tolist(), strict=True):
+                self.state[r].add(i)
+        else:
+            self.state = np.concatenate((self.state, np.zeros((len(fresh), self.state.shape[1]), dtype=np.int64)))
+            if self.counter == "bits":
+                np.bitwise_or.at(self.state, row, items)
+            else:
+                self.state[:, 0] += np.bincount(row, minlength=len(self.src))
+        if full:
+            self._prune()
+
+    def sizes(self) -> np.ndarray:
+        if self.counter == "exact":
+            return np.array([len(s) for s in self.state], dtype=float)
+        if self.counter == "records":
+            return self.state[:, 0].astype(float)
+        low = ~self.state & (self.state + 1)
+        zeros = np.bitwise_count(low - 1)
+        return np.where(self.state.any(axis=1), 2.0 ** (zeros.sum(axis=1) / self.state.shape[1]) / PHI, 0.0)
+
+    def _prune(self) -> None:
+        keep = self.sizes() + self.allowance > self.bucket
+        if keep.all():
+            return
+        self.src = [s for s, k in zip(self.src, keep, strict=True) if k]
+        self.at = {s: i for i, s in enumerate(self.src)}
+        self.allowance = self.allowance[keep]
+        self.state = [s for s, k in zip(self.state, keep, strict=True) if k] if self.counter == "exact" else self.state[keep]
+
+    def frame(self, part: int, records: int) -> pd.DataFrame:
+        items = [sorted(s) for s in self.state] if self.counter == "exact" else [[str(x) for x in r] for r in self.state.tolist()]
+        return pd.DataFrame({
+            "part": [part] * len(self.src), "src": self.src, "items": items, "allowance": self.allowance, "buckets": [records // self.width] * len(self.src),
+        })
+
+
+def build(edges: DataFrame, eps: float, counter: str = "bits", reps: int = 10, parts: int | None = None, family: str = "md5", seed: str = "") -> DataFrame:
+    """(part, src, items, allowance, buckets): the entries of each range of the arrival order; as many ranges as the records need, or ``parts``.
+
+    Bitmaps are made in the plan, so a task only folds them, one bucket at a time.
+    """
     width = math.ceil(1 / eps)
-    ordered = edges.select("src", "dst", "seq").repartitionByRange(parts, "seq").sortWithinPartitions("seq").select(
-        F.spark_partition_id().alias("part"), F.col("src").cast("string"), F.col("dst").cast("string")
+    parts = max(1, -(-edges.count() // PART_RECORDS)) if parts is None else parts
+    dst = F.col("dst").cast("string")
+    bits = BitPattern(reps, family=family, salt=seed).bits(["dst"])
+    item = {"bits": F.array(*bits), "exact": dst, "records": F.lit(0)}[counter].alias("item")
+    ordered = edges.select("src", dst.alias("dst"), "seq").repartitionByRange(parts, "seq").sortWithinPartitions("seq").select(
+        F.spark_partition_id().alias("part"), F.col("src").cast("string").alias("src"), item
     )
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        kept: dict = {}
-        n = part = 0
+        fold, n, part = _Fold(width, counter, reps), 0, 0
+        held_src, held = np.zeros(0, dtype=object), None
         for f in frames:
-            for part, src, dst in zip(f["part"], f["src"], f["dst"], strict=True):  # noqa: B007
-                n += 1
-                if src not in kept:
-                    kept[src] = (KINDS[counter](reps), math.ceil(n / width) - 1)
-                kept[src][0].add(dst)
-                if n % width == 0:
-                    kept = {s: e for s, e in kept.items() if e[0].size() + e[1] > n // width}
-        state = lambda c: c.bits if counter == "bits" else [c.n] if counter == "records" else sorted(c.items)
-        yield pd.DataFrame({
-            "part": [part] * len(kept), "src": list(kept), "items": [[str(x) for x in state(c)] for c, _ in kept.values()],
-            "allowance": [a for _, a in kept.values()], "buckets": [n // width] * len(kept),
-        })
+            if not len(f):
+                continue
+            part = int(f["part"].iloc[0])
+            own = np.stack(f["item"].to_list()).astype(np.int64) if counter == "bits" else f["item"].to_numpy()
+            src = np.concatenate((held_src, f["src"].to_numpy(dtype=object)))
+            items = own if held is None else np.concatenate((held, own))
+            whole = len(src) // width * width
+            for i in range(0, whole, width):
+                fold.add(src[i : i + width], items[i : i + width], True)
+            n += whole
+            held_src, held = src[whole:], items[whole:]
+        if len(held_src):
+            fold.add(held_src, held, False)
+            n += len(held_src)
+        yield fold.frame(part, n)
 
     return ordered.mapInPandas(run, "part int, src string, items array<string>, allowance long, buckets long")
 
 
+def fit_eps(edges: DataFrame, kb: float, counter: str = "bits", reps: int = 10, tries: int = 6, **kw) -> float:
+    """The eps at which the entries' space (as ``budgets.lossy_words`` has it) comes nearest to ``kb`` from below, by bisection of its logarithm."""
+    lo, hi = math.log(1e-5), math.log(0.5)
+    best = math.exp(hi)
+    for _ in range(tries):
+        mid = (lo + hi) / 2
+        if build(edges, math.exp(mid), counter, reps, **kw).count() * (reps + 2) * 8 <= kb * 1000:
+            best, hi = math.exp(mid), mid
+        else:
+            lo = mid
+    return best
+
+
 def merge(entries: DataFrame, counter: str = "bits", prune: bool = True) -> DataFrame:
     """(src, d, upper): counters united; a part that lacks the source may have dropped up to its number of buckets."""
     totals = entries.select("part", "buckets").distinct().agg(F.sum("buckets").alias("all"))
@@ -127,5 +205,5 @@ def merge(entries: DataFrame, counter: str = "bits", prune: bool = True) -> Data
     return (out.where("upper > all") if prune else out).drop("all")
 
 
-def degrees(edges: DataFrame, eps: float, counter: str = "bits", reps: int = 10, parts: int = 8) -> DataFrame:
-    return merge(build(edges, eps, counter, reps, parts), counter)
+def degrees(edges: DataFrame, eps: float, counter: str = "bits", reps: int = 10, parts: int | None = None, **kw) -> DataFrame:
+    return merge(build(edges, eps, counter, reps, parts, **kw), counter)

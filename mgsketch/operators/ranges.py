@@ -100,15 +100,19 @@ def range_sample(edges: DataFrame, lo: int, hi: int, places: int = 512, family:
 
 
 def range_lossy(edges: DataFrame, lo: int, hi: int, bits: int, eps: float, reps: int = 10) -> DataFrame:
-    """Lossy counting at each level the cover uses, added over its pieces."""
+    """Lossy counting at each level that the cover uses, added over its pieces. Every level has its own buckets and entries; all are folded in one pass
+    over the ordered records, and each range of the order keeps only the cover's blocks of the entries that it is left with."""
     from . import lossy
 
-    total = None
-    for level, block in dyadic_cover(lo, hi, bits):
-        at = edges.select(F.shiftright(F.col("src").cast("long"), level).alias("src"), F.concat_ws("|", "src", "dst").alias("dst"), "seq")
-        own = lossy.degrees(at, eps, "bits", reps).where(F.col("src") == str(block)).select("d")
-        total = own if total is None else total.union(own)
-    return total.agg(F.coalesce(F.sum("d"), F.lit(0.0)).alias("estimate"))
+    cover = dyadic_cover(lo, hi, bits)
+    levels = sorted({v for v, _ in cover})
+    at = edges.select(F.explode(F.array(*[
+        F.struct(F.lit(v).alias("level"), F.shiftright(F.col("src").cast("long"), v).alias("block")) for v in levels
+    ])).alias("c"), F.concat_ws("|", "src", "dst").alias("dst"), "seq")
+    named = at.select(F.concat_ws("/", "c.level", "c.block").alias("src"), "dst", "seq")
+    # each record stands once per level in a row, so a bucket of all levels holds as many records as one of a single level
+    own = lossy.merge(lossy.build(named, eps / len(levels), "bits", reps), "bits").where(F.col("src").isin(*[f"{v}/{a}" for v, a in cover]))
+    return own.agg(F.coalesce(F.sum("d"), F.lit(0.0)).alias("estimate"))
 
 
 def heavy_descent(tree: DataFrame, phi: float, m: float, bits: int, rows: int = 3, buckets: int = 64, counter=None) -> DataFrame:

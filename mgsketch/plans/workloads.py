@@ -2,32 +2,40 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import h60, h60_sql
+from ..functions.prefix import running_sums
 from ..operators import degrees, exact, lossy, moments
 from ..operators.counters import BitPattern
 from ..sources.edges import edge_view, sql
 from . import budgets, metrics
 
-_GRAIN = 1024
+#: Ranks whose sums one block adds up.
+_BLOCK_BITS = 12
 
 
-def zipf_edges(spark: SparkSession, sf_dir: str, z: float, copies: int = 1) -> DataFrame:
+def zipf_edges(spark: SparkSession, sf_dir: str, z: float, copies: int = 1, times: int = 1) -> DataFrame:
     """src, dst, seq: one edge per line of lineitem; its source is a rank with chance in proportion to 1/rank^z, masked by a hash.
 
-    Rank r holds the stretch of the unit interval between two running sums; a line's uniform number finds its stretch by an equi-join on the
-    cells of a fine raster that the stretch touches. ``copies`` repeats every edge later in the order, which changes no distinct degree.
+    There are as many ranks as parts. Rank r holds the stretch of the unit interval between two running sums, which blocks of ranks add up side by side; a line's uniform
+    number finds its stretch by an equi-join on the cells of a raster as fine as there are ranks. ``copies`` repeats every edge later in the order, which changes no distinct degree;
+    ``times`` gives so many different edges per line, for streams longer than the table.
     """
-    rank = spark.read.parquet(f"{sf_dir}/part.parquet").select((F.row_number().over(Window.orderBy("p_partkey"))).alias("r"))  # the dimension of ranks
-    w = rank.withColumn("w", 1.0 / F.pow(F.col("r").cast("double"), F.lit(float(z))))
-    cum = w.select("r", F.sum("w").over(Window.orderBy("r")).alias("hi"), F.sum("w").over(Window.partitionBy()).alias("all"))
-    cum = cum.select("r", (F.coalesce(F.lag("hi").over(Window.orderBy("r")), F.lit(0.0)) / F.col("all")).alias("lo"), (F.col("hi") / F.col("all")).alias("hi"))
-    cells = cum.select("r", "lo", "hi", F.explode(F.sequence(F.floor(F.col("lo") * _GRAIN), F.floor(F.col("hi") * _GRAIN))).alias("cell"))
-    lines = edge_view(spark, sf_dir, "part_supp").select("seq").withColumn("u", h60("u", "seq") / F.lit(2.0**60))
-    met = lines.withColumn("cell", F.floor(F.col("u") * _GRAIN)).join(cells, "cell").where("u >= lo and u < hi")
-    once = met.select(h60("mask", "r").alias("src"), F.col("seq").alias("dst"), "seq")
+    n = spark.read.parquet(f"{sf_dir}/part.parquet").count()
+    grain = 1 << max(10, n.bit_length())
+    w = spark.range(1, n + 1).select(F.col("id").alias("r"), (1.0 / F.pow(F.col("id").cast("double"), F.lit(float(z)))).alias("w"))
+    cum, total = running_sums(w, "r", "w", "hi", F.shiftright(F.col("r") - 1, _BLOCK_BITS))
+    cum = cum.crossJoin(F.broadcast(total)).select("r", ((F.col("hi") - F.col("w")) / F.col("total")).alias("lo"), (F.col("hi") / F.col("total")).alias("hi"))  # one row
+    cells = cum.select("r", "lo", F.explode(F.sequence(F.floor(F.col("lo") * grain), F.floor(F.col("hi") * grain))).alias("cell"))
+    lines = edge_view(spark, sf_dir, "part_supp").select("seq")
+    if times > 1:
+        lines = lines.select(h60("t", "seq", F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).alias("seq"))
+    lines = lines.withColumn("u", h60("u", "seq") / F.lit(2.0**60))
+    # of the ranks that touch a line's cell the last one that begins at or below its number holds it
+    met = lines.withColumn("cell", F.floor(F.col("u") * grain)).join(cells, "cell").where("lo <= u")
+    once = met.groupBy("seq").agg(F.max("r").alias("r")).select(h60("mask", "r").alias("src"), F.col("seq").alias("dst"), "seq")
     if copies == 1:
         return once
     return once.withColumn("c", F.explode(F.sequence(F.lit(0), F.lit(copies - 1)))).select("src", "dst", h60("copy", "c", "seq").alias("seq"))
@@ -121,8 +129,10 @@ def degree_by_size(spark, sf_dir, z: float = 1.2, kb: float = 175, shares=(0.1,
 def matching(spark, sf_dir, second: str = "fresh") -> DataFrame:
     """src, dst in both directions: customers in two halves by a hash, matched by rank; a second matching is fresh (shifted by one) or repeats the first."""
     c = spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_custkey").alias("k"))
-    order = Window.orderBy(F.md5(F.col("k").cast("string").cast("binary")), "k")  # a table of nodes; the lower-bound instance needs a global rank
-    ranked = c.select("k", (F.row_number().over(order) - 1).alias("i"), F.count("*").over(Window.partitionBy()).alias("n"))
+    h = F.md5(F.col("k").cast("string").cast("binary"))
+    order = c.select("k", F.struct(h.alias("h"), "k").alias("o"), F.lit(1).cast("long").alias("one"))
+    ranked, total = running_sums(order, "o", "one", "i", F.substring(F.col("o.h"), 1, 3))  # 4096 blocks of the hash
+    ranked = ranked.crossJoin(F.broadcast(total)).select("k", (F.col("i") - 1).alias("i"), F.col("total").alias("n"))  # one row
     half = F.floor(F.col("n") / 2)
     x = ranked.where(F.col("i") < half).select(F.col("k").alias("src"), F.col("i").alias("x"), half.alias("h"))
     y = ranked.where((F.col("i") >= half) & (F.col("i") < 2 * half)).select(F.col("k").alias("dst"), (F.col("i") - half).alias("y"))
