@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import functions as F
 
-from ..functions.hashing import h60_sql, hashes_sql, poly_hash_sql, poly_sign_sql, rho_sql
+from ..functions.hashing import h60_sql, hashes_sql, node_id, node_id_sql, poly_hash_sql, poly_sign_sql, rho_sql
 from ..operators import cascade, counters, degrees, deletions, exact, lossy, merge, moments, quantiles, ranges, windows
 from ..sources.edges import edge_view
 from ..sources.edges import sql as view
@@ -84,9 +84,38 @@ add("dc_bits_estimate", on("supp_part", lambda e: r6(B10.build(e, ["src"], ["dst
     f"SELECT src, {B10.zeros_sql()} AS zeros, round({B10.size_sql()}, 6) AS size FROM (SELECT src, {B10.build_sql(['dst'])} FROM {view('supp_part')} GROUP BY src)")
 add("dc_bits_stoch", on("nation_part", lambda e: r6(S64.build(e, ["src"], ["dst"]).select("src", S64.zeros().alias("zeros"), S64.size().alias("size")), "size")),
     f"SELECT src, {S64.zeros_sql()} AS zeros, round({S64.size_sql()}, 6) AS size FROM (SELECT src, {S64.build_sql(['dst'])} FROM {NP} GROUP BY src)")
-add("dc_hll", on("supp_part", lambda e: (c := counters.Hll()).build(e, ["src"], ["dst"]).select("src", c.size().alias("size"))))
-add("dc_theta", on("supp_part", lambda e: (c := counters.Theta()).build(e, ["src"], ["dst"]).select("src", c.size().alias("size"))))
-add("dc_native", on("supp_part", lambda e: counters.native(e, ["src"], ["dst"])))
+SP = view("supp_part")
+
+
+def banded(e, size, rsd: float):
+    """(src, d, within): whether a closed sketch's size lies within five standard deviations of the exact degree."""
+    return exact.degrees(e).join(size, "src").select("src", "d", (F.abs(F.col("size") - F.col("d")) <= 5 * rsd * F.col("d") + 1).alias("within"))
+
+
+HLL, THETA = counters.Hll(), counters.Theta()
+BAND = f"SELECT src, d, true AS within FROM {DEG.format(SP)}"
+add("dc_hll", on("supp_part", lambda e: banded(e, HLL.build(e, ["src"], ["dst"]).select("src", HLL.size().alias("size")), 1.04 / 64)), BAND)
+add("dc_theta", on("supp_part", lambda e: THETA.build(e, ["src"], ["dst"]).select("src", THETA.size().alias("size"))),  # exact below 4096 values
+    f"SELECT src, d::DOUBLE AS size FROM {DEG.format(SP)}")
+add("dc_native", on("supp_part", lambda e: banded(e, counters.native(e, ["src"], ["dst"]), 0.05)), BAND)
+
+
+def theta_pair(e):
+    """Destinations that the sites AF and NO share for each source, and those of AF alone."""
+    t = THETA.build(e.where("site in ('AF', 'NO')"), ["src", "site"], ["dst"]).groupBy("src").agg(
+        F.min_by("sketch", "site").alias("a"), F.max_by("sketch", "site").alias("b"), F.count("*").alias("n")
+    )
+    return t.where("n = 2").select("src", THETA.both("a", "b").alias("both"), THETA.only("a", "b").alias("only_a"))
+
+
+A_F, N_O = (f"(SELECT DISTINCT src, dst FROM {SP} WHERE site = '{x}')" for x in ("AF", "NO"))
+add("dc_theta_sets", on("supp_part", theta_pair),
+    f"""SELECT src, (count(*) FILTER (a AND b))::DOUBLE AS both, (count(*) FILTER (a AND NOT b))::DOUBLE AS only_a FROM (
+      SELECT coalesce(x.src, y.src) AS src, x.dst IS NOT NULL AS a, y.dst IS NOT NULL AS b FROM {A_F} x FULL JOIN {N_O} y ON x.src = y.src AND x.dst = y.dst)
+    GROUP BY src HAVING bool_or(a) AND bool_or(b)""")
+add("node_ids", lambda spark, d: spark.read.parquet(f"{d}/events.parquet").select("event_type").distinct().select("event_type", node_id("event_type").alias("id"))
+    .union(spark.read.parquet(f"{d}/nation.parquet").select(F.col("n_nationkey").cast("string"), node_id("n_nationkey"))),
+    f"SELECT event_type, {node_id_sql('event_type')} AS id FROM (SELECT DISTINCT event_type FROM events UNION ALL SELECT n_nationkey::VARCHAR FROM nation)")
 KMV = counters.Kmv(64)
 add("dc_kmv", on("supp_part", lambda e: r6(KMV.build(e, ["src"], ["dst"]).select("src", "n", "kth", KMV.size().alias("size")), "size")),
     f"""SELECT src, count(*) AS n, max(h) AS kth, round(CASE WHEN count(*) < 64 THEN count(*)::DOUBLE ELSE 63 / (max(h) / pow(2.0::DOUBLE, 60)) END, 6) AS size
@@ -217,7 +246,10 @@ add("heavy_grid", on("nation_part", lambda e: r6(degrees.heavy_batch(e, 0.042, "
 add("heavy_sample", on("nation_part", lambda e: r6(degrees.heavy_batch(e, 0.042, "sample", places=512), "d")), f"SELECT src, d FROM ({sample_sql(NP, bins_sql(NP, 512, 1, '0'))}), {M_SQL(NP)} WHERE d >= round(0.042::DOUBLE * m, 6)")
 add("heavy_grid_candidates", on("nation_part", lambda e: r6(degrees.heavy_batch(e, 0.042, "grid", 3, 64, 10, 512, "sample"), "d")),
     f"SELECT src, round(d, 6) AS d FROM {point_sql(NP, 3, 64, B10, nodes=bins_sql(NP, 512, 1, '0'))}, {M_SQL(NP)} WHERE d >= 0.042::DOUBLE * m")
-add("heavy_track", on("nation_part", lambda e: degrees.heavy_track(e, 0.042, 4, 3, 64)))
+HEAVY_GRID = ORACLES["heavy_grid"]
+add("heavy_track", on("nation_part", lambda e: r6(degrees.heavy_track(e, 0.042, 4, 3, 64), "d")), HEAVY_GRID)  # a node heavy at the end was so at its last slice
+add("heavy_track_edges", on("nation_part", lambda e: r6(degrees.heavy_track_edges(e, 0.042, 3, 64), "d")), HEAVY_GRID)
+add("heavy_track_sample", on("nation_part", lambda e: r6(degrees.heavy_track(e, 0.042, 4, point="sample", places=512), "d")), ORACLES["heavy_sample"])
 add("lossy_degrees", on("user_prop", lambda e: lossy.degrees(e, 0.01)))
 add("lossy_exact", on("user_prop", lambda e: lossy.degrees(e, 0.01, "exact")))
 add("lossy_records", on("user_prop", lambda e: lossy.degrees(e, 0.01, "records")))
@@ -325,7 +357,8 @@ add("quantile_union", on("part_supp", treed("dst", lambda t, bits: quantiles.qua
 QS = [i / 5 for i in range(1, 5)]
 add("hist_equidepth", on("part_supp", treed("pair", lambda t, bits: quantiles.histogram(t, 5, bits, rows=2, buckets=64, reps=8))), prefix_sql(PS, ("src", "dst"), 4, QS, 0))
 add("hist_union", on("part_supp", treed("dst", lambda t, bits: quantiles.histogram(t, 5, bits, rows=2, buckets=64, reps=8))), prefix_sql(PS, ("dst",), 4, QS, 0))
-add("degree_value_quantiles", on("part_supp", lambda e: quantiles.degree_value_quantiles(e, PHIS)))
+add("degree_value_quantiles", on("part_supp", lambda e: quantiles.degree_value_quantiles(e, PHIS)),
+    " UNION ALL ".join(f"SELECT {p}::DOUBLE AS phi, quantile_disc(d, {p}) AS d FROM {DEG.format(PS)}" for p in PHIS))
 VU = view("user_value").replace("AS src", "AS zz").replace("AS dst", "AS src").replace("AS zz", "AS dst")
 
 
@@ -347,7 +380,13 @@ SITES = ("AF", "AO", "NF", "NO", "RF", "RO")
 split = lambda e: [e.where(F.col("site") == s) for s in SITES]
 add("merge_grid", on("nation_part", lambda e: merge.merge_bits([degrees.grid_build(x, 3, 16, B10) for x in split(e)], ["row", "bucket"], B10)), grid_sql(NP, 3, 16, B10))
 add("merge_sample", on("cust_supp", lambda e: merge.merge_minwise([moments.sample(x, 32, 1) for x in split(e)])), f"SELECT * FROM {bins_sql(CS, 32, 1)}")
-add("merge_suffix", on("cust_supp", lambda e: merge.merge_suffix([merge.suffix_state(x, 8, 1) for x in split(e)]).select("grp", "place", "src", F.size("items").alias("d"))))
+SITE_ROWS = " UNION ALL ".join(
+    f"""SELECT p.grp, p.place, p.h, p.src, e.dst FROM (SELECT * FROM {CS} WHERE site = '{x}') e
+    JOIN {bins_sql(f"(SELECT * FROM {CS} WHERE site = '{x}')", 8, 1)} p ON e.src = p.src AND e.seq >= p.seq""" for x in SITES
+)
+add("merge_suffix", on("cust_supp", lambda e: merge.suffix_size(merge.merge_suffix([merge.suffix_state(x, 8, 1) for x in split(e)]))),
+    f"""WITH r AS MATERIALIZED ({SITE_ROWS}), low AS (SELECT grp, place, min(h) AS h FROM r GROUP BY grp, place)
+    SELECT grp, place, src, count(DISTINCT dst)::DOUBLE AS d FROM r JOIN low USING (grp, place, h) GROUP BY grp, place, src""")
 add("merge_moment_two_round", on("cust_supp", lambda e: merge.merge_two_round(split(e), 32, 2)),
     f"SELECT p.grp, p.place, p.h, p.src, x.d::DOUBLE AS d, x.d::DOUBLE AS x FROM {bins_sql(CS, 32, 2)} p JOIN {DEG.format(CS)} x ON p.src = x.src")
 PANE = "(SELECT *, seq // 1000 AS pane FROM " + UP + ")"
@@ -376,7 +415,11 @@ def queue_sql(hashes: int) -> str:
 
 WDEG = f"(SELECT src, count(DISTINCT dst) AS d FROM {WIN} GROUP BY src)"
 add("queue_sample", on("user_prop", newest(lambda e, now: windows.queue_sample(windows.queue_build(e, 8), now, 2000))), f"SELECT * FROM {queue_sql(8)}")
-add("queue_stats", on("user_prop", lambda e: windows.queue_stats(windows.queue_build(e, 8))))
+ALL_QUEUES = " UNION ALL ".join(f"SELECT {i} AS place, {hashes_sql('q', 8, 'src', 'dst')[i]} AS h, seq FROM {UP}" for i in range(8))
+add("queue_stats", on("user_prop", lambda e: r6(windows.queue_stats(windows.queue_build(e, 8)), "mean_length")),
+    f"""SELECT round(avg(n), 6) AS mean_length, max(n) AS max_length FROM (SELECT place, count(*) AS n FROM (
+      SELECT place, h, min(h) OVER (PARTITION BY place ORDER BY seq ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING) AS low FROM ({ALL_QUEUES}))
+      WHERE low IS NULL OR h < low GROUP BY place)""")
 add("m2_window", on("user_prop", newest(lambda e, now: r6(windows.window_moment(e, now, 2000, 16, 4, reps=8), "estimate"))),
     median_sql(f"(SELECT place % 4 AS grp, d::DOUBLE AS d FROM {queue_sql(16)} p JOIN {WDEG} x ON p.src = x.src)", "d", M_SQL(WIN, C8)))
 add("heavy_window", on("user_prop", newest(lambda e, now: windows.heavy_window(e, now, 2000, 0.05, 24))), f"SELECT src, count(*) AS hits FROM {queue_sql(24)} GROUP BY src HAVING count(*) >= 0.05 * 24")

@@ -1,6 +1,6 @@
 """Streaming forms. Bitmaps and minima ignore repeats, so their state stands replays; everything here is bounded by the sketch's size.
 
-``run`` drives a stream over what is there and returns the sink's rows, for queries and tests; users start the same frames with their own sinks.
+``run`` drives a stream over what is there into a Parquet sink and reads it back, for queries and tests; users start the same frames with their own sinks.
 """
 
 from __future__ import annotations
@@ -12,10 +12,11 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.hashing import hashes
-from ..operators import degrees, moments
+from ..operators import degrees, merge, moments
 from ..operators.counters import BitPattern, local_bits, local_size
 from ..sources.edges import EVENTS
 
@@ -29,21 +30,46 @@ def events_stream(spark: SparkSession, sf_dir: str, glob: str = "events.parquet"
     ).where("src is not null and dst is not null")
 
 
-def _folder(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None)
+def rate_edges(spark: SparkSession, records: int, sources: int = 97, destinations: int = 1009, partitions: int = 4) -> DataFrame:
+    """Edges made from a rate source, ``records`` per micro-batch: for load tests without files. Sources follow 1/rank roughly, so some are heavy."""
+    raw = (
+        spark.readStream.format("rate-micro-batch").option("rowsPerBatch", records).option("numPartitions", partitions).option("startTimestamp", 0)
+        .option("advanceMillisPerBatch", 1000).load()
+    )
+    n = F.col("value")
+    src = (F.lit(sources) / (n % sources + 1)).cast("long")
+    return raw.select(src.alias("src"), (n * 7919 % destinations).alias("dst"), n.alias("seq"), F.col("timestamp").alias("ts"), F.lit("rate").alias("site"))
+
+
+def folder(spark: SparkSession) -> str:
+    """A new folder below the session's shared one; on a single machine without such a setting, a private one."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         import tempfile
 
         base = "file://" + tempfile.mkdtemp(prefix="mgsketch_stream_")
     return f"{base.rstrip('/')}/stream-{uuid.uuid4().hex}"
 
 
-def run(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """All rows that the stream gives, through a table in memory."""
-    name = f"mg_{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", _folder(stream.sparkSession)).trigger(availableNow=True).start()
+def run(stream: DataFrame, mode: str = "append", place: str | None = None) -> DataFrame:
+    """All rows that the stream gives on what is there, through Parquet in the shared folder; nothing passes through the driver.
+
+    A batch that is replayed overwrites its own rows. ``complete`` keeps the last batch's rows only. The same ``place`` goes on where an earlier run stopped.
+    """
+    spark, place = stream.sparkSession, place or folder(stream.sparkSession)
+    rows = f"{place}/rows"
+
+    def keep(batch: DataFrame, i: int) -> None:
+        batch.write.mode("overwrite").parquet(rows if mode == "complete" else f"{rows}/batch={i}")
+
+    q = stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    target = spark._jvm.org.apache.hadoop.fs.Path(rows)
+    if not target.getFileSystem(spark._jsc.hadoopConfiguration()).exists(target):
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(rows).select(*stream.columns)
 
 
 def grid_stream(edges: DataFrame, rows: int, buckets: int, counter: BitPattern) -> DataFrame:
@@ -136,28 +162,38 @@ def moment_estimate(rows: DataFrame, reps: int = 20) -> DataFrame:
     return moments.median_of_means(last.crossJoin(m).select(F.lit(0).alias("grp"), (F.col("m") * moments.estimator("suffix", 2)).alias("x")))
 
 
-def track_heavy(edges: DataFrame, phi: float, rows: int, buckets: int, counter: BitPattern, done: Callable[[DataFrame], None]) -> None:
-    """Heavy nodes over a stream by foreachBatch: each batch's grid is united with the grid so far, and the batch's sources are scored again.
-    ``done`` gets (src, d) after the last batch. Replayed batches change nothing."""
-    held: dict = {"grid": None, "pairs": None, "names": None}
+def track_heavy(edges: DataFrame, phi: float, rows: int, buckets: int, counter: BitPattern, done: Callable[[DataFrame], None], point: str = "grid", places: int = 1024) -> None:
+    """Heavy nodes over a stream by foreachBatch: each batch's summary is united with the one so far, and the batch's sources are scored again, by the grid
+    or by their share of the edge sample (``point='sample'``, whose scores can also fall). ``done`` gets (src, d) after the last batch, no rows if there was none. Replayed batches change nothing."""
+    held: dict = {"summary": None, "pairs": None, "names": None}
     pairs = BitPattern(20, family=counter.family)
+    sampled = point == "sample"
+
+    def small(df: DataFrame) -> DataFrame:
+        """A summary, or the nodes at the threshold, cut off from the plans that made it."""
+        return df.sparkSession.createDataFrame(df.collect(), df.schema)
 
     def fold(batch: DataFrame, _: int) -> None:
-        spark = batch.sparkSession
         part = batch.select("src", "dst").persist()
-        g, p = degrees.grid_build(part, rows, buckets, counter), pairs.build(part, [], ["src", "dst"])
-        if held["grid"] is not None:
-            g, p = counter.merge(g.unionByName(held["grid"]), ["row", "bucket"]), pairs.merge(p.unionByName(held["pairs"]), [])
-        held["grid"] = spark.createDataFrame(g.collect(), g.schema)  # the sketch: rows x buckets rows
-        held["pairs"] = spark.createDataFrame(p.collect(), p.schema)
+        p = pairs.build(part, [], ["src", "dst"])
+        g = moments.sample(part, places, 1, "bins", counter.family) if sampled else degrees.grid_build(part, rows, buckets, counter)
+        if held["summary"] is not None:
+            g = merge.merge_minwise([g, held["summary"]]) if sampled else counter.merge(g.unionByName(held["summary"]), ["row", "bucket"])
+            p = pairs.merge(p.unionByName(held["pairs"]), [])
+        held["summary"], held["pairs"] = small(g), small(p)
         names = part.select("src").distinct()
         names = names if held["names"] is None else names.union(held["names"]).distinct()
         m = held["pairs"].select(pairs.size().alias("m"))
-        heavy = degrees.grid_point(held["grid"], names, rows, buckets, counter).crossJoin(m).where(F.col("d") >= phi * F.col("m")).select("src", "d")
-        held["heavy"] = spark.createDataFrame(heavy.collect(), heavy.schema)  # nodes at the threshold
+        if sampled:
+            hits = held["summary"].groupBy("src").agg(F.count("*").alias("hits")).crossJoin(held["summary"].agg(F.count("*").alias("n")))
+            scored = names.join(F.broadcast(hits), "src").crossJoin(m).select("src", (F.col("hits") * F.col("m") / F.col("n")).alias("d"))  # one row per place at most
+        else:
+            scored = degrees.grid_point(held["summary"], names, rows, buckets, counter)
+        held["heavy"] = small(scored.crossJoin(m).where(F.col("d") >= phi * F.col("m")).select("src", "d"))
         held["names"] = held["heavy"].select("src")
         part.unpersist()
 
-    q = edges.writeStream.foreachBatch(fold).option("checkpointLocation", _folder(edges.sparkSession)).trigger(availableNow=True).start()
+    q = edges.writeStream.foreachBatch(fold).option("checkpointLocation", folder(edges.sparkSession)).trigger(availableNow=True).start()
     q.awaitTermination()
-    done(held.get("heavy"))
+    none = edges.sparkSession.createDataFrame([], StructType([edges.schema["src"], StructField("d", DoubleType())]))
+    done(held.get("heavy", none))
