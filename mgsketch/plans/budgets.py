@@ -5,8 +5,9 @@ from __future__ import annotations
 import math
 
 
-def moment_words(places: int, groups: int, reps: int = 20, eps: float = 0.1) -> int:
-    return reps + places * groups * (3 + math.ceil(1 / eps**2))
+def moment_words(places: int, groups: int, reps: int = 20, cap: int = 100) -> int:
+    """Each estimator: seed, minimum, edge; a list of ``cap`` neighbours; a counter for the others."""
+    return reps + places * groups * (3 + cap + reps)
 
 
 def tugofwar_words(buckets: int, groups: int, reps: int) -> int:
@@ -33,9 +34,9 @@ def _words(kb: float) -> int:
     return int(kb * 1000 / 8)
 
 
-def fit_moment(kb: float, reps: int = 20, groups: int = 5, eps: float = 0.1) -> int:
+def fit_moment(kb: float, reps: int = 20, groups: int = 5, cap: int = 100) -> int:
     """Places per group."""
-    return max(1, (_words(kb) - reps) // (groups * (3 + math.ceil(1 / eps**2))))
+    return max(1, (_words(kb) - reps) // (groups * (3 + cap + reps)))
 
 
 def fit_tugofwar(kb: float, reps: int = 20, groups: int = 5) -> int:

@@ -74,5 +74,16 @@ def seconds_per_million(f: Callable[[], DataFrame], edges: int) -> float:
     return timed(f) / max(1, edges) * 1e6
 
 
+def space_bytes(summary: DataFrame) -> int:
+    """Bytes of a summary's rows at 8 a number and array element, and the length of text and sketches."""
+    kinds = {"string": F.octet_length, "binary": F.octet_length}
+    cost = F.lit(0)
+    for f in summary.schema.fields:
+        kind = f.dataType.typeName()
+        one = F.lit(8) * F.size(F.col(f.name)) if kind == "array" else kinds[kind](F.col(f.name)) if kind in kinds else F.lit(8)
+        cost = cost + F.coalesce(one, F.lit(0))
+    return int(summary.agg(F.coalesce(F.sum(cost), F.lit(0)).alias("n")).first()["n"])
+
+
 def entry_count(summary: DataFrame) -> int:
     return summary.count()

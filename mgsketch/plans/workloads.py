@@ -31,7 +31,7 @@ def zipf_edges(spark: SparkSession, sf_dir: str, z: float, copies: int = 1, time
     cells = cum.select("r", "lo", F.explode(F.sequence(F.floor(F.col("lo") * grain), F.floor(F.col("hi") * grain))).alias("cell"))
     lines = edge_view(spark, sf_dir, "part_supp").select("seq")
     if times > 1:
-        lines = lines.select(h60("t", "seq", F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).alias("seq"))
+        lines = lines.select("seq", F.explode(F.sequence(F.lit(0), F.lit(times - 1))).alias("t")).select(h60("t", "seq", "t").alias("seq"))
     lines = lines.withColumn("u", h60("u", "seq") / F.lit(2.0**60))
     # of the ranks that touch a line's cell the last one that begins at or below its number holds it
     met = lines.withColumn("cell", F.floor(F.col("u") * grain)).join(cells, "cell").where("lo <= u")
@@ -49,26 +49,43 @@ def zipf_sql(z: float) -> str:
       ON l.u >= c.lo)"""
 
 
-def moment_methods(kb: float, reps: int = 20, groups: int = 5) -> dict:
-    """The compared estimators of M_2 at equal space."""
-    k = budgets.fit_moment(kb - 4, reps, groups)  # 4 KB count the edges
+#: The described estimator's list: 1 / 0.1^2 neighbours are told apart.
+LIST = 100
+#: Kilobytes that count the edges; taken from the budget of the methods that need the count.
+COUNT_KB = 4
+
+
+def moment_methods(kb: float, reps: int = 20, groups: int = 5, seed: str = "", family: str = "xx") -> dict:
+    """The compared estimators of M_2 at equal space. The first is the described form: an own hash per estimator, neighbours from the sampled edge on, a list of LIST of
+    them and a counter for the others; the second counts all of them; the third is ours: one hash per group, all neighbours of a sampled node, counted exactly in the second pass."""
+    k = budgets.fit_moment(kb - COUNT_KB, reps, groups, LIST)
     b = budgets.fit_tugofwar(kb, reps, groups)
+    own = {"groups": groups, "reps": reps, "m": "hll", "family": family, "seed": seed}
     return {
-        "min-wise": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", reps=reps, m="hll", family="xx"),
-        "min-wise, no exact list": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", rank="suffix", cap=0, reps=reps, m="hll", family="xx"),
-        "min-wise, list": lambda e: moments.moment(e, places=k, groups=groups, sampler="bins", rank="suffix", cap=100, reps=reps, m="hll", family="xx"),
-        "tug-of-war": lambda e: moments.tug_of_war(e, b, groups, reps, family="xx"),
+        "min-wise": lambda e: moments.moment(e, places=k, sampler="all", rank="suffix", cap=LIST, **own),
+        "min-wise, no exact list": lambda e: moments.moment(e, places=k, sampler="all", rank="suffix", cap=0, **own),
+        "min-wise, full degree": lambda e: moments.moment(e, places=k, sampler="bins", rank="full", **own),
+        "tug-of-war": lambda e: moments.tug_of_war(e, b, groups, reps, family=family, seed=seed),
     }
 
 
-def moment_errors(edges: DataFrame, kb: float, label: float) -> DataFrame:
-    """(label, method, kb, estimate, truth, error) for each method on one stream, single runs."""
+def moment_errors(edges: DataFrame, kb: float, label: float, seeds=("",), methods=None, name: str = "") -> DataFrame:
+    """(stream, label, method, seed, kb, estimate, truth, error) for each method and seed on one stream; a row is a single run."""
     truth = exact.moment(edges, 2).select(F.col("m2").cast("double").alias("truth"))
     out = None
-    for name, f in moment_methods(kb).items():
-        row = f(edges).select(F.lit(float(label)).alias("label"), F.lit(name).alias("method"), F.lit(float(kb)).alias("kb"), "estimate")
-        out = row if out is None else out.union(row)
-    return out.crossJoin(truth).withColumn("error", metrics.relative_error("estimate", "truth"))
+    for seed in seeds:
+        for method, f in moment_methods(kb, seed=seed).items():
+            if methods is None or method in methods:
+                row = f(edges).select(
+                    F.lit(name).alias("stream"), F.lit(float(label)).alias("label"), F.lit(method).alias("method"), F.lit(seed).alias("seed"), F.lit(float(kb)).alias("kb"), "estimate"
+                )
+                out = row if out is None else out.union(row)
+    return out.crossJoin(F.broadcast(truth)).withColumn("error", metrics.relative_error("estimate", "truth"))  # one row
+
+
+def _held(edges: DataFrame) -> DataFrame:
+    """A made stream that several methods read: kept where there is room, made again where an executor was lost."""
+    return edges.persist()
 
 
 def _each(items, f) -> DataFrame:
@@ -78,52 +95,80 @@ def _each(items, f) -> DataFrame:
     return out
 
 
-def moment_by_skew(spark, sf_dir, zs=(0.0, 0.5, 1.0, 1.5, 2.0), kb: float = 130) -> DataFrame:
-    return _each(zs, lambda z: moment_errors(zipf_edges(spark, sf_dir, z), kb, z))
+def moment_by_skew(spark, sf_dir, zs=(0.0, 0.5, 1.0, 1.5, 2.0), kb: float = 130, **kw) -> DataFrame:
+    return _each(zs, lambda z: moment_errors(_held(zipf_edges(spark, sf_dir, z)), kb, z, name="zipf", **kw))
+
+
+#: The stand-ins of the two real streams: many destinations per source, and few that recur often.
+REAL = ("cust_supp", "supp_nation")
 
 
-def moment_by_space(spark, sf_dir, view: str = "cust_supp", kbs=(25, 100, 400)) -> DataFrame:
-    e = edge_view(spark, sf_dir, view)
-    return _each(kbs, lambda kb: moment_errors(e, kb, kb))
+def moment_by_space(spark, sf_dir, views=REAL, kbs=(25, 100, 400), **kw) -> DataFrame:
+    return _each(views, lambda v: _each(kbs, lambda kb: moment_errors(edge_view(spark, sf_dir, v), kb, kb, name=v, **kw)))
 
 
-def moment_by_size(spark, sf_dir, z: float = 1.5, kb: float = 130, shares=(0.01, 0.1, 1.0)) -> DataFrame:
-    e = zipf_edges(spark, sf_dir, z)
-    return _each(shares, lambda s: moment_errors(e.where(h60("part", "seq") < int(s * (1 << 60))), kb, s))
+def sized(spark, sf_dir, z: float, size: int) -> DataFrame:
+    """A Zipf stream of about ``size`` edges, fewer or more than the table has lines."""
+    lines = edge_view(spark, sf_dir, "part_supp").count()
+    times = max(1, -(-size // max(1, lines)))
+    share = size / max(1, lines * times)
+    e = zipf_edges(spark, sf_dir, z, times=times)
+    return e if share >= 1 else e.where(h60("part", "seq") < int(share * (1 << 60)))
 
 
-def degree_errors(edges: DataFrame, kb: float, label: float, reps: int = 10, rows: int = 5, methods=("sample", "grid", "lossy")) -> DataFrame:
-    """(label, method, error): mean absolute error over the 20 largest degrees, as a share of the number of edges."""
+def moment_by_size(spark, sf_dir, z: float = 1.5, kb: float = 130, sizes=(10_000, 100_000, 1_000_000), **kw) -> DataFrame:
+    return _each(sizes, lambda n: moment_errors(_held(sized(spark, sf_dir, z, n)), kb, n, name="zipf", **kw))
+
+
+def degree_errors(edges: DataFrame, kb: float, label: float, reps: int = 10, rows: int = 5, methods=("sample", "grid", "lossy"), seed: str = "", name: str = "") -> DataFrame:
+    """(stream, label, method, seed, error): mean absolute error over the 20 largest degrees, as a share of the number of edges.
+
+    Lossy counting gets the eps at which its entries take up the budget; that takes a few passes before this plan runs.
+    """
     top = exact.top_degrees(edges, 20)
     m = exact.moment(edges, 1).select(F.col("m1").alias("m"))
     out = None
-    for name in methods:
-        if name == "sample":
-            est = degrees.sample_point(edges, top.select("src"), budgets.fit_sample(kb), "bins", "xx").select("src", F.col("d").alias("est"))
-        elif name == "grid":
+    for method in methods:
+        if method == "sample":
+            est = degrees.sample_point(edges, top.select("src"), budgets.fit_sample(kb), "bins", "xx", seed=seed).select("src", F.col("d").alias("est"))
+        elif method == "grid":
             b = budgets.fit_grid(kb, reps, rows)
-            c = BitPattern(reps, family="xx")
-            est = degrees.grid_point(degrees.grid_build(edges, rows, b, c), top.select("src"), rows, b, c).select("src", F.col("d").alias("est"))
+            c = BitPattern(reps, family="xx", salt=seed)
+            est = degrees.grid_point(degrees.grid_build(edges, rows, b, c, seed=seed), top.select("src"), rows, b, c, seed=seed).select("src", F.col("d").alias("est"))
         else:
-            eps = max(1e-4, (reps + 2) * 8 / (kb * 1000))
-            est = lossy.degrees(edges, eps, "bits", reps).select(F.col("src").cast("long").alias("src"), F.col("d").alias("est"))
-        row = metrics.topk_degree_error(top, est, m).select(F.lit(float(label)).alias("label"), F.lit(name).alias("method"), "error")
+            eps = lossy.fit_eps(edges, kb, "bits", reps, family="xx", seed=seed)
+            est = lossy.degrees(edges, eps, "bits", reps, family="xx", seed=seed).select(F.col("src").cast("long").alias("src"), F.col("d").alias("est"))
+        row = metrics.topk_degree_error(top, est, m).select(F.lit(name).alias("stream"), F.lit(float(label)).alias("label"), F.lit(method).alias("method"), F.lit(seed).alias("seed"), "error")
         out = row if out is None else out.union(row)
     return out
 
 
-def degree_by_skew(spark, sf_dir, zs=(0.5, 1.0, 1.5, 2.0), kb: float = 175) -> DataFrame:
-    return _each(zs, lambda z: degree_errors(zipf_edges(spark, sf_dir, z), kb, z))
+def degree_by_skew(spark, sf_dir, zs=(0.5, 1.0, 1.5, 2.0), kb: float = 175, **kw) -> DataFrame:
+    return _each(zs, lambda z: degree_errors(_held(zipf_edges(spark, sf_dir, z)), kb, z, name="zipf", **kw))
 
 
-def degree_by_space(spark, sf_dir, view: str = "nation_part", kbs=(25, 100, 400)) -> DataFrame:
-    e = edge_view(spark, sf_dir, view)
-    return _each(kbs, lambda kb: degree_errors(e, kb, kb))
+def degree_by_space(spark, sf_dir, views=("nation_part", "supp_nation"), kbs=(25, 100, 400), **kw) -> DataFrame:
+    return _each(views, lambda v: _each(kbs, lambda kb: degree_errors(edge_view(spark, sf_dir, v), kb, kb, name=v, **kw)))
 
 
-def degree_by_size(spark, sf_dir, z: float = 1.2, kb: float = 175, shares=(0.1, 1.0)) -> DataFrame:
-    e = zipf_edges(spark, sf_dir, z)
-    return _each(shares, lambda s: degree_errors(e.where(h60("part", "seq") < int(s * (1 << 60))), kb, s))
+def degree_by_size(spark, sf_dir, z: float = 1.2, kb: float = 175, sizes=(10_000, 100_000, 1_000_000), **kw) -> DataFrame:
+    return _each(sizes, lambda n: degree_errors(_held(sized(spark, sf_dir, z, n)), kb, n, name="zipf", **kw))
+
+
+def update_seconds(edges: DataFrame, kb_moment: float = 130, kb_degree: float = 175, methods=None) -> dict[str, float]:
+    """Seconds per million edges to build each method's summary and to ask it once, single runs."""
+    n = edges.count()
+    b, k = budgets.fit_grid(kb_degree), budgets.fit_sample(kb_degree)
+    c = BitPattern(10, family="xx")
+    eps = (10 + 2) * 8 / (kb_degree * 1000)
+    runs = {f"M_2, {name}": lambda f=f: f(edges) for name, f in moment_methods(kb_moment).items()}
+    runs |= {
+        "degree, grid": lambda: degrees.grid_build(edges, 5, b, c),
+        "degree, lossy": lambda: lossy.build(edges, eps, family="xx"),
+        "degree, sample (bins)": lambda: degrees.sample_point(edges, None, k, "bins", "xx"),
+        "degree, sample (a hash per place)": lambda: degrees.sample_point(edges, None, k, "all", "xx"),
+    }
+    return {name: metrics.seconds_per_million(f, n) for name, f in runs.items() if methods is None or name in methods}
 
 
 def matching(spark, sf_dir, second: str = "fresh") -> DataFrame:

@@ -1,4 +1,4 @@
-"""Streams and experiments. Sweeps run over all the settings that ``mgsketch.plans.workloads`` has; ``bench.py`` runs none of them."""
+"""Streams and experiments. Sweeps run over the default settings of ``mgsketch.plans.workloads``; ``experiments.py`` at the top runs them longer, with seeds and to 10 million edges."""
 
 from __future__ import annotations
 
