@@ -31,6 +31,8 @@ SLACK = 0.2
 PARITIES, AT_A_TIME = 2048, 512
 #: Rounds that try each member only against some before it, against how many of each band, and how many members of a band stand in one line on average.
 ROUNDS, LOOK_BACK, LINE = 2, 4, 256
+#: Members of a band that one tile of the final sweep holds on a side, on average; copies from which a class is joined apart.
+TILE, COPIES = 1024, 65_536
 
 
 def shingle_sets(texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -172,15 +174,18 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     written table, and the only figure that reaches the driver is the number of changed labels.
     """
     both = written(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    label = written(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("c")))
+    label = state = written(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("c")))
     for _ in range(most_rounds):
         near = both.join(label.select(F.col("a").alias("b"), "c"), "b").groupBy("a").agg(F.min("c").alias("m"))
         hooked = label.join(near, "a").select("a", F.col("c").alias("old"), F.least("c", "m").alias("c"))
         roots = label.select(F.col("a").alias("c"), F.col("c").alias("up"))
         jumped = hooked.join(roots, "c", "left").select("a", "old", F.least("c", F.coalesce("up", "c")).alias("c"))
         jumped = written(jumped)
+        discard(state)
+        state = jumped
         label = jumped.select("a", "c")
         if jumped.where("old != c").limit(1).count() == 0:
+            discard(both)
             return label.select(F.col("a").alias("node"), F.col("c").alias("component"))
     raise RuntimeError(f"labels still change after {most_rounds} rounds")
 
@@ -259,19 +264,30 @@ def near_duplicates(
         links = found if links is None else links.union(found)
         label = components(links)
 
-    # The sweep tests inside the join, so pairs that cannot reach the threshold are never rows.
-    rest = written(opened(label).drop("n").join(sigs, "rep"))
-    cross = side(rest, "a").join(side(rest, "b"), "key").where((F.col("comp_a") != F.col("comp_b")) & (F.col("a") > F.col("b")) & possible)
-    label = components(links.union(confirmed(cross.select("a", "b").distinct())))
-
-    of_class = classes.join(label.withColumnRenamed("node", "rep"), "rep", "left").select(
-        "n_shingles", "d1", "d2", F.coalesce("component", "rep").alias("component_id")
-    )
+    # The sweep tests inside the join, so pairs that cannot reach the threshold are never rows. A large band is a square of tiles, each a key of its own:
+    # every pair of members meets in exactly one tile, and no task gets more than a tile's tests at a time.
+    rest = opened(label)
+    wide = rest.groupBy("key").agg(F.ceil(F.count("*") / TILE).cast("int").alias("tiles"))
+    rest = written(rest.drop("n").join(wide, "key").withColumn("tile", F.pmod(F.xxhash64("rep", F.lit(ROUNDS)), F.col("tiles")).cast("int")).join(sigs, "rep"))
+    across = side(rest.withColumn("other", F.explode(F.sequence(F.col("tile"), F.col("tiles") - 1))).withColumnRenamed("tile", "i").withColumnRenamed("other", "j").drop("tiles"), "a")
+    down = side(rest.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tile")))).withColumnRenamed("tile", "j").withColumnRenamed("other", "i").drop("tiles"), "b")
+    once = (F.col("i") < F.col("j")) | (F.col("a") > F.col("b"))
+    cross = across.join(down, ["key", "i", "j"]).where((F.col("comp_a") != F.col("comp_b")) & once & possible)
+    label = components(links.union(confirmed(cross.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())))
+
+    of_class = written(classes.join(label.withColumnRenamed("node", "rep"), "rep", "left").select(
+        "n_shingles", "d1", "d2", "copies", F.coalesce("component", "rep").alias("component_id")
+    ))
+    # Texts without words belong to no class. Classes of very many copies are few and known by their size, so Spark can send them along; the others meet by a shuffle.
+    key = ["n_shingles", "d1", "d2"]
+    few = written(of_class.where(F.col("copies") >= COPIES).drop("copies"))
+    rows = base.select("doc_id", *key)
+    alone = rows.where("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
+    named = rows.where("n_shingles > 0 and doc_id is not null").join(few.withColumnRenamed("component_id", "known"), key, "left")
+    met = named.where("known is null").drop("known").join(of_class.where(F.col("copies") < COPIES).drop("copies"), key, "left")
+    out = alone.union(named.where("known is not null").select("doc_id", "n_shingles", "known")).union(met.select("doc_id", "n_shingles", "component_id"))
     return (
-        base.select("doc_id", "n_shingles", "d1", "d2")
-        .join(of_class, ["n_shingles", "d1", "d2"], "left")
-        .select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).alias("c"))
-        .select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "doc_id")).alias("component_id"))
+        out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
         .withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
     )
 

@@ -1,13 +1,13 @@
 """Inner-product search over a vector table: exact by ball trees, approximate by an inverted file.
 
-Both deal candidates into shards of at most about ``SHARD`` vectors and queries into blocks of at most about ``BLOCK``;
-a task gets one shard and one block, whatever the skew of the data, and returns its best per query.
+Candidates are dealt once into shards of about ``SHARD`` vectors and stay there; a query travels to each shard that it has to visit. A task reads
+a shard's vectors, builds its index and then answers the shard's queries batch by batch, so neither side is multiplied by the other and memory is that of one shard.
 """
 
 from __future__ import annotations
 
 import heapq
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -15,11 +15,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, IntegerType, StructField, StructType
 
-from .common import table, written
+from .common import table, tidied, written
 
-SHARD, BLOCK = 8192, 4096
-#: Sizes of the bounded sample that the inverted file is fitted on.
-FIT_ROWS, FIT_QUERIES = 20_000, 256
+SHARD = 2048
+#: Rounds in which an exact search sends queries on, each with the kth score found so far.
+WAVES = 3
+#: Bounds of the sample that the inverted file is fitted on, of its queries, and of its lists.
+FIT_ROWS, FIT_QUERIES, LISTS = 65_536, 256, 8192
 
 
 def vectors(df: DataFrame, nonzero: bool) -> DataFrame:
@@ -51,6 +53,37 @@ def _parts(rows: int, most: int) -> int:
     return max(1, -(-rows // most))
 
 
+def _at_shards(held: DataFrame, asked: DataFrame, index: Callable[[pa.Table], Callable[[pa.Table], pa.Table]], schema: str, parts: int) -> DataFrame:
+    """What ``index(a shard's rows)`` answers to the queries sent to it.
+
+    ``held`` and ``asked`` have an integer ``shard``. Rows meet sorted by shard, vectors before queries; a shard without vectors or without queries gives nothing.
+    """
+    columns = list(dict.fromkeys([*held.columns, *asked.columns]))
+    fill = lambda df, other, kind: df.select(
+        F.lit(kind).alias("kind"), *[F.col(c) if c in df.columns else F.lit(None).cast(other.schema[c].dataType).alias(c) for c in columns]
+    )
+    rows = fill(held, asked, 0).unionByName(fill(asked, held, 1))
+
+    @tidied
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shard, vectors, ask = None, [], None
+        for b in batches:
+            if not b.num_rows:
+                continue
+            s, k = b.column("shard").to_numpy(), b.column("kind").to_numpy()
+            cut = np.flatnonzero((s[1:] != s[:-1]) | (k[1:] != k[:-1])) + 1
+            for lo, hi in zip([0, *cut.tolist()], [*cut.tolist(), b.num_rows], strict=True):
+                if s[lo] != shard:
+                    shard, vectors, ask = s[lo], [], None
+                if k[lo] == 0:
+                    vectors.append(b.slice(lo, hi - lo))
+                elif vectors:
+                    ask = ask or index(pa.Table.from_batches(vectors))
+                    yield from ask(pa.Table.from_batches([b.slice(lo, hi - lo)])).combine_chunks().to_batches()
+
+    return rows.repartitionById(parts, F.col("shard")).sortWithinPartitions("shard", "kind").mapInArrow(run, schema)
+
+
 def _best(found: DataFrame, k: int) -> DataFrame:
     """The k best of each query, ties to the smaller vec_id; Spark limits groups before the shuffle."""
     from pyspark.sql import Window
@@ -128,62 +161,62 @@ def _integers(x: np.ndarray) -> np.ndarray:
     return np.floor(256.0 * x)
 
 
-def _exact_shard(k: int):
+def _exact_index(k: int):
     schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64())])
 
-    def run(rows: pa.Table, asks: pa.Table) -> pa.Table:
-        out: list[tuple[int, int, int]] = []
-        if rows.num_rows and asks.num_rows:
-            ids = rows.column("vec_id").to_numpy()
-            points, queries = _integers(matrix(rows.column("embedding"))), _integers(matrix(asks.column("q")))
+    def index(rows: pa.Table):
+        ids, points = rows.column("vec_id").to_numpy(), _integers(matrix(rows.column("embedding")))
+        tree, most = BallTree(points), np.abs(points).max() * points.shape[1]
+
+        def ask(asks: pa.Table) -> pa.Table:
+            out: list[tuple[int, int, int]] = []
+            queries = _integers(matrix(asks.column("q")))
             floors = asks.column("floor").to_numpy(zero_copy_only=False)
-            most = np.abs(points).max() * np.abs(queries).max() * points.shape[1]
-            if most < 2**53:  # sums of doubles are then exact
-                tree = BallTree(points)
+            if most * np.abs(queries).max() < 2**53:  # sums of doubles are then exact
                 for own, q, floor in zip(asks.column("ask").to_pylist(), queries, floors, strict=True):
                     out += [(own, v, int(s)) for s, v in tree.search(q, own, ids, k, -np.inf if np.isnan(floor) else floor)]
             else:
                 exact = [[int(x) for x in p] for p in points]
                 for own, q in zip(asks.column("ask").to_pylist(), queries, strict=True):
                     qi = [int(x) for x in q]
-                    scored = ((sum(a * b for a, b in zip(p, qi, strict=True)), -int(v)) for p, v in zip(exact, ids, strict=True) if v != own)
-                    out += [(own, -v, max(-(2**63), min(2**63 - 1, s))) for s, v in heapq.nlargest(k, scored)]
-        return pa.Table.from_arrays([pa.array(c, type=pa.int64()) for c in (zip(*out, strict=True) if out else ([], [], []))], schema=schema)
+                    scored = ((max(-(2**63), min(2**63 - 1, sum(a * b for a, b in zip(p, qi, strict=True)))), -int(v)) for p, v in zip(exact, ids, strict=True) if v != own)
+                    out += [(own, -v, s) for s, v in heapq.nlargest(k, scored)]
+            return pa.Table.from_arrays([pa.array(c, type=pa.int64()) for c in (zip(*out, strict=True) if out else ([], [], []))], schema=schema)
 
-    return run
+        return ask
+
+    return index
 
 
 def exact_top_k(df: DataFrame, k: int = 5, every: int = 50) -> DataFrame:
     """query_id, rank, vec_id, score of the k largest integer inner products for each vec_id divisible by ``every``.
 
-    Each shard has a ball tree. Every query is first searched in its own shard; the kth score found there is the floor with which all
-    other shards start. Scores beyond the range of a long are cut to its ends. See ``vectors`` for rows that take no part.
+    Each shard has a ball tree. Every query is first searched in its own shard; the other shards follow in WAVES rounds, and with each round a query carries the
+    kth score that it has found so far, below which no node is opened. Scores beyond the range of a long are cut to its ends; products too large for
+    exact sums of doubles are added up as whole numbers, without a tree. See ``vectors`` for rows that take no part.
     """
     rows = vectors(df, nonzero=False)
     asked = rows.where(F.col("vec_id") % every == 0)
-    shards, blocks = _parts(rows.count(), SHARD), _parts(asked.count(), BLOCK)
+    shards = _parts(rows.count(), SHARD)
     home = F.pmod(F.xxhash64("vec_id"), F.lit(shards)).cast("int")
-    block = F.pmod(F.xxhash64("vec_id", F.lit(1)), F.lit(blocks)).cast("int")
-    dealt = rows.select("vec_id", "embedding", home.alias("shard"))
-    asks = asked.select("vec_id", "embedding", home.alias("home"), block.alias("block"))
-    schema = "query_id long, vec_id long, score long"
-    each = dealt.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-
-    def search(questions: DataFrame) -> DataFrame:
-        return each.groupBy("shard", "block").cogroup(questions.toDF("ask", "q", "to", "part", "floor").groupBy("to", "part")).applyInArrow(_exact_shard(k), schema)
-
-    own = asks.select(F.col("vec_id").alias("ask"), F.col("embedding").alias("q"), F.col("home").alias("shard"), "block", F.lit(float("nan")).alias("floor"))
-    near = written(search(own))
-    if shards == 1:
-        return _best(near, k)
-    kth = near.groupBy("query_id").agg(F.when(F.count("*") >= k, F.min("score")).cast("double").alias("floor"))
-    rest = (
-        asks.join(kth, asks.vec_id == kth.query_id, "left")
-        .select(F.col("vec_id").alias("ask"), F.col("embedding").alias("q"), "home", "block", F.coalesce("floor", F.lit(float("nan"))).alias("floor"))
-        .withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-        .where("shard != home").select("ask", "q", "shard", "block", "floor")
-    )
-    return _best(near.union(search(rest)), k)
+    held = rows.select("vec_id", "embedding", home.alias("shard"))
+    asks = asked.select(F.col("vec_id").alias("ask"), F.col("embedding").alias("q"), home.alias("home"), F.lit(float("nan")).alias("floor"))
+
+    def search(questions: DataFrame, own: DataFrame) -> DataFrame:
+        return written(_at_shards(own, questions, _exact_index(k), "query_id long, vec_id long, score long", shards))
+
+    found = search(asks.withColumnRenamed("home", "shard"), held)
+    waves = min(WAVES, shards - 1)
+    for wave in range(waves):
+        kth = _best(found, k).groupBy(F.col("query_id").alias("ask")).agg(F.when(F.count("*") >= k, F.min("score")).cast("double").alias("kth"))
+        sent = (
+            asks.join(kth, "ask", "left").withColumn("floor", F.coalesce("kth", "floor"))
+            # the shards of this round, counted on from the query's own
+            .withColumn("step", F.explode(F.sequence(F.lit(1 + wave * (shards - 1) // waves), F.lit((wave + 1) * (shards - 1) // waves))))
+            .select("ask", "q", "floor", F.pmod(F.col("home") + F.col("step"), F.lit(shards)).cast("int").alias("shard"))
+        )
+        found = found.union(search(sent, held))
+    return _best(found, k)
 
 
 # ------------------------------------------------------------------ approximate: inverted file, product quantiser
@@ -272,26 +305,27 @@ def _route(index: InvertedFile, shard_of: np.ndarray, counts: np.ndarray, least:
                     shards.append(int(s))
                     lists.append(visit[shard_of[visit] == s].astype(np.int32).tolist())
             t = pa.Table.from_batches([b]).take(pa.array(rows, type=pa.int64()))
-            t = t.append_column("shard", pa.array(shards, type=pa.int32())).append_column("lists", pa.array(lists, type=pa.list_(pa.int32())))
+            t = t.append_column("first", pa.array(shards, type=pa.int32())).append_column("lists", pa.array(lists, type=pa.list_(pa.int32())))
             yield from t.combine_chunks().to_batches()
 
     return run
 
 
-def _ivf_shard(index: InvertedFile, k: int, depth: int):
+def _list_index(index: InvertedFile, k: int, depth: int):
     schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
 
-    def run(rows: pa.Table, asks: pa.Table) -> pa.Table:
-        out: tuple[list, list, list] = ([], [], [])
-        if rows.num_rows and asks.num_rows:
-            lists = rows.column("list").to_numpy()
-            order = np.lexsort((rows.column("vec_id").to_numpy(), lists))
-            rows = rows.take(pa.array(order))
-            ids, lists = rows.column("vec_id").to_numpy(), lists[order]
-            points = matrix(rows.column("embedding"))
-            codes = np.frombuffer(b"".join(rows.column("code").to_pylist()), dtype=np.uint8).reshape(len(ids), -1)
-            present, first = np.unique(lists, return_index=True)
-            bounds = dict(zip(present.tolist(), zip(first.tolist(), [*first[1:].tolist(), len(ids)], strict=True), strict=True))
+    def build(rows: pa.Table):
+        lists = rows.column("list").to_numpy()
+        order = np.lexsort((rows.column("vec_id").to_numpy(), lists))
+        rows = rows.take(pa.array(order))
+        ids, lists = rows.column("vec_id").to_numpy(), lists[order]
+        points = matrix(rows.column("embedding"))
+        codes = np.frombuffer(b"".join(rows.column("code").to_pylist()), dtype=np.uint8).reshape(len(ids), -1)
+        present, first = np.unique(lists, return_index=True)
+        bounds = dict(zip(present.tolist(), zip(first.tolist(), [*first[1:].tolist(), len(ids)], strict=True), strict=True))
+
+        def ask(asks: pa.Table) -> pa.Table:
+            out: tuple[list, list, list] = ([], [], [])
             owns, visits = asks.column("ask").to_numpy(), asks.column("lists").to_pylist()
             exact = matrix(asks.column("q"))
             for at in range(0, len(owns), 128):
@@ -322,16 +356,18 @@ def _ivf_shard(index: InvertedFile, k: int, depth: int):
                     out[0].extend([int(owns[at + i])] * len(best))
                     out[1].extend(ids[got][best].tolist())
                     out[2].extend(score[best].tolist())
-        return pa.Table.from_arrays([pa.array(c, type=f.type) for c, f in zip(out, schema, strict=True)], schema=schema)
+            return pa.Table.from_arrays([pa.array(c, type=f.type) for c, f in zip(out, schema, strict=True)], schema=schema)
 
-    return run
+        return ask
+
+    return build
 
 
 def inverted_file_search(df: DataFrame, k: int = 20, every: int = 20, coverage: float = 0.97, depth: int = 160) -> DataFrame:
     """query_id, rank, vec_id, score of the k nearest found by inner product for each vec_id divisible by ``every``.
 
-    Centroids and codebooks are fitted on a sample of about FIT_ROWS vectors; every vector is indexed. Within a shard the ``depth`` best
-    by table sums are ranked again by exact double products of the original vectors. See ``vectors`` for rows that take no part.
+    Centroids (2 sqrt(n), at most LISTS) and codebooks are fitted on a sample of about FIT_ROWS vectors at most; every vector is indexed. Within a shard the ``depth`` best
+    by table sums are ranked again by exact double products of the original vectors. Lists lie side by side in shards; a list longer than two shards is cut by a hash. See ``vectors`` for rows that take no part.
     """
     spark = df.sparkSession
     rows = vectors(df, nonzero=True)
@@ -339,39 +375,35 @@ def inverted_file_search(df: DataFrame, k: int = 20, every: int = 20, coverage:
     schema = "query_id long, vec_id long, score double"
     if n == 0:
         return _best(spark.createDataFrame([], schema), k)
-    share = min(1.0, FIT_ROWS / n)
-    picked = rows.where(F.pmod(F.xxhash64("vec_id", F.lit(7)), F.lit(1 << 30)) < int(share * (1 << 30)) + 1).select("embedding").limit(2 * FIT_ROWS)
+    lists = int(min(LISTS, max(1, 2 * n**0.5)))
+    share = min(1.0, min(FIT_ROWS, max(20_000, 8 * lists)) / n)
+    picked = rows.where(F.shiftrightunsigned(F.xxhash64("vec_id", F.lit(7)), 4) < max(1, int(share * (1 << 60)))).orderBy("vec_id").select("embedding")
     sample = matrix(picked.toArrow().column("embedding"))
     if not len(sample):
-        sample = matrix(rows.limit(1).toArrow().column("embedding"))
-    index = InvertedFile(sample, int(min(2048, max(1, 2 * n**0.5))), k, coverage)
+        sample = matrix(rows.orderBy("vec_id").limit(1).toArrow().column("embedding"))
+    index = InvertedFile(sample, lists, k, coverage)
     kinds = StructType([*rows.schema.fields, StructField("list", IntegerType()), StructField("code", BinaryType())])
     placed = written(rows.mapInArrow(_assign(index), kinds))
     counts = np.zeros(len(index.coarse), dtype=np.int64)
     for r in placed.groupBy("list").count().collect():  # one row per list
         counts[r["list"]] = r["count"]
-    shard_of = (np.cumsum(counts) - counts) // SHARD  # lists side by side up to a shard; a longer list is cut by a hash
-    size = np.bincount(shard_of, weights=counts).astype(np.int64)
+    group = (np.cumsum(counts) - counts) // SHARD
+    group = np.unique(group, return_inverse=True)[1]
+    size = np.bincount(group, weights=counts).astype(np.int64)
     cuts = np.maximum(1, -(-size // (2 * SHARD)))
-    facts = spark.createDataFrame([(i, int(s), int(cuts[s])) for i, s in enumerate(shard_of)], "list int, shard int, cuts int")
+    first = np.cumsum(cuts) - cuts  # the shards of a group stand side by side
+    facts = spark.createDataFrame([(i, int(first[g]), int(cuts[g])) for i, g in enumerate(group)], "list int, first int, cuts int")
     asked = rows.where(F.col("vec_id") % every == 0)
-    blocks = _parts(asked.count(), BLOCK)
-    block = F.pmod(F.xxhash64("vec_id", F.lit(1)), F.lit(blocks)).cast("int")
-    dealt = (
-        placed.join(F.broadcast(facts), "list")  # at most 2048 rows
-        .withColumn("cut", F.pmod(F.xxhash64("vec_id", F.lit(3)), F.col("cuts")).cast("int"))
-        .withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-        .select("vec_id", "embedding", "list", "code", "shard", "cut", "block")
-    )
-    per_shard = facts.select("shard", "cuts").distinct()
+    own_cut = F.pmod(F.xxhash64("vec_id", F.lit(3)), F.col("cuts")).cast("int")
+    held = placed.join(F.broadcast(facts), "list").select("vec_id", "embedding", "list", "code", (F.col("first") + own_cut).alias("shard"))  # at most LISTS rows
+    per_group = facts.select("first", "cuts").distinct()
     routed = (
-        asked.mapInArrow(_route(index, shard_of, counts, 4 * k + 1), StructType([*rows.schema.fields, StructField("shard", IntegerType()), StructField("lists", ArrayType(IntegerType()))]))
-        .join(F.broadcast(per_shard), "shard")
+        asked.mapInArrow(_route(index, first[group], counts, 4 * k + 1), StructType([*rows.schema.fields, StructField("first", IntegerType()), StructField("lists", ArrayType(IntegerType()))]))
+        .join(F.broadcast(per_group), "first")
         .withColumn("cut", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)))
-        .select(F.col("vec_id").alias("ask"), F.col("embedding").alias("q"), "lists", F.col("shard").alias("to"), F.col("cut").alias("to_cut"), block.alias("part"))
+        .select(F.col("vec_id").alias("ask"), F.col("embedding").alias("q"), "lists", (F.col("first") + F.col("cut")).alias("shard"))
     )
-    found = dealt.groupBy("shard", "cut", "block").cogroup(routed.groupBy("to", "to_cut", "part")).applyInArrow(_ivf_shard(index, k, depth), schema)
-    return _best(found, k)
+    return _best(_at_shards(held, routed, _list_index(index, k, depth), schema, int(cuts.sum())), k)
 
 
 def op5_inverted_file_search(spark, sf_dir: str) -> DataFrame:

@@ -138,15 +138,35 @@ def test_near_duplicates(odd):
     assert minhash.near_duplicates(empty(odd)).count() == 0
 
 
-@pytest.mark.parametrize("line", [minhash.LINE, 3])
-def test_chain_of_near_copies(spark, monkeypatch, line):
+def test_links_just_above_the_threshold_are_found(spark):
+    """Pairs of a similarity between 0.85 and 0.90, each of its own words: none is missed."""
+    rng = random.Random(17)
+    docs, linked = [], 0
+    for i in range(150):
+        words = [f"p{i}w{j}" for j in range(200)]
+        other = list(words)
+        for at in rng.sample(range(5, 195), 3):  # each change takes up to five shingles of 196 from both sides
+            other[at] = f"p{i}c{at}"
+        a, b = shingles(" ".join(words)), shingles(" ".join(other))
+        if 0.85 <= len(a & b) / len(a | b) < 0.9:
+            linked += 1
+            docs += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(other))]
+    got = {r["doc_id"]: r["component_id"] for r in minhash.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"), 85).collect()}
+    assert linked > 50 and all(got[i] == i - i % 2 for i in got)
+
+
+@pytest.mark.parametrize(("line", "tile", "copies"), [(minhash.LINE, minhash.TILE, minhash.COPIES), (3, 4, 2), (1, 1, 1)])
+def test_chain_of_near_copies(spark, monkeypatch, line, tile, copies):
     monkeypatch.setattr(minhash, "LINE", line)
+    monkeypatch.setattr(minhash, "TILE", tile)
+    monkeypatch.setattr(minhash, "COPIES", copies)
     rng = random.Random(3)
     words = [f"w{i}" for i in range(120)]
     docs = []
     for i in range(60):
         words[rng.randrange(120)] = f"n{i}"
         docs.append((i, " ".join(words)))
+    docs += [(100 + i, docs[i // 8][1]) for i in range(24)]
     got = minhash.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"), 85)
     assert {r["doc_id"]: (r["n_shingles"], r["component_id"], r["kept"]) for r in got.collect()} == brute_components(docs, 85)
 
@@ -310,6 +330,36 @@ def test_exact_top_k(points, monkeypatch):
     assert vectors.exact_top_k(empty(points)).count() == 0
 
 
+def test_products_beyond_doubles(spark):
+    ship(spark)
+    rng = random.Random(1)
+    rows = [(i, [float(np.float32(rng.uniform(-1, 1) * 10.0 ** rng.randint(5, 16))) for _ in range(4)]) for i in range(101)]
+    whole = {i: [int(np.floor(256.0 * x)) for x in v] for i, v in rows}
+    got = vectors.exact_top_k(spark.createDataFrame(rows, "vec_id long, embedding array<float>")).orderBy("query_id", "rank").collect()
+    cut = lambda x: max(-(2**63), min(2**63 - 1, x))
+    for q in (0, 50, 100):
+        want = sorted((-cut(sum(a * b for a, b in zip(whole[q], v))), i) for i, v in whole.items() if i != q)[:5]
+        assert [(-r["score"], r["vec_id"]) for r in got if r["query_id"] == q] == want
+
+
+def test_recall_of_the_inverted_file_in_many_shards(spark, monkeypatch):
+    ship(spark)
+    monkeypatch.setattr(vectors, "SHARD", 150)
+    rng = np.random.default_rng(3)
+    for n in (400, 3000):
+        x = rng.normal(size=(n, 16))
+        x[n // 4 : n // 2] = x[0] + 0.01 * rng.normal(size=(n // 2 - n // 4, 16))  # a long list
+        x = x.astype(np.float32).astype(float)
+        df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+        got = {}
+        for r in vectors.inverted_file_search(df).collect():
+            got.setdefault(r["query_id"], set()).add(r["vec_id"])
+        score = x[::20] @ x.T
+        score[np.arange(len(score)), np.arange(0, n, 20)] = -np.inf
+        want = np.argsort(-score, axis=1, kind="stable")[:, :20]
+        assert sum(len(got[20 * i] & set(w.tolist())) for i, w in enumerate(want)) >= 0.9 * want.size
+
+
 def test_inverted_file_search(points):
     got = {}
     for r in vectors.inverted_file_search(points).orderBy("query_id", "rank").collect():
