@@ -198,9 +198,10 @@ def fit(train: DataFrame) -> Model:
     idf = np.log((1 + rows) / (1 + df)) + 1.0
     names = sorted(size)
     each = max(LEAST_EACH, FIT_ROWS / max(1, len(names)))
-    shares = train.sparkSession.createDataFrame([(k, share_of(each, n)) for k, n in size.items()], "lang string, __share long")
+    shares = pa.table({"lang": pa.array(list(size), type=pa.string()), "__share": pa.array([share_of(each, n) for n in size.values()], type=pa.int64())})
+    shares = train.sparkSession.createDataFrame(shares)  # from Arrow, so Spark knows its size
     mark = F.shiftrightunsigned(F.xxhash64("doc_id", "text", F.lit(11)), 64 - GRAIN_BITS)  # by row: copies of one text are drawn apart
-    picked = train.join(shares, "lang").where(mark < F.col("__share")).select("text", "lang")  # Spark broadcasts a table of this size by its own check
+    picked = train.join(shares, "lang").where(mark < F.col("__share")).select("text", "lang")  # sent along if Spark finds it small
     picked = picked.mapInArrow(_features(idf), "lang string, at binary, x binary").collect()  # about FIT_ROWS rows
     data = [
         (np.append(np.frombuffer(r["at"], "<i4"), BUCKETS), np.append(np.frombuffer(r["x"], "<f4"), 1.0).astype(float), names.index(r["lang"]))

@@ -18,8 +18,8 @@ from pyspark.sql.types import ArrayType, BinaryType, IntegerType, StructField, S
 from .common import table, tidied, written
 
 SHARD = 2048
-#: Rounds in which an exact search sends queries on, each with the kth score found so far.
-WAVES = 3
+#: Rounds in which an exact search sends queries on, each with the kth score found so far; how many times more shards than so far an approximate one visits in the next round.
+WAVES, WIDER = 3, 4
 #: Bounds of the sample that the inverted file is fitted on, of its queries, and of its lists.
 FIT_ROWS, FIT_QUERIES, LISTS = 65_536, 256, 8192
 
@@ -290,22 +290,29 @@ def _assign(index: InvertedFile):
 
 
 def _route(index: InvertedFile, shard_of: np.ndarray, counts: np.ndarray, least: int):
-    """For each query and each shard that holds a list it visits: those lists. It visits on until they hold ``least`` vectors."""
+    """For each query and each shard that holds a list it visits: those lists, and the round in which it goes there, nearest lists first. It visits on until they hold ``least`` vectors."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            rows, shards, lists = [], [], []
+            rows, shards, lists, waves = [], [], [], []
             q = matrix(b.column("embedding"), np.float32)
             for i in range(b.num_rows):
                 order = np.argsort(-(index.coarse @ q[i]), kind="stable")
                 enough = int(np.searchsorted(np.cumsum(counts[order]), least)) + 1
                 visit = order[: max(index.visits, enough)]
-                for s in np.unique(shard_of[visit]):
+                there, first = np.unique(shard_of[visit], return_index=True)
+                at, wave, until = 0, 0, 1
+                for s in there[np.argsort(first)]:
+                    if at == until:
+                        wave, until = wave + 1, until * (WIDER + 1)
                     rows.append(i)
                     shards.append(int(s))
+                    waves.append(wave)
                     lists.append(visit[shard_of[visit] == s].astype(np.int32).tolist())
+                    at += 1
             t = pa.Table.from_batches([b]).take(pa.array(rows, type=pa.int64()))
-            t = t.append_column("first", pa.array(shards, type=pa.int32())).append_column("lists", pa.array(lists, type=pa.list_(pa.int32())))
+            for name, column, kind in (("first", shards, pa.int32()), ("wave", waves, pa.int32()), ("lists", lists, pa.list_(pa.int32()))):
+                t = t.append_column(name, pa.array(column, type=kind))
             yield from t.combine_chunks().to_batches()
 
     return run
@@ -327,7 +334,7 @@ def _list_index(index: InvertedFile, k: int, depth: int):
         def ask(asks: pa.Table) -> pa.Table:
             out: tuple[list, list, list] = ([], [], [])
             owns, visits = asks.column("ask").to_numpy(), asks.column("lists").to_pylist()
-            exact = matrix(asks.column("q"))
+            exact, floors = matrix(asks.column("q")), asks.column("floor").to_numpy()
             for at in range(0, len(owns), 128):
                 q = exact[at : at + 128]
                 tables = index.tables(q.astype(np.float32))
@@ -352,6 +359,7 @@ def _list_index(index: InvertedFile, k: int, depth: int):
                         above, level = got[near[i][got] > cut], got[near[i][got] == cut]
                         got = np.concatenate((above, level[np.argsort(ids[level])][: depth]))
                     score = (points[got] * q[i]).sum(axis=1)
+                    got, score = got[score >= floors[at + i]], score[score >= floors[at + i]]
                     best = np.lexsort((ids[got], -score))[:k]
                     out[0].extend([int(owns[at + i])] * len(best))
                     out[1].extend(ids[got][best].tolist())
@@ -367,7 +375,8 @@ def inverted_file_search(df: DataFrame, k: int = 20, every: int = 20, coverage:
     """query_id, rank, vec_id, score of the k nearest found by inner product for each vec_id divisible by ``every``.
 
     Centroids (2 sqrt(n), at most LISTS) and codebooks are fitted on a sample of about FIT_ROWS vectors at most; every vector is indexed. Within a shard the ``depth`` best
-    by table sums are ranked again by exact double products of the original vectors. Lists lie side by side in shards; a list longer than two shards is cut by a hash. See ``vectors`` for rows that take no part.
+    by table sums are ranked again by exact double products of the original vectors. A query visits the shards of its nearest lists first and then, in each round, WIDER times as many as so far,
+    with the kth score that it has found: a shard gives back only what is no worse, so what meets at the end grows with the logarithm of the number of shards. Lists lie side by side in shards; a list longer than two shards is cut by a hash. See ``vectors`` for rows that take no part.
     """
     spark = df.sparkSession
     rows = vectors(df, nonzero=True)
@@ -397,13 +406,25 @@ def inverted_file_search(df: DataFrame, k: int = 20, every: int = 20, coverage:
     own_cut = F.pmod(F.xxhash64("vec_id", F.lit(3)), F.col("cuts")).cast("int")
     held = placed.join(F.broadcast(facts), "list").select("vec_id", "embedding", "list", "code", (F.col("first") + own_cut).alias("shard"))  # at most LISTS rows
     per_group = facts.select("first", "cuts").distinct()
+    kinds = StructType([*rows.schema.fields, StructField("first", IntegerType()), StructField("wave", IntegerType()), StructField("lists", ArrayType(IntegerType()))])
     routed = (
-        asked.mapInArrow(_route(index, first[group], counts, 4 * k + 1), StructType([*rows.schema.fields, StructField("first", IntegerType()), StructField("lists", ArrayType(IntegerType()))]))
+        asked.mapInArrow(_route(index, first[group], counts, 4 * k + 1), kinds)
         .join(F.broadcast(per_group), "first")
         .withColumn("cut", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)))
-        .select(F.col("vec_id").alias("ask"), F.col("embedding").alias("q"), "lists", (F.col("first") + F.col("cut")).alias("shard"))
+        .select(F.col("vec_id").alias("ask"), F.col("embedding").alias("q"), "lists", "wave", (F.col("first") + F.col("cut")).alias("shard"))
     )
-    return _best(_at_shards(held, routed, _list_index(index, k, depth), schema, int(cuts.sum())), k)
+    routed = written(routed)
+    found = None
+    for wave in range((routed.agg(F.max("wave")).first()[0] or 0) + 1):
+        sent = routed.where(F.col("wave") == wave).drop("wave")
+        if found is None:
+            sent = sent.withColumn("floor", F.lit(float("-inf")))
+        else:
+            kth = _best(found, k).groupBy(F.col("query_id").alias("ask")).agg(F.when(F.count("*") >= k, F.min("score")).alias("floor"))
+            sent = sent.join(kth, "ask", "left").withColumn("floor", F.coalesce("floor", F.lit(float("-inf"))))
+        got = written(_at_shards(held, sent, _list_index(index, k, depth), schema, int(cuts.sum())))
+        found = got if found is None else found.union(got)
+    return _best(found, k)
 
 
 def op5_inverted_file_search(spark, sf_dir: str) -> DataFrame:
