@@ -11,11 +11,12 @@ import atexit
 import functools
 import tempfile
 import uuid
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterable, Iterator, Sequence
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 _OWN_DIR: list[str] = []
 _WRITTEN: list[tuple[object, str]] = []
@@ -69,6 +70,22 @@ def discard(*tables: DataFrame) -> None:
             _delete(*entry)
 
 
+def parts_of(table_: DataFrame, column: str, values: Sequence) -> list[DataFrame]:
+    """The parts of a table that ``written`` has partitioned by ``column``, each as a table of its own, without that column."""
+    spark, path = table_.sparkSession, table_._mgsketch_path
+    schema = StructType([f for f in table_.schema.fields if f.name != column])
+    out = []
+    for v in values:
+        part = f"{path}/{column}={v}"
+        target = spark._jvm.org.apache.hadoop.fs.Path(part)
+        target.getFileSystem(spark._jsc.hadoopConfiguration()).mkdirs(target)  # a value that no row has
+        t = spark.read.schema(schema).parquet(part)
+        t._mgsketch_path = part
+        _WRITTEN.append((spark, part))
+        out.append(t)
+    return out
+
+
 def _delete(spark: SparkSession, path: str) -> None:
     target = spark._jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)

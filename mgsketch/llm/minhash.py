@@ -266,9 +266,8 @@ def near_duplicates(
 
     # The sweep tests inside the join, so pairs that cannot reach the threshold are never rows. A large band is a square of tiles, each a key of its own:
     # every pair of members meets in exactly one tile, and no task gets more than a tile's tests at a time.
-    rest = opened(label)
-    wide = rest.groupBy("key").agg(F.ceil(F.count("*") / TILE).cast("int").alias("tiles"))
-    rest = written(rest.drop("n").join(wide, "key").withColumn("tile", F.pmod(F.xxhash64("rep", F.lit(ROUNDS)), F.col("tiles")).cast("int")).join(sigs, "rep"))
+    rest = opened(label).withColumn("tiles", F.ceil(F.col("n") / TILE).cast("int")).drop("n")
+    rest = written(rest.withColumn("tile", F.pmod(F.xxhash64("rep", F.lit(ROUNDS)), F.col("tiles")).cast("int")).join(sigs, "rep"))
     across = side(rest.withColumn("other", F.explode(F.sequence(F.col("tile"), F.col("tiles") - 1))).withColumnRenamed("tile", "i").withColumnRenamed("other", "j").drop("tiles"), "a")
     down = side(rest.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tile")))).withColumnRenamed("tile", "j").withColumnRenamed("other", "i").drop("tiles"), "b")
     once = (F.col("i") < F.col("j")) | (F.col("a") > F.col("b"))

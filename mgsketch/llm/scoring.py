@@ -145,7 +145,7 @@ def _score_words(model):
 def _score_texts(frequent):
     """One row per text for what is settled here, and one per text and rarer word (whose own row has no figures).
 
-    A row is named by its id and a hash of its text. A settled row's word is a space and that name: no word has a space, so it meets nothing in the join and lands anywhere.
+    A row is named by its id and a hash of its text. A settled row's word is a space and that hash: no word has a space, so it meets nothing in the join and lands anywhere.
     """
 
     @tidied
@@ -168,7 +168,7 @@ def _score_texts(frequent):
                         rare.append(w)
                         times.append(k)
                 m = len(rare)
-                own = ([uid] * (m + 1), [f" {doc} {uid}".encode(), *rare], [0, *times], [n, *[0] * m], [n_known, *[0] * m], [base, *[0.0] * m], [score, *[0.0] * m], [doc] * (m + 1), [held, *[None] * m])
+                own = ([uid] * (m + 1), [b" %d" % uid, *rare], [0, *times], [n, *[0] * m], [n_known, *[0] * m], [base, *[0.0] * m], [score, *[0.0] * m], [doc] * (m + 1), [held, *[None] * m])
                 for c, v in zip(cols, own, strict=True):
                     c += v
                 if len(cols[0]) > 200_000:

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import CHUNK_BYTES, U64, Rolling, discard, mix, n_shuffle, table, tidied, written
+from .common import CHUNK_BYTES, U64, Rolling, discard, mix, n_shuffle, parts_of, table, tidied, written
 
 DEPTH, Q = 100, 50
 #: Suffixes that a task gathers before it resolves equal ones among them.
@@ -259,16 +259,17 @@ def repeated_spans(docs: DataFrame, depth: int = DEPTH, q: int = Q) -> DataFrame
         return dealt.mapInArrow(refined, _MARKS)
 
     docs = docs.select("doc_id", "text")
-    marks = written(refine(docs.mapInArrow(chosen(depth, q), _ROWS)))
-    firsts = marks.where("first")
+    marks = written(refine(docs.mapInArrow(chosen(depth, q), _ROWS)), "first")
+    firsts, repeats = parts_of(marks, "first", ("true", "false"))
     slot = F.min(F.struct("doc", "code")).alias("slot")
     buckets = firsts.groupBy("h").agg(F.count("*").alias("n"), slot).where("n > 1").select("h", F.xxhash64("slot.doc", "slot.code").alias("bucket"))
     # a bucket with very many contexts is one key of this join; Spark splits it where it is large (skew join)
     opened = firsts.join(buckets, "h").groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list(F.struct("code", "bucket")).alias("places"))
     opened = written(opened)
+    discard(firsts)
     more = written(refine(docs.join(opened.hint("shuffle_hash"), "doc_id").mapInArrow(strings(depth, q), _ROWS)).where("not first").select("doc", "code"))
     discard(opened)
-    spans = marks.where("not first").select("doc", "code").union(more)
+    spans = repeats.select("doc", "code").union(more)
     return spans.groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list("code").alias("spans"))
 
 
