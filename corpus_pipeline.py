@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from mgsketch.llm import langid, minhash, mixing, packing, suffix
-from mgsketch.llm.common import table, written
+from mgsketch.llm.common import discard, table, written
 from mgsketch.runtime import ship
 
 #: A text whose likeliest language is less probable than this has no language that the model knows.
@@ -58,8 +58,8 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
         F.sum("taken").alias("__taken"), F.count("*").alias("__rows")
     )
     sized = docs.withColumn("__size", mixing.word_count("text"))
-    met = sized.join(
-        taken.withColumnsRenamed({"doc_id": "__id", "size": "__n"}), F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__size") == F.col("__n"))
+    met = sized.join(  # texts pass by a table of figures, unsorted
+        taken.withColumnsRenamed({"doc_id": "__id", "size": "__n"}).hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__size") == F.col("__n"))
     )
     copies = F.round(F.col("__taken") / F.col("__n") / F.col("__rows")).cast("int")
     return met.select(*docs.columns, copies.alias("__copies")).where("__copies > 0").select(
@@ -86,7 +86,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs = before = None
     for _, stage in STAGES[:-1]:
-        docs = written(stage(spark, docs, sf_dir))
+        docs = written(stage(spark, table(spark, sf_dir, "documents") if docs is None else docs, sf_dir))
+        if before is not None:
+            discard(before)
+        before = docs
     return STAGES[-1][1](spark, docs, sf_dir)
