@@ -50,7 +50,7 @@ def written(df: DataFrame, *partition_by: str) -> DataFrame:
     before = spark.conf.get(_CLEAN_UP, None)
     spark.conf.set(_CLEAN_UP, "true")
     try:
-        df.write.parquet(path, partitionBy=list(partition_by) or None)
+        df.write.parquet(path, partitionBy=list(partition_by) or None, compression="zstd")
     finally:
         if before is None:
             spark.conf.unset(_CLEAN_UP)
