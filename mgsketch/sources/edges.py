@@ -1,4 +1,5 @@
-"""Edge views over the given tables: src, dst, seq (a unique arrival order) and, where there is one, ts, site and op.
+"""Edge views over the given tables: src, dst, seq (a position in the stream) and, where there is one, ts, site and op. Events have their own order; a line of lineitem has none, so its
+position is a hash of its order columns: a fixed order at random, in which rows that are equal in all of them share a position.
 
 A view reads two or three columns of each table. Rows with a null end are dropped. ``sql`` gives the same rows in DuckDB.
 """
