@@ -14,6 +14,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,9 +24,11 @@ from pyspark.sql import functions as F
 
 from .common import U64, chunked, discard, mix, table, tidied, word_hashes, written
 
-BANDS, ROWS, BITS = 24, 5, 4
+ROWS, BITS = 5, 4
 PER_WORD = 64 // BITS
-#: A pair whose estimate lies this far below the threshold is not confirmed: 5.9 standard deviations at 0.85, 5.3 at 0.80.
+#: With so many bands that a pair at the threshold shares none of them with this chance at most.
+MISSED = 1e-6
+#: A pair whose estimate lies this far below the threshold is not confirmed: 5.9 standard deviations at 0.85, 6.3 at 0.80.
 SLACK = 0.2
 #: Bits that hold the parities of a set's fingerprints; texts that are sketched at a time.
 PARITIES, AT_A_TIME = 2048, 512
@@ -35,6 +38,18 @@ ROUNDS, LOOK_BACK, LINE = 2, 4, 256
 TILE, COPIES = 1024, 65_536
 
 
+def bands_for(threshold: float, rows: int = ROWS) -> int:
+    """Bands of ``rows`` minima of which a pair at the threshold shares one but for a chance of ``MISSED``: 24 at 0.85, 35 at 0.80.
+
+    At 1 equal sets share every band, so one is enough; at 0 and below all pairs would be links, which is refused.
+    """
+    if threshold <= 0:
+        raise ValueError("the threshold must be above 0")
+    if threshold >= 1:
+        return 1
+    return math.ceil(math.log(MISSED) / math.log1p(-(threshold**rows)))
+
+
 def shingle_sets(texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
     """Distinct shingle fingerprints of each lower-cased text, ascending, and where each text's begin.
 
@@ -191,16 +206,18 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
 
 
 def near_duplicates(
-    docs: DataFrame, num: int = 80, den: int = 100, width: int = 5, bands: int = BANDS, rows: int = ROWS
+    docs: DataFrame, num: int = 80, den: int = 100, width: int = 5, bands: int | None = None, rows: int = ROWS
 ) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for each document of ``docs`` (doc_id, text).
 
     Links are pairs whose shingle sets satisfy ``den * |A and B| >= num * |A or B|``. Null and empty texts, and
     texts of separators only, have an empty set and stand alone. Rows that repeat a doc_id give repeated rows
     and share a component with every text of that id; a null doc_id stands alone and is kept. Extra columns of ``docs`` are not read.
+    Without ``bands`` there are as many as ``bands_for`` the threshold gives.
     """
-    k = bands * rows
     threshold = num / den
+    bands = bands or bands_for(threshold, rows)
+    k = bands * rows
     docs = docs.select("doc_id", "text")
     schema = "doc_id long, n_shingles long, d1 long, d2 long, sig array<long>, odd array<long>, bands array<long>"
     base = written(docs.mapInArrow(sketch_batches(width, bands, rows), schema))

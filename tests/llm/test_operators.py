@@ -138,23 +138,33 @@ def test_near_duplicates(odd):
     assert minhash.near_duplicates(empty(odd)).count() == 0
 
 
-def test_links_just_above_the_threshold_are_found(spark):
-    """Pairs of a similarity between 0.85 and 0.90, each of its own words: none is missed."""
+@pytest.mark.parametrize(("num", "changes"), [(85, 3), (80, 4)])
+def test_links_just_above_the_threshold_are_found(spark, num, changes):
+    """Pairs of a similarity up to 0.05 above the threshold, each of its own words: none is missed."""
     rng = random.Random(17)
     docs, linked = [], 0
     for i in range(150):
         words = [f"p{i}w{j}" for j in range(200)]
         other = list(words)
-        for at in rng.sample(range(5, 195), 3):  # each change takes up to five shingles of 196 from both sides
+        for at in rng.sample(range(5, 195), changes):  # each change takes up to five shingles of 196 from both sides
             other[at] = f"p{i}c{at}"
         a, b = shingles(" ".join(words)), shingles(" ".join(other))
-        if 0.85 <= len(a & b) / len(a | b) < 0.9:
+        if num <= 100 * len(a & b) / len(a | b) < num + 5:
             linked += 1
             docs += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(other))]
-    got = {r["doc_id"]: r["component_id"] for r in minhash.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"), 85).collect()}
+    got = {r["doc_id"]: r["component_id"] for r in minhash.near_duplicates(spark.createDataFrame(docs, "doc_id long, text string"), num).collect()}
     assert linked > 50 and all(got[i] == i - i % 2 for i in got)
 
 
+def test_bands_follow_the_threshold():
+    assert [minhash.bands_for(t) for t in (0.85, 0.8)] == [24, 35] and minhash.bands_for(1.0) == 1
+    with pytest.raises(ValueError):
+        minhash.bands_for(0.0)
+    for t in (0.3, 0.5, 0.7, 0.8, 0.85, 0.95):
+        b = minhash.bands_for(t)
+        assert (1 - t**5) ** b <= 1e-6 < (1 - t**5) ** (b - 1)
+
+
 @pytest.mark.parametrize(("line", "tile", "copies"), [(minhash.LINE, minhash.TILE, minhash.COPIES), (3, 4, 2), (1, 1, 1)])
 def test_chain_of_near_copies(spark, monkeypatch, line, tile, copies):
     monkeypatch.setattr(minhash, "LINE", line)
