@@ -33,7 +33,7 @@ SLACK = 0.2
 #: Bits that hold the parities of a set's fingerprints; texts that are sketched at a time.
 PARITIES, AT_A_TIME = 2048, 512
 #: Rounds that try each member only against some before it, against how many of each band, and how many members of a band stand in one line on average.
-ROUNDS, LOOK_BACK, LINE = 2, 4, 256
+ROUNDS, LOOK_BACK, LINE = 2, 2, 256
 #: Members of a band that one tile of the final sweep holds on a side, on average; copies from which a class is joined apart.
 TILE, COPIES = 1024, 65_536
 
