@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from mgsketch.functions import hashing
 from mgsketch.functions.prefix import running_sums
 from mgsketch.operators import degrees, exact, lossy, merge, moments, quantiles, ranges, windows
-from mgsketch.operators.counters import BitPattern, Exact, Hll, Theta, local_bits
+from mgsketch.operators.counters import PHI, BitPattern, Exact, Hll, Theta, local_bits
 from mgsketch.plans import budgets, metrics, workloads
 from mgsketch.sources.edges import read_edges
 
@@ -294,3 +294,58 @@ def test_sql_aggregate_table_function_and_groups(spark, stream, sf):
     assert {tuple(r) for r in best.collect()} == {(r["grp"], r["place"], r["h"]) for r in moments.sample(stream, 8, 2).collect()}
     d = sqlapi.per_source(stream, lambda f: pd.DataFrame({"src": f["src"].iloc[:1], "d": [len(f)]}), "src long, d long")
     assert {tuple(r) for r in d.collect()} == {tuple(r) for r in exact.degrees(stream).collect()}
+
+
+def _stream_with_repeats(spark):
+    """A node with most of the edges, repeats of them later in the order, and small nodes."""
+    e = [(1, d) for d in range(300)] + [(2 + i % 7, i % 40) for i in range(200)]
+    order = [(i * 7919) % 1000003 for i in range(900)]
+    return spark.createDataFrame([(*e[i % len(e)], q) for i, q in enumerate(order)], "src long, dst long, seq long")
+
+
+def test_capped_suffix_reads_a_record_once_and_ranks_as_pick_by_pick(spark):
+    e = _stream_with_repeats(spark)
+    records = [tuple(r) for r in e.collect()]
+    picks = moments.sample(e, 8, 3, "all", "xx")
+    taken = spark.createDataFrame(picks.collect(), picks.schema)
+    assert taken.count() == 24
+    for cap in (0, 5, 100):
+        c = BitPattern(20)
+        got = {(r["grp"], r["place"]): r["d"] for r in moments.sampled_degrees(e, taken, "suffix", cap, c).collect()}
+        for p in taken.collect():
+            first = {}
+            for v, d, s in records:
+                if v == p["src"] and s >= p["seq"]:
+                    first[d] = min(s, first.get(d, s))
+            order = sorted(first, key=lambda d: (first[d], d))
+            bits = [0] * 20
+            for d in order[cap:]:
+                bits = [x | y for x, y in zip(bits, local_bits(20, d), strict=True)]
+            want = len(order[:cap]) + (2.0 ** (sum((~b & (b + 1)).bit_length() - 1 for b in bits) / 20) / PHI if any(bits) else 0.0)
+            assert abs(got[p["grp"], p["place"]] - want) < 1e-9
+
+
+def test_picks_of_one_node_do_not_multiply_its_records(spark):
+    e = _stream_with_repeats(spark)
+    picks = moments.sample(e.where("src = 1"), 20, 4, "all", "xx")
+    seen = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    class Counted(BitPattern):
+        def build(self, df, keys, value):
+            return super().build(df.mapInArrow(count, df.schema), keys, value)
+
+    assert len(moments.sampled_degrees(e, picks, "suffix", 0, Counted(20)).collect()) == 80
+    assert 0 < seen.value <= e.where("src = 1").count()  # pick by pick: some 80 times as many at most
+
+
+def test_picks_at_hand_give_the_same_moment(spark):
+    e = _stream_with_repeats(spark)
+    kb = 130
+    by = [workloads.moment_methods(kb, picks=p) for p in (None, workloads.described_picks(e, kb))]
+    for name in ("min-wise", "min-wise, no exact list"):
+        assert by[0][name](e).first()["estimate"] == pytest.approx(by[1][name](e).first()["estimate"])
