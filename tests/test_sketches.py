@@ -239,3 +239,15 @@ def test_theta_and_outer_join_take_all_parts(spark, sf):
 def test_sweeps_are_registered_whole(spark, sf):
     got = {(r["label"], r["method"]) for r in catalog.QUERIES["exp_degree_by_space"](spark, sf).select("label", "method").collect()}
     assert got == {(float(kb), m) for kb in (25, 100, 400) for m in ("sample", "grid", "lossy")}
+
+
+def test_tree_build_is_its_sql_for_keys_beyond_the_levels(spark, sf, tmp_path):
+    import duckdb
+
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet").limit(400).withColumn("l_partkey", F.col("l_partkey") * 701)
+    lines.coalesce(1).write.parquet(str(tmp_path / "lineitem.parquet"))
+    assert lines.agg(F.max("l_partkey")).first()[0] >= 1 << 15
+    got = sorted(tuple(r) for r in catalog.QUERIES["tree_build"](spark, str(tmp_path)).collect())
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{tmp_path}/lineitem.parquet/*.parquet'")
+    assert got == sorted(con.execute(catalog.ORACLES["tree_build"]).fetchall())
