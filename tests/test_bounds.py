@@ -349,3 +349,16 @@ def test_picks_at_hand_give_the_same_moment(spark):
     by = [workloads.moment_methods(kb, picks=p) for p in (None, workloads.described_picks(e, kb))]
     for name in ("min-wise", "min-wise, no exact list"):
         assert by[0][name](e).first()["estimate"] == pytest.approx(by[1][name](e).first()["estimate"])
+
+
+def test_fitting_eps_sorts_a_stream_once_and_tries_an_eps_once(spark, monkeypatch):
+    df = _stream_with_repeats(spark)
+    sorts, tried = [], []
+    ordered, build = lossy.ordered, lossy.build
+    monkeypatch.setattr(lossy, "ordered", lambda *a, **k: sorts.append(1) or ordered(*a, **k))
+    monkeypatch.setattr(lossy, "build", lambda e, eps, *a, **k: tried.append(eps) or build(e, eps, *a, **k))
+    records, met = lossy.ordered(df, family="xx").persist(), {}
+    found = [lossy.fit_eps(df, kb, met=met, family="xx", records=records) for kb in (0.3, 0.5)]
+    assert len(sorts) == 1 and len(tried) == len(set(tried)) == len(met) < 12
+    monkeypatch.setattr(lossy, "build", build)
+    assert found == [lossy.fit_eps(df, kb, family="xx") for kb in (0.3, 0.5)]
