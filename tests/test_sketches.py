@@ -2,6 +2,7 @@
 
 import math
 import random
+from fractions import Fraction
 
 import duckdb
 import pytest
@@ -251,3 +252,28 @@ def test_tree_build_is_its_sql_for_keys_beyond_the_levels(spark, sf, tmp_path):
     con = duckdb.connect()
     con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{tmp_path}/lineitem.parquet/*.parquet'")
     assert got == sorted(con.execute(catalog.ORACLES["tree_build"]).fetchall())
+
+
+@pytest.mark.parametrize("name", ["zipf_edges_0_5", "zipf_edges_1_5"])
+def test_zipf_edges_count_lines_that_share_a_position(spark, sf, tmp_path, name):
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet").limit(500)
+    lines.union(lines).union(lines.limit(100)).coalesce(1).write.parquet(str(tmp_path / "lineitem.parquet"))
+    spark.read.parquet(f"{sf}/part.parquet").coalesce(1).write.parquet(str(tmp_path / "part.parquet"))
+    con = duckdb.connect()
+    for t in ("lineitem", "part"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/{t}.parquet/*.parquet'")
+    got = rows(catalog.QUERIES[name](spark, str(tmp_path)))
+    assert sum(d for _, d in got) == 1100 and got == sorted(con.execute(catalog.ORACLES[name]).fetchall())
+
+
+@pytest.mark.parametrize("z", [0.0, 0.5, 1.5, 2.5])
+def test_zipf_stretches_meet_and_are_the_exact_sums(spark, z):
+    n = 10_000  # three blocks
+    weights = [1.0 / r**z for r in range(1, n + 1)]
+    sums = [Fraction(0)]
+    for w in weights:
+        sums.append(sums[-1] + Fraction(w))
+    got = sorted(map(tuple, workloads.zipf_stretches(spark, n, z).collect()))
+    assert [r for r, _, _ in got] == list(range(1, n + 1)) and got[0][1] == 0 and got[-1][2] == 1
+    assert all(a[2] == b[1] for a, b in zip(got, got[1:]))
+    assert max(abs(lo - float(s / sums[-1])) for (_, lo, _), s in zip(got, sums)) < 4e-16
